@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from density_release.llm import media_columns, packing, url_filter
+from density_release.llm import embedding_links, html_text, media_columns, packing, simhash, url_filter
 
-MODULES = (packing, media_columns, url_filter)
+MODULES = (packing, media_columns, embedding_links, simhash, html_text, url_filter)
 
 
 def queries() -> dict:
