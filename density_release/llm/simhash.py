@@ -219,6 +219,150 @@ def near_duplicates(docs: DataFrame, words: int = 3, most: int = 3) -> DataFrame
     return prints.join(ids, "fp").select("doc_id", "fp", "component_id")
 
 
+#: Near copies by similarity: 64-bit words of the wide fingerprint, bits of a sketch that may differ, share of bits that may.
+WIDE_WORDS, SKETCH_BITS, SLACK = 8, 19, 3.0
+
+
+def mix64(h: np.ndarray, k: int) -> np.ndarray:
+    """The k-th further 64-bit hash of each hash."""
+    with np.errstate(over="ignore"):
+        x = h + np.uint64((0x9E3779B97F4A7C15 * (k + 1)) % (1 << 64))
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        return x ^ (x >> np.uint64(31))
+
+
+def wide_fingerprint(h: np.ndarray) -> np.ndarray:
+    """Bytes of ``WIDE_WORDS`` fingerprints of the distinct shingles."""
+    counts = np.concatenate([bit_counts(mix64(h, k)) for k in range(WIDE_WORDS)])
+    return np.packbits(2 * counts > len(h))
+
+
+def differing_share(similarity: float) -> float:
+    """Expected share of fingerprint bits in which two shingle sets of this Jaccard similarity differ."""
+    return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+
+
+def _leaders(most: int):
+    """Pairs within ``most`` bits by sketch: all of a short list; of a long one, each member with the first such member by id."""
+
+    def step(t):
+        key, doc, sketch = (t[c].to_numpy() for c in ("key", "rep", "sketch"))
+        sketch = sketch.view(np.uint64)
+        order = np.lexsort((doc, key))
+        k, d, s = key[order], doc[order], sketch[order]
+        ends = np.flatnonzero(np.concatenate((k[1:] != k[:-1], [True]))) + 1
+        starts = np.concatenate(([0], ends[:-1]))
+        sizes = ends - starts
+        found = [np.zeros((0, 2), np.int64)]
+        run_end, small = np.repeat(ends, sizes), np.repeat(sizes <= 64, sizes)
+        for lag in range(1, int(sizes[sizes <= 64].max(initial=1))):
+            i = np.flatnonzero(small & (np.arange(len(k)) + lag < run_end))
+            i = i[np.bitwise_count(s[i] ^ s[i + lag]) <= most]
+            found.append(np.stack((d[i], d[i + lag]), axis=1))
+        for r in np.flatnonzero(sizes > 64).tolist():
+            own = s[starts[r] : ends[r]]
+            open_ = np.arange(1, len(own))
+            for leader in range(len(own) - 1):
+                open_ = open_[open_ > leader]
+                if not len(open_):
+                    break
+                hit = np.bitwise_count(own[open_] ^ own[leader]) <= most
+                at = d[starts[r] + open_[hit]]
+                found.append(np.stack((np.full(len(at), d[starts[r] + leader]), at), axis=1))
+                open_ = open_[~hit]
+        pairs = np.unique(np.concatenate(found), axis=0)
+        return {"a": pairs[:, 0], "b": pairs[:, 1]}
+
+    return step
+
+
+def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``doc_id, component_id`` of every row of ``docs(doc_id, text)``, linked by Jaccard similarity of word shingles.
+
+    Texts of one set of shingles are a class. A class gets a wide SimHash fingerprint; positional byte pairs key the posting
+    lists. In a list a 64-bit sketch is compared: all pairs of a short list, in a long one every member with its first match by
+    id. Two texts at the threshold share about a quarter of the bytes and miss each other in all lists with a chance of about
+    one in a hundred. Pairs within ``SLACK`` standard deviations of the differing bits expected at ``similarity`` are then
+    verified by the Jaccard similarity of their whole shingle sets. Null and empty texts are one class; a null ``doc_id``
+    names no component.
+    """
+
+    def step(batch):
+        known: dict = {}
+        rows = []
+        for doc_id, text in zip(batch["doc_id"], batch["text"]):
+            if text not in known:
+                h = shingle_hashes(text, words, distinct=True)
+                known[text] = (xxhash.xxh128_digest(h.tobytes()), len(h), wide_fingerprint(h).tobytes(), signed(fingerprint(mix64(h, WIDE_WORDS))))
+            rows.append((doc_id, *known[text]))
+        return columns_of(rows, ("doc_id", "shingles", "n", "fp", "sketch"))
+
+    kind = dict(docs.dtypes)["doc_id"]
+    prints = materialize(map_batches(docs.select("doc_id", "text"), lambda: step, f"doc_id {kind}, shingles binary, n long, fp binary, sketch long"), "wide-prints")
+    classes = materialize(prints.groupBy("shingles").agg(F.min("doc_id").alias("rep"), F.min("fp").alias("fp"), F.min("sketch").alias("sketch")).where("rep IS NOT NULL"), "wide-classes")
+    n = classes.count()
+    size = 2 if n <= 1 << 22 else 3
+    lists = 80 if size == 2 else 256
+    bits = 64 * WIDE_WORDS
+
+    def key_rows(batch):
+        if not batch["rep"]:
+            return {c: [] for c in ("key", "rep", "sketch")}
+        fp = np.stack([np.frombuffer(x, np.uint8) for x in batch["fp"]]).astype(np.int64)
+        rng = np.random.default_rng(SEED)
+        keys = np.zeros((len(fp), lists), np.int64)
+        for j in range(lists):
+            at = rng.choice(bits // 8, size, replace=False)
+            keys[:, j] = j
+            for p in at.tolist():
+                keys[:, j] = (keys[:, j] << 8) | fp[:, p]
+        return {"key": keys.ravel(), "rep": np.repeat(np.array(batch["rep"], np.int64), lists), "sketch": np.repeat(np.array(batch["sketch"], np.int64), lists)}
+
+    keyed = map_batches(classes.select("rep", "fp", "sketch"), lambda: key_rows, "key long, rep long, sketch long")
+    shards = max(1, n * lists // 200_000)
+    dealt = keyed.withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
+    pairs = group_batches(dealt, "shard", _leaders(SKETCH_BITS), "a long, b long").distinct()
+    share = differing_share(similarity)
+    most = int(bits * share + SLACK * (bits * share * (1 - share)) ** 0.5)
+
+    def close(batch):
+        if not batch["a"]:
+            return {"a": [], "b": []}
+        x, y = (np.stack([np.frombuffer(v, np.uint64) for v in batch[c]]) for c in ("fa", "fb"))
+        keep = np.flatnonzero(np.bitwise_count(x ^ y).sum(axis=1) <= most).tolist()
+        return {c: [batch[c][i] for i in keep] for c in ("a", "b")}
+
+    fps = classes.select("rep", "fp")
+    joined = pairs.join(fps.select(F.col("rep").alias("a"), F.col("fp").alias("fa")), "a").join(fps.select(F.col("rep").alias("b"), F.col("fp").alias("fb")), "b")
+    near = materialize(map_batches(joined.select("a", "b", "fa", "fb"), lambda: close, "a long, b long"), "near-pairs")
+
+    def shingle_sets(batch):
+        rows = []
+        for doc_id, text in zip(batch["doc_id"], batch["text"]):
+            h = shingle_hashes(text, words, distinct=True).tobytes()
+            rows.append((doc_id, xxhash.xxh128_digest(h), h))
+        return columns_of(rows, ("rep", "shingles", "own"))
+
+    nodes = near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct()
+    sets = map_batches(docs.select("doc_id", "text").join(nodes, "doc_id", "left_semi"), lambda: shingle_sets, "rep long, shingles binary, own binary")
+    sets = sets.join(classes.select("rep", "shingles"), ["rep", "shingles"], "left_semi").dropDuplicates(["rep"])
+
+    def verify(batch):
+        keep = []
+        for i, (x, y) in enumerate(zip(batch["xa"], batch["xb"])):
+            both = len(np.intersect1d(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), assume_unique=True))
+            if both >= similarity * ((len(x) + len(y)) // 8 - both):
+                keep.append(i)
+        return {c: [batch[c][i] for i in keep] for c in ("a", "b")}
+
+    sets = materialize(sets.select("rep", "own"), "shingle-sets")
+    joined = near.join(sets.select(F.col("rep").alias("a"), F.col("own").alias("xa")), "a").join(sets.select(F.col("rep").alias("b"), F.col("own").alias("xb")), "b")
+    found = components(map_batches(joined.select("a", "b", "xa", "xb"), lambda: verify, "a long, b long"))
+    ids = classes.join(found, classes["rep"] == found["node"], "left").select("shingles", F.coalesce("component", "rep").alias("component_id"))
+    return prints.join(ids, "shingles", "left").select("doc_id", "component_id")
+
+
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = near_duplicates(table(spark, sf_dir, "documents"))
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
