@@ -12,6 +12,7 @@ from __future__ import annotations
 import struct
 import zlib
 from collections import defaultdict
+from unicodedata import is_normalized
 
 import numpy as np
 import pandas as pd
@@ -93,21 +94,42 @@ class WordCache(dict):
     """Packed ids of each white-space separated word, from the real tokenizer.
 
     The vocabulary's normaliser and splitter never join across white space, so a text's ids are its words' ids in order.
+    Nor do they join a letter or digit with punctuation behind it, or tell ASCII capitals from small letters: a new word
+    that is a known one but for these is put together from the known parts.
     """
 
-    def __init__(self, tokenizer, most: int = 400_000):
+    TAIL = b".,;:!?|%&$#*"
+
+    def __init__(self, tokenizer, most: int = 1_200_000):
         super().__init__()
         self.tokenizer, self.most = tokenizer, most
+        self.model = tokenizer.model
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # the byte-level alphabet: these bytes stand for themselves
+        hidden = [b for b in range(256) if b not in set(shown)]
+        self.alphabet = {b: chr(256 + i) for i, b in enumerate(hidden)}
 
     def __missing__(self, word: bytes) -> bytes:
-        ids = self.tokenizer.encode(word.decode("utf-8"), add_special_tokens=False).ids
-        packed = struct.pack(f"<{len(ids)}I", *ids)
-        if len(word) <= 64:
+        packed = self.encode(word)
+        if len(word) <= 48:
             if len(self) >= self.most:
                 self.clear()
             self[word] = packed
         return packed
 
+    def encode(self, word: bytes) -> bytes:
+        core = word.rstrip(self.TAIL)
+        if core and core != word and core.decode("utf-8")[-1].isalnum():
+            return self[core] + self[word[len(core) :]]
+        if word.isascii() and not word.islower() and b"<|" not in word and (small := word.lower()) != word:
+            return self[small]
+        text = word.decode("utf-8")
+        if text.isalpha() and max(text) < "\u0250" and text.lower() == text and is_normalized("NFC", text):
+            # one run of small Latin letters is one piece of the splitter: straight to the merges
+            ids = [t.id for t in self.model.tokenize(word.decode("latin-1").translate(self.alphabet))]
+        else:
+            ids = self.tokenizer.encode(text, add_special_tokens=False).ids
+        return struct.pack(f"<{len(ids)}I", *ids)
+
     def ids(self, text: str | None) -> bytes:
         return b"".join([self[w] for w in (text or "").encode("utf-8").split()])
 
