@@ -31,13 +31,14 @@ def sql_uniform(seed: int, salt: int, a: str, b: str, c: str) -> str:
     x = f"(({a}) * 73856 + ({b}) * 19349 + ({c}) * 83492 + {seed * 26544 + salt * 97531 + 12345}) % {PRIME}"
     for k in (1, 2, 3):
         x = f"((({x}) * (({x}) % 65521 + {7919 * k})) % {PRIME})" if k == 1 else f"((({x}) * 48271 + {104729 * k}) % {PRIME})"
-    return f"(({x}) + 0.5) / {PRIME}.0"
+    return f"((CAST(({x}) AS DOUBLE) + CAST(0.5 AS DOUBLE)) / CAST({PRIME} AS DOUBLE))"
 
 
 def sql_gaussian(seed: int, a: str = "t", b: str = "u", c: str = "v") -> str:
     """Test-only standard normal by the polar angle method over ``sql_uniform``."""
-    return f"sqrt(-2.0 * ln({sql_uniform(seed, 1, a, b, c)})) * cos({2 * math.pi} * ({sql_uniform(seed, 2, a, b, c)}))"
+    a, b, c = (f"CAST({x} AS BIGINT)" for x in (a, b, c))
+    return f"sqrt(CAST(-2 AS DOUBLE) * ln({sql_uniform(seed, 1, a, b, c)})) * cos(CAST({2 * math.pi!r} AS DOUBLE) * {sql_uniform(seed, 2, a, b, c)})"
 
 
 def keyed_gaussian(seed: int, a: str = "t", b: str = "u", c: str = "v") -> Column:
-    return F.expr(sql_gaussian(seed, f"cast({a} AS BIGINT)", f"cast({b} AS BIGINT)", f"cast({c} AS BIGINT)"))
+    return F.expr(sql_gaussian(seed, a, b, c))

@@ -6,11 +6,12 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from density_release.functions.tails import chi2_sf_array
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def chi2_sf_udf(stat: pd.Series, degrees: pd.Series) -> pd.Series:
     """Chi-square upper tail for any degrees of freedom."""
     out = np.zeros(len(stat))
@@ -20,7 +21,7 @@ def chi2_sf_udf(stat: pd.Series, degrees: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def smape_udf(actual: pd.Series, forecast: pd.Series) -> float:
     """Symmetric mean absolute percentage error of a group; 0/0 counts as no error."""
     a, f = actual.to_numpy(float), forecast.to_numpy(float)
@@ -28,14 +29,14 @@ def smape_udf(actual: pd.Series, forecast: pd.Series) -> float:
     return float(np.where(scale > 0, np.abs(a - f) / np.where(scale > 0, scale, 1), 0.0).mean()) if len(a) else 0.0
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def autocorr_udf(values: pd.Series) -> float:
     """Autocorrelation at lag one of a group in the order given; zero for constant series."""
     x = values.to_numpy(float) - values.mean()
     return float((x[1:] * x[:-1]).sum() / (x * x).sum()) if len(x) > 1 and (x * x).sum() > 0 else 0.0
 
 
-@F.udtf(returnType="u: int, p: int, c: double")
+@F.udtf(returnType=T.StructType([T.StructField("u", T.IntegerType()), T.StructField("p", T.IntegerType()), T.StructField("c", T.DoubleType())]))
 class CosineTerms:
     """Basis values of one grid size."""
 
@@ -48,7 +49,7 @@ class CosineTerms:
                 yield u, p, float(basis[p, u])
 
 
-@F.udtf(returnType="i: int, j: int, distance: double")
+@F.udtf(returnType=T.StructType([T.StructField("i", T.IntegerType()), T.StructField("j", T.IntegerType()), T.StructField("distance", T.DoubleType())]))
 class RegionCells:
     """Cells within a square of half-width r around a query cell, with their distance."""
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from density_release.domain import DensityDomain
@@ -88,8 +88,13 @@ def spatial_autocorr(dense: DataFrame, domain: DensityDomain, value: str = "n")
     return own.join(cross, "t").select("t", ratio.alias("autocorr"))
 
 
+def safe_corr(x: Column, y: Column) -> Column:
+    """Correlation aggregate that is null for constants; the built-in one raises under ANSI mode there."""
+    return F.covar_pop(x, y) / F.nullif(F.stddev_pop(x) * F.stddev_pop(y), F.lit(0.0))
+
+
 def slice_corr(dense: DataFrame, a: int, b: int, value: str = "n") -> DataFrame:
     """Correlation of two slices over all cells."""
     x = dense.where(F.col("t") == a).select("i", "j", F.col(value).cast("double").alias("x"))
     y = dense.where(F.col("t") == b).select("i", "j", F.col(value).cast("double").alias("y"))
-    return x.join(y, ["i", "j"]).agg(F.corr("x", "y").alias("corr"))
+    return x.join(y, ["i", "j"]).agg(safe_corr(F.col("x"), F.col("y")).alias("corr"))

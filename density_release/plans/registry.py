@@ -1,11 +1,874 @@
-"""All registered queries of the engine and their DuckDB oracles."""
+"""All registered queries of the engine, each with its DuckDB twin where SQL can express it.
+
+Oracle settings (small grid, test-only keyed noise) stand in ``oracles``; production releases use secret-keyed block noise.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from density_release.baselines import methods, releases
+from density_release.denoise.geometry import Band
+from density_release.denoise.models import optimal_gain
+from density_release.denoise.training import TrainSpec
+from density_release.functions import udfs
+from density_release.functions.noise import keyed_gaussian
+from density_release.functions.privacy import Privacy, gaussian_sigma, sensitivity_event, sensitivity_user
+from density_release.functions.tails import chi2_sf_sql
+from density_release.operators import bounding, histogram, relational, selection, spectrum
+from density_release.plans import oracles as o
+from density_release.plans import pipeline
+from density_release.plans.oracles import DELTA, EPS, H, M, Q_BH, Q_WIDE, SEED, SIGMA, T, r6, with_ctes
+from density_release.sources import views
+from density_release.sources.catalog import table
+from density_release.tasks import measures
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(sql: str | None = None):
+    """Register a query under its function's name, with its oracle if there is one."""
+
+    def keep(f):
+        QUERIES[f.__name__] = f
+        if sql is not None:
+            ORACLES[f.__name__] = with_ctes(sql)
+        return f
+
+    return keep
+
+
+def rounded(df: DataFrame, *names: str) -> DataFrame:
+    for n in names:
+        df = df.withColumn(n, F.round(F.col(n), 6) + F.lit(0.0))
+    return df
+
+
+DOM = views.domain_of("w2", H)
+
+
+def w2(s: SparkSession, d: str) -> DataFrame:
+    return histogram.cells_of(views.events_mobility(s, d), DOM)
+
+
+def dense2(s, d):
+    return histogram.densify(w2(s, d), DOM)
+
+
+# Cells ------------------------------------------------------------------------------------------------------------------
+
+
+def _cells(view: str, h: int):
+    return lambda s, d: histogram.cells_of(views.VIEWS[view](s, d), views.domain_of(view, h))
+
+
+for _name, _view, _h, _c in (("cells_w1", "w1", 25, "c1"), ("cells_w2", "w2", H, "c2"), ("cells_w3", "w3", 25, "c3"), ("cells_w4", "w4", 25, "c4"), ("cells_w5", "w5", 16, "c5")):
+    QUERIES[_name] = _cells(_view, _h)
+    ORACLES[_name] = with_ctes(f"SELECT t, i, j, n FROM {_c}")
+
+
+@query("SELECT t, i, j, coalesce(n, 0) AS n FROM g25 LEFT JOIN c1 USING (t, i, j)")
+def dense_w1(s, d):
+    return histogram.densify(_cells("w1", 25)(s, d), views.domain_of("w1", 25))
+
+
+@query("SELECT t, CAST(i // 5 AS INT) AS i, CAST(j // 5 AS INT) AS j, CAST(sum(n) AS BIGINT) AS n FROM c1 GROUP BY ALL")
+def coarsen_w1(s, d):
+    return histogram.coarsen(_cells("w1", 25)(s, d), 5)
+
+
+@query("SELECT t, CAST(sum(n) AS BIGINT) AS n FROM c2 GROUP BY t")
+def slice_totals(s, d):
+    return w2(s, d).groupBy("t").agg(F.sum("n").alias("n"))
+
+
+@query("SELECT CAST(hour(ts) AS INT) AS t, count(*) AS n FROM events GROUP BY ALL")
+def hour_slices(s, d):
+    from density_release.domain import HourOfDay, time_slice
+
+    return table(s, d, "events").select(time_slice("ts", HourOfDay()).alias("t")).groupBy("t").agg(F.count("*").alias("n"))
+
+
+@query("SELECT CAST(x_u * 16 // 1000000 AS INT) AS i, CAST(y_u * 16 // 1000000 AS INT) AS j, count(DISTINCT uid) AS users FROM w2 WHERE t BETWEEN 0 AND 23 GROUP BY ALL")
+def distinct_users_per_cell(s, d):
+    return histogram.snap(views.events_mobility(s, d), DOM).groupBy("i", "j").agg(F.count_distinct("uid").alias("users"))
+
+
+@query()
+def sketched_users_per_cell(s, d):
+    """The same by a HyperLogLog sketch, which merges without the distinct expansion."""
+    return histogram.snap(views.events_mobility(s, d), DOM).groupBy("i", "j").agg(F.hll_sketch_estimate(F.hll_sketch_agg("uid")).alias("users"), F.approx_count_distinct("uid").alias("approx_users"))
+
+
+@query(f"SELECT t, {r6('count(*) / 256.0')} AS share FROM c2 GROUP BY t")
+def occupied_share(s, d):
+    return rounded(w2(s, d).groupBy("t").agg((F.count("*") / F.lit(256.0)).alias("share")), "share")
+
+
+# Bounding ---------------------------------------------------------------------------------------------------------------
+
+
+@query("SELECT uid, rid, t FROM w2 QUALIFY row_number() OVER (PARTITION BY uid ORDER BY t, rid) <= 9")
+def bound_earliest_k9(s, d):
+    return bounding.bound_contributions(views.events_mobility(s, d), 9, how="earliest").select("uid", "rid", "t")
+
+
+@query("SELECT uid, rid, t FROM w2 QUALIFY row_number() OVER (PARTITION BY uid ORDER BY (rid * 48271 + 7932) % 2147483647, rid) <= 9")
+def bound_hash_k9(s, d):
+    return bounding.bound_contributions(views.events_mobility(s, d), 9, order=bounding.modular_order(1)).select("uid", "rid", "t")
+
+
+@query()
+def bound_sampled_k9(s, d):
+    """Production order: a keyed 64-bit digest."""
+    return bounding.bound_contributions(views.events_mobility(s, d), 9, seed=1).groupBy("uid").agg(F.count("*").alias("n"))
+
+
+@query("SELECT uid, least(9, count(*)) AS n FROM (SELECT DISTINCT uid, t, x_u * 16 // 1000000 AS i, y_u * 16 // 1000000 AS j FROM w2 WHERE t BETWEEN 0 AND 23) GROUP BY uid")
+def distinct_cell_bound(s, d):
+    return bounding.bound_contributions(histogram.snap(views.events_mobility(s, d), DOM), 9, how="distinct_cell").groupBy("uid").agg(F.count("*").alias("n"))
+
+
+@query("SELECT max(n) AS max_n, count(*) AS users FROM (SELECT uid, count(*) AS n FROM w3 GROUP BY uid)")
+def max_contribution(s, d):
+    return bounding.max_contribution(views.ship_months(s, d))
+
+
+@query("SELECT t, CAST(x_u * 25 // 1000000 AS INT) AS i, CAST(y_u * 25 // 1000000 AS INT) AS j, count(*) AS n FROM (SELECT * FROM w3 QUALIFY row_number() OVER (PARTITION BY uid ORDER BY (rid * 48271 + 13) % 2147483647, rid, t, x_u, y_u) <= 9) GROUP BY ALL")
+def bounded_cells_w3(s, d):
+    order = [*bounding.modular_order(0), F.col("t"), F.col("x_u"), F.col("y_u")]
+    return histogram.cells_of(bounding.bound_contributions(views.ship_months(s, d), 9, order=order), views.domain_of("w3", 25))
+
+
+# Transform --------------------------------------------------------------------------------------------------------------
+
+
+@query(f"SELECT p, f, {r6('c')} AS c FROM b10")
+def basis_h10(s, d):
+    return rounded(spectrum.basis_df(s, 10), "c")
+
+
+@query(f"SELECT t, j, b1.f AS u, {r6('sum(n * c)')} AS x FROM c2 JOIN b16 b1 ON i = p GROUP BY ALL")
+def dct_rows(s, d):
+    cells = w2(s, d).select("t", "i", "j", F.col("n").cast("double").alias("n"))
+    return rounded(spectrum.dct1(cells, ["t", "j"], "i", "n", H, "u"), "x")
+
+
+ORACLES["dct2_w1"] = with_ctes(f"SELECT t, u, b2.f AS v, {r6('sum(x * b2.c)')} AS theta FROM (SELECT t, j, b1.f AS u, sum(n * b1.c) AS x FROM (SELECT t, CAST(x_u * 10 // 1000000 AS INT) AS i, CAST(y_u * 10 // 1000000 AS INT) AS j, count(*) AS n FROM w1 WHERE t BETWEEN 0 AND 23 GROUP BY ALL) JOIN b10 b1 ON i = b1.p GROUP BY ALL) JOIN b10 b2 ON j = b2.p GROUP BY ALL")
+
+
+@query()
+def dct2_w1(s, d):
+    dom = views.domain_of("w1", 10)
+    return rounded(spectrum.dct2_rel(histogram.cells_of(views.events_plane(s, d), dom), dom), "theta")
+
+
+ORACLES["dct2_blocks"] = with_ctes(f"SELECT t, u, v, {r6('coalesce(theta, 0)')} AS theta FROM f16 LEFT JOIN theta USING (t, u, v)")
+
+
+@query()
+def dct2_blocks(s, d):
+    """The fast path, equal to the relational one."""
+    out = histogram.from_frames(spectrum.dct2_blocks(w2(s, d), DOM), DOM, "theta").withColumnRenamed("i", "u").withColumnRenamed("j", "v")
+    return rounded(out, "theta")
+
+
+@query("SELECT t, i, j, CAST(n AS DOUBLE) AS y FROM dense2")
+def idct2_roundtrip(s, d):
+    out = histogram.from_frames(spectrum.idct2_blocks(spectrum.dct2_blocks(w2(s, d), DOM), DOM), DOM)
+    return rounded(out, "y").withColumn("y", F.col("y") + F.lit(0.0))
+
+
+@query(f"SELECT {r6('(SELECT sum(n * n) FROM c2)')} AS cells_energy, {r6('(SELECT sum(theta * theta) FROM theta)')} AS band_energy")
+def parseval(s, d):
+    a = spectrum.energy(w2(s, d), "n").withColumnRenamed("energy", "cells_energy")
+    b = spectrum.energy(spectrum.dct2_rel(w2(s, d), DOM), "theta").withColumnRenamed("energy", "band_energy")
+    return rounded(a.join(b), "cells_energy", "band_energy")
+
+
+@query(f"SELECT p, {r6('sum(c * c)')} AS s FROM b16 WHERE f < 5 GROUP BY p")
+def leverage_u5(s, d):
+    return rounded(spectrum.basis_df(s, H).where("f < 5").groupBy("p").agg(F.sum(F.col("c") * F.col("c")).alias("s")), "s")
+
+
+@query(f"SELECT a.p AS i, c.p AS j, {r6('a.s * c.s')} AS w FROM (SELECT p, sum(c * c) AS s FROM b16 WHERE f < 5 GROUP BY p) a, (SELECT p, sum(c * c) AS s FROM b16 WHERE f < 7 GROUP BY p) c")
+def cell_leverage(s, d):
+    lev = lambda k: spectrum.basis_df(s, H).where(F.col("f") < k).groupBy("p").agg(F.sum(F.col("c") * F.col("c")).alias("s"))
+    a, b = lev(5).select(F.col("p").alias("i"), F.col("s").alias("a")), lev(7).select(F.col("p").alias("j"), F.col("s").alias("b"))
+    return rounded(a.crossJoin(F.broadcast(b)).select("i", "j", (F.col("a") * F.col("b")).alias("w")), "w")
+
+
+@query(f"SELECT k, {r6('sqrt(max(s) * max(s))')} AS sens FROM (SELECT k, p, sum(c * c) AS s FROM b16, range(1, 17) r(k) WHERE f < k GROUP BY ALL) GROUP BY k")
+def band_sensitivity(s, d):
+    return s.createDataFrame([(k, round(sensitivity_event(H, H, k, k), 6)) for k in range(1, H + 1)], "k long, sens double")
+
+
+@query(f"SELECT u, v, {r6('sum(sum(e)) OVER (PARTITION BY v ORDER BY u) / (SELECT sum(theta * theta) FROM theta)')} AS share FROM (SELECT u, v, sum(e) OVER (PARTITION BY u ORDER BY v) AS e FROM (SELECT u, v, sum(theta * theta) AS e FROM theta GROUP BY ALL)) GROUP BY u, v")
+def energy_share(s, d):
+    return rounded(spectrum.energy_share(spectrum.dct2_rel(w2(s, d), DOM)), "share")
+
+
+_PAIRS = "SELECT t, i - 1 AS i, j, z FROM zz UNION ALL SELECT t, i, j - 1, z FROM zz"
+
+
+@query(f"SELECT t, {r6('c / pairs / (v / cells)')} AS autocorr FROM (SELECT z.t, sum(z.z * y.z) AS c, count(*) AS pairs FROM (SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2) z JOIN (SELECT t, i - 1 AS i, j, z FROM (SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2) UNION ALL SELECT t, i, j - 1, z FROM (SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2)) y ON z.t = y.t AND z.i = y.i AND z.j = y.j GROUP BY z.t) JOIN (SELECT t, sum(z * z) AS v, count(*) AS cells FROM (SELECT t, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2) GROUP BY t) USING (t)")
+def spatial_autocorr(s, d):
+    return rounded(spectrum.spatial_autocorr(dense2(s, d), DOM), "autocorr")
+
+
+@query(f"SELECT {r6('corr(a.n, b.n)')} AS corr FROM dense2 a JOIN dense2 b USING (i, j) WHERE a.t = 0 AND b.t = 12")
+def slice_corr(s, d):
+    return rounded(spectrum.slice_corr(dense2(s, d), 0, 12), "corr")
+
+
+# Privacy ----------------------------------------------------------------------------------------------------------------
+
+
+@query(f"SELECT CAST(e AS DOUBLE) AS eps, CAST(k AS INT) AS k, {r6('sqrt(2 * ln(125000.0)) * k / e')} AS sigma FROM (VALUES (0.5), (1.0), (2.0), (3.0)) a(e), (VALUES (1), (3), (9), (15), (21)) b(k)")
+def sigma_grid(s, d):
+    rows = [(e, k, round(gaussian_sigma(e, DELTA, sensitivity_user(k, H, H)), 6)) for e in (0.5, 1.0, 2.0, 3.0) for k in (1, 3, 9, 15, 21)]
+    return s.createDataFrame(rows, "eps double, k int, sigma double")
+
+
+@query(f"SELECT t, u, v, {r6(o.sql_gaussian(SEED))} AS z FROM f16")
+def keyed_noise(s, d):
+    return rounded(histogram.grid(s, DOM).select("t", F.col("i").alias("u"), F.col("j").alias("v")).withColumn("z", keyed_gaussian(SEED)), "z")
+
+
+def _grid_uv(s) -> DataFrame:
+    return histogram.grid(s, DOM).select("t", F.col("i").alias("u"), F.col("j").alias("v"))
+
+
+def sql_noisy(s: SparkSession, d: str) -> DataFrame:
+    """Noisy coefficients of the relational twin."""
+    coef = _grid_uv(s).join(spectrum.dct2_rel(w2(s, d), DOM), ["t", "u", "v"], "left")
+    return coef.select("t", "u", "v", (F.coalesce("theta", F.lit(0.0)) + F.lit(SIGMA) * keyed_gaussian(SEED)).alias("theta"))
+
+
+def sql_cellnoise(s: SparkSession, d: str) -> DataFrame:
+    return dense2(s, d).select("t", "i", "j", (F.col("n") + F.lit(SIGMA) * keyed_gaussian(SEED + 3, "t", "i", "j")).alias("y"))
+
+
+@query(f"SELECT t, i, j, {r6('y')} AS y FROM cellnoise")
+def cellwise_noisy(s, d):
+    return rounded(sql_cellnoise(s, d), "y")
+
+
+@query(f"SELECT t, u, v, {r6('theta')} AS theta FROM noisy")
+def noisy_spectrum(s, d):
+    return rounded(sql_noisy(s, d), "theta")
+
+
+@query(f"SELECT CAST(k AS INT) AS k, {r6(f'k * k * CAST({SIGMA**2!r} AS DOUBLE)')} AS energy FROM range(1, 17) a(k)")
+def expected_energy(s, d):
+    return rounded(s.range(1, H + 1).select(F.col("id").cast("int").alias("k"), (F.col("id") * F.col("id") * F.lit(SIGMA**2)).alias("energy")), "energy")
+
+
+# Selection --------------------------------------------------------------------------------------------------------------
+
+
+def spec2(s, d):
+    return selection.with_p(selection.band_energy(sql_noisy(s, d), SIGMA), T)
+
+
+def sel2(s, d, q=Q_BH, **k):
+    return selection.bh_select(spec2(s, d), q, M, **k)
+
+
+@query(f"SELECT u, v, {r6('energy')} AS energy FROM spec")
+def band_energy(s, d):
+    return rounded(selection.band_energy(sql_noisy(s, d), SIGMA), "energy")
+
+
+@query(f"SELECT u, v, {r6('p')} AS p FROM pv")
+def chi2_pvalues(s, d):
+    return rounded(spec2(s, d).select("u", "v", "p"), "p")
+
+
+@query(f"SELECT count(*) AS r, {r6('max(p) * 1000')} AS cut_x1000 FROM selw")
+def bh_threshold(s, d):
+    return rounded(sel2(s, d, Q_WIDE).agg(F.count("*").alias("r"), (F.max("p") * 1000).alias("cut_x1000")), "cut_x1000")
+
+
+@query("SELECT u, v FROM sel")
+def bh_selected(s, d):
+    return sel2(s, d).select("u", "v")
+
+
+@query("SELECT u, v FROM selw")
+def bh_fixpoint_selected(s, d):
+    return sel2(s, d, Q_WIDE, how="fixpoint").select("u", "v")
+
+
+@query(f"SELECT u, v FROM ranked WHERE p <= (SELECT max(p) FROM ranked WHERE p <= r * {Q_WIDE / selection.harmonic(M) / M!r})")
+def by_selected(s, d):
+    return sel2(s, d, Q_WIDE, dependence="arbitrary").select("u", "v")
+
+
+@query(f"SELECT u, v FROM pv WHERE p <= {Q_WIDE / M!r}")
+def bonferroni_selected(s, d):
+    return selection.bonferroni_select(spec2(s, d), Q_WIDE, M).select("u", "v")
+
+
+@query(f"SELECT u, v FROM ranked WHERE r < (SELECT coalesce(min(r), {M + 1}) FROM ranked WHERE p > CAST({Q_WIDE} AS DOUBLE) / ({M + 1} - r))")
+def holm_selected(s, d):
+    return selection.holm_select(spec2(s, d), Q_WIDE, M).select("u", "v")
+
+
+@query('SELECT bu AS band_u, bv AS band_v, R AS r FROM hull')
+def hull_band(s, d):
+    return selection.hull(sel2(s, d)).select(F.col("U").alias("band_u"), F.col("V").alias("band_v"), F.col("R").alias("r"))
+
+
+@query("SELECT CAST(ceil(quantile_cont(u, 0.95) + 1 - 1e-9) AS INT) AS band_u, CAST(ceil(quantile_cont(v, 0.95) + 1 - 1e-9) AS INT) AS band_v, count(*) AS r FROM selw")
+def robust_hull_band(s, d):
+    return selection.robust_hull(sel2(s, d, Q_WIDE), 0.05).select(F.col("U").alias("band_u"), F.col("V").alias("band_v"), F.col("R").alias("r"))
+
+
+def trunc2(s, d):
+    """Coefficients inside the selected band, the band found in the same plan."""
+    h = selection.hull(sel2(s, d)).select(F.col("U").alias("band_u"), F.col("V").alias("band_v"))
+    return sql_noisy(s, d).join(F.broadcast(h)).where((F.col("u") < F.col("band_u")) & (F.col("v") < F.col("band_v"))).select("t", "u", "v", "theta")
+
+
+@query(f"SELECT t, u, v, {r6('theta')} AS theta FROM trunc")
+def truncated_coef(s, d):
+    return rounded(trunc2(s, d), "theta")
+
+
+@query(f"SELECT t, u, v, {r6('theta')} AS theta FROM noisy SEMI JOIN sel USING (u, v)")
+def mask_coef(s, d):
+    return rounded(selection.mask_coef(sql_noisy(s, d), sel2(s, d)).select("t", "u", "v", "theta"), "theta")
+
+
+def rec2(s, d):
+    return spectrum.idct2_rel(trunc2(s, d), DOM)
+
+
+@query(f"SELECT t, i, j, {r6('y')} AS y FROM rec")
+def reconstructed(s, d):
+    return rounded(rec2(s, d), "y")
+
+
+_FIXED_SIGMA = gaussian_sigma(EPS, DELTA, sensitivity_event(H, H, 6, 6))
+
+
+@query(f"SELECT t, u, v, {r6(f'coalesce(theta, 0) + CAST({_FIXED_SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED)}')} AS theta FROM f16 LEFT JOIN theta USING (t, u, v) WHERE u < 6 AND v < 6")
+def fixed_band_release(s, d):
+    coef = selection.truncate(_grid_uv(s), 6, 6).join(spectrum.dct2_rel(w2(s, d), DOM), ["t", "u", "v"], "left")
+    return rounded(coef.select("t", "u", "v", (F.coalesce("theta", F.lit(0.0)) + F.lit(_FIXED_SIGMA) * keyed_gaussian(SEED)).alias("theta")), "theta")
+
+
+# Denoiser ---------------------------------------------------------------------------------------------------------------
+
+
+def _band(s, d) -> Band:
+    row = selection.hull(sel2(s, d)).first()
+    return Band(H, H, int(row["U"]), int(row["V"]), SIGMA)
+
+
+def _matrix(s: SparkSession, x, names: str = "i, j, w") -> DataFrame:
+    return s.createDataFrame([(int(a), int(b), float(x[a, b])) for a in range(x.shape[0]) for b in range(x.shape[1])], f"{names.split(',')[0]} int, {names.split(',')[1]} int, {names.split(',')[2]} double")
+
+
+@query(f"SELECT i, j, {r6('weight')} AS w FROM wmap")
+def weight_map(s, d):
+    return rounded(_matrix(s, _band(s, d).precision_weights()), "w")
+
+
+@query(f"SELECT {r6('(SELECT 4 * sum(weight * w) FROM wmap) * ' + repr(SIGMA**2))} AS weighted, {r6(f'(SELECT 4 * CAST({SIGMA**2!r} AS DOUBLE) * bu * bv FROM hull)')} AS plain")
+def control_mean(s, d):
+    b = _band(s, d)
+    return rounded(s.createDataFrame([(b.control_mean(1.0, b.precision_weights()), b.control_mean(1.0))], "weighted double, plain double"), "weighted", "plain")
+
+
+@query(
+    f"SELECT {r6('sum(m.weight * px.x * px.x * n.weight * py.x * py.x)')} AS trace2 FROM wmap m JOIN (SELECT a.p, b.p AS p2, sum(a.c * b.c) AS x FROM b16 a JOIN b16 b ON a.f = b.f, hull h WHERE a.f < h.bu GROUP BY ALL) px ON m.i = px.p JOIN (SELECT a.p, b.p AS p2, sum(a.c * b.c) AS x FROM b16 a JOIN b16 b ON a.f = b.f, hull h WHERE a.f < h.bv GROUP BY ALL) py ON m.j = py.p JOIN wmap n ON n.i = px.p2 AND n.j = py.p2"
+)
+def factor_trace2(s, d):
+    b = _band(s, d)
+    return rounded(s.createDataFrame([(b.control_variance(1.0, b.precision_weights()) / (32 * SIGMA**4),)], "trace2 double"), "trace2")
+
+
+def pairs2(s, d, shift: int = 1):
+    z = trunc2(s, d).withColumn("z", keyed_gaussian(SEED + shift))
+    return z.withColumn("plus", F.col("theta") + F.lit(SIGMA) * F.col("z")).withColumn("minus", F.col("theta") - F.lit(SIGMA) * F.col("z"))
+
+
+@query(f"SELECT t, u, v, {r6('plus')} AS plus, {r6('minus')} AS minus FROM pairs")
+def recorrupted_pair(s, d):
+    return rounded(pairs2(s, d).select("t", "u", "v", "plus", "minus"), "plus", "minus")
+
+
+def frame_losses(s, d) -> DataFrame:
+    r = F.lit(0.5) * F.col("plus") - F.col("minus")
+    return pairs2(s, d).groupBy("t").agg(F.sum(r * r).alias("loss"), (F.lit(4 * SIGMA**2) * F.sum(F.col("z") * F.col("z"))).alias("control"))
+
+
+@query(f"SELECT t, {r6('loss')} AS loss, {r6('control')} AS control FROM frame_loss")
+def plain_loss(s, d):
+    return rounded(frame_losses(s, d), "loss", "control")
+
+
+ORACLES["weighted_loss"] = with_ctes(
+    f"SELECT t, {r6('sum(weight * y * y)')} AS loss FROM (SELECT t, i, b2.p AS j, sum(x * b2.c) AS y FROM (SELECT t, v, b1.p AS i, sum((0.5 * plus - minus) * b1.c) AS x FROM pairs JOIN b16 b1 ON u = b1.f GROUP BY ALL) JOIN b16 b2 ON v = b2.f GROUP BY ALL) JOIN wmap USING (i, j) GROUP BY t"
+)
+
+
+@query()
+def weighted_loss(s, d):
+    r = pairs2(s, d).select("t", "u", "v", (F.lit(0.5) * F.col("plus") - F.col("minus")).alias("theta"))
+    w = _matrix(s, _band(s, d).precision_weights())
+    return rounded(spectrum.idct2_rel(r, DOM).join(F.broadcast(w), ["i", "j"]).groupBy("t").agg(F.sum(F.col("w") * F.col("y") * F.col("y")).alias("loss")), "loss")
+
+
+@query(f"SELECT {r6('covar_samp(loss, control) / var_samp(control)')} AS lam, {r6('corr(loss, control)')} AS rho FROM frame_loss")
+def cv_lambda(s, d):
+    return rounded(frame_losses(s, d).agg((F.covar_samp("loss", "control") / F.var_samp("control")).alias("lam"), F.corr("loss", "control").alias("rho")), "lam", "rho")
+
+
+def gain2(s, d):
+    y2, v = F.avg(F.col("theta") * F.col("theta")), F.lit(SIGMA**2)
+    return trunc2(s, d).groupBy("u", "v").agg(F.least(F.lit(1.0), F.greatest(F.lit(0.0), (y2 - v) / (y2 + v))).alias("gain"))
+
+
+@query(f"SELECT u, v, {r6('gain')} AS gain FROM gain")
+def spectral_gain_optimum(s, d):
+    return rounded(gain2(s, d), "gain")
+
+
+@query(f"SELECT t, i, j, {r6('y')} AS y FROM cleaned")
+def gain_denoised(s, d):
+    coef = trunc2(s, d).join(F.broadcast(gain2(s, d)), ["u", "v"]).withColumn("theta", F.col("theta") * F.col("gain"))
+    return rounded(spectrum.idct2_rel(coef.select("t", "u", "v", "theta"), DOM), "y")
+
+
+def _gradients(s, d) -> DataFrame:
+    """Mean gradients of both draws at a gain of one half, by frequency."""
+    g = lambda k, name: pairs2(s, d, k).groupBy("u", "v").agg((F.lit(2.0) * F.sum((F.lit(0.5) * F.col("plus") - F.col("minus")) * F.col("plus")) / T).alias(name))
+    return g(1, "ga").join(g(2, "gb"), ["u", "v"])
+
+
+_GRADS = "(SELECT u, v, 2.0 * sum((0.5 * plus - minus) * plus) / 24 AS ga FROM pairs GROUP BY ALL) JOIN (SELECT u, v, 2.0 * sum((0.5 * plus - minus) * plus) / 24 AS gb FROM pairsb GROUP BY ALL) USING (u, v)"
+
+
+@query(f"SELECT {r6('sum((ga - gb) * (ga - gb)) / 4')} AS v, {r6('sum((ga + gb) * (ga + gb)) / 4')} AS grad2 FROM {_GRADS}")
+def dual_variance_proxy(s, d):
+    a, b = F.col("ga"), F.col("gb")
+    return rounded(_gradients(s, d).agg((F.sum((a - b) * (a - b)) / 4).alias("v"), (F.sum((a + b) * (a + b)) / 4).alias("grad2")), "v", "grad2")
+
+
+ORACLES["polyak_step"] = with_ctes(
+    f"SELECT {r6(f'1000 * least(1.0, greatest(0.0, l - f) / (g2 + v))')} AS eta_x1000 FROM (SELECT sum((ga - gb) * (ga - gb)) / 4 AS v, sum((ga + gb) * (ga + gb)) / 4 AS g2 FROM {_GRADS}), (SELECT avg(loss) AS l FROM frame_loss), (SELECT 2 * CAST({SIGMA**2!r} AS DOUBLE) * bu * bv AS f FROM hull)"
+)
+
+
+@query()
+def polyak_step(s, d):
+    a, b = F.col("ga"), F.col("gb")
+    g = _gradients(s, d).agg((F.sum((a - b) * (a - b)) / 4).alias("v"), (F.sum((a + b) * (a + b)) / 4).alias("g2"))
+    floor = selection.hull(sel2(s, d)).select((F.lit(2 * SIGMA**2) * F.col("U") * F.col("V")).alias("f"))
+    loss = frame_losses(s, d).agg(F.avg("loss").alias("l"))
+    eta = F.lit(1000.0) * F.least(F.lit(1.0), F.greatest(F.lit(0.0), F.col("l") - F.col("f")) / (F.col("g2") + F.col("v")))
+    return rounded(g.join(floor).join(loss).select(eta.alias("eta_x1000")), "eta_x1000")
+
+
+def _trained(model: str, objective: str = "cv_weighted", **k):
+    return lambda s, d: pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS), selection.BandRule("hull", Q_BH), TrainSpec(model=model, objective=objective, epochs=20, **k)).cells
+
+
+for _n, _m, _o in (("trained_gain", "gain", "cv_weighted"), ("trained_radial", "radial", "cv_weighted"), ("trained_conv", "conv", "cv_weighted"), ("trained_identity", "identity", "plain"), ("trained_plain_r2r", "gain", "plain_r2r"), ("trained_unweighted", "gain", "cv"), ("trained_no_control", "gain", "weighted"), ("trained_score", "gain", "score")):
+    QUERIES[_n] = _trained(_m, _o)
+QUERIES["trained_fixed_step"] = _trained("gain", step="fixed", rate=1e-4)
+QUERIES["trained_plain_polyak"] = _trained("gain", step="polyak")
+QUERIES["trained_distributed"] = lambda s, d: pipeline.release_full(views.events_mobility(s, d), DOM, Privacy(EPS), None, TrainSpec(epochs=3, lane="distributed")).cells
+
+
+def _band_release(band: str, **k):
+    return lambda s, d: pipeline.reconstruct(pipeline.release_spectrum(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS, calibration=k.get("calibration", "classic")), selection.BandRule(band, Q_BH, **{a: b for a, b in k.items() if a != "calibration"})))
+
+
+for _n, _k in {"release_hull": {}, "release_by": {"dependence": "arbitrary"}, "release_bonferroni": {"correction": "bonferroni"}, "release_holm": {"correction": "holm"}, "release_analytic": {"calibration": "analytic"}}.items():
+    QUERIES[_n] = _band_release("hull", **_k)
+for _b in ("mask", "robust_hull", "full"):
+    QUERIES[f"release_{_b}"] = _band_release(_b)
+QUERIES["release_fixed"] = _band_release("fixed", U=8, V=8)
+QUERIES["release_user_k9"] = lambda s, d: pipeline.reconstruct(pipeline.release_spectrum(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(3.0, adjacency="user", k=9)))
+QUERIES["release_laplace"] = lambda s, d: pipeline.reconstruct(pipeline.release_spectrum(views.events_mobility(s, d), DOM, Privacy(3.0, noise="laplace")))
+
+
+def flagship(s: SparkSession, d: str) -> DataFrame:
+    """The full method on the mobility view at 32 x 32 cells."""
+    return pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS)).cells
+
+
+QUERIES["full_method_w2"] = flagship
+
+# Baselines --------------------------------------------------------------------------------------------------------------
+
+_SMALL = views.domain_of("w2", H)
+
+
+def _baseline(name: str, **k):
+    return lambda s, d: releases.release_baseline(name, w2(s, d), _SMALL, Privacy(EPS), **k)
+
+
+for _n, _m in (("ug_frames", "uniform_grid"), ("ag_frames", "adaptive_grid"), ("stripe_consistent", "striped_hierarchy"), ("ahp_clusters", "sorted_clusters"), ("mwem_release", "multiplicative_weights"), ("bayes_frames", "bayes_network"), ("codebook_release", "codebook"), ("cellwise_frames", "cellwise")):
+    QUERIES[_n] = _baseline(_m)
+QUERIES["stripe_columns"] = _baseline("striped_hierarchy", stripe_axis="column")
+QUERIES["bayes_learned"] = _baseline("bayes_network", learn=True)
+QUERIES["bayes_sampled"] = _baseline("bayes_network", output="sample")
+QUERIES["ug_laplace"] = lambda s, d: releases.release_baseline("uniform_grid", w2(s, d), _SMALL, Privacy(EPS, noise="laplace"))
+QUERIES["codebook_user"] = lambda s, d: releases.release_codebook_user(views.events_mobility(s, d), _SMALL, Privacy(3.0, adjacency="user", k=9), 9)
+QUERIES["bayes_categorical"] = lambda s, d: releases.release_categorical(views.doc_hist(s, d).groupBy("lang", "source", "bucket").agg(F.count("*").alias("n")), ["lang", "source", "bucket"], Privacy(EPS))
+
+_B = 4
+
+
+def ug_blocks2(s, d) -> DataFrame:
+    """Noisy counts of 4 x 4 blocks in relational form."""
+    blocks = histogram.coarsen(w2(s, d), H // _B)
+    g = s.range(T * _B * _B).select(F.expr(f"cast(id div {_B * _B} AS INT)").alias("t"), F.expr(f"cast(id % {_B * _B} div {_B} AS INT)").alias("i"), F.expr(f"cast(id % {_B} AS INT)").alias("j"))
+    return g.join(blocks, ["t", "i", "j"], "left").select("t", "i", "j", (F.coalesce("n", F.lit(0)) + F.lit(SIGMA) * keyed_gaussian(SEED + 4, "t", "i", "j")).alias("y"))
+
+
+_UG = f"(SELECT t, i, j, coalesce(n, 0) + CAST({SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED + 4, 't', 'i', 'j')} AS y FROM (SELECT CAST(x AS INT) AS t, CAST(y AS INT) AS i, CAST(z AS INT) AS j FROM range(24) a(x), range(4) b(y), range(4) c(z)) LEFT JOIN (SELECT t, CAST(i // 4 AS INT) AS i, CAST(j // 4 AS INT) AS j, sum(n) AS n FROM c2 GROUP BY ALL) USING (t, i, j))"
+
+
+@query(f"SELECT t, i, j, {r6('y')} AS y FROM c2n".replace("c2n", _UG).replace("FROM (SELECT t, i, j, coalesce", "FROM (SELECT t, i, j, coalesce"))
+def ug_blocks(s, d):
+    return rounded(ug_blocks2(s, d), "y")
+
+
+@query(f"SELECT g.t, g.i, g.j, {r6('b.y / 16')} AS y FROM g16 g JOIN {_UG} b ON g.t = b.t AND g.i // 4 = b.i AND g.j // 4 = b.j")
+def ug_release(s, d):
+    b = ug_blocks2(s, d).select("t", F.col("i").alias("bi"), F.col("j").alias("bj"), "y")
+    g = histogram.grid(s, DOM).withColumn("bi", F.expr("cast(i div 4 AS INT)")).withColumn("bj", F.expr("cast(j div 4 AS INT)"))
+    return rounded(g.join(F.broadcast(b), ["t", "bi", "bj"]).select("t", "i", "j", (F.col("y") / 16).alias("y")), "y")
+
+
+@query(f"SELECT t, i, j, CAST(least(4, greatest(1, round(sqrt(greatest(0.0, y) * 0.5 / 5)))) AS INT) AS m2 FROM {_UG}")
+def ag_level1(s, d):
+    """Second-level sides of the adaptive grid from noisy first-level blocks."""
+    m2 = F.least(F.lit(4.0), F.greatest(F.lit(1.0), F.round(F.sqrt(F.greatest(F.lit(0.0), F.col("y")) * 0.5 / 5))))
+    return ug_blocks2(s, d).select("t", "i", "j", m2.cast("int").alias("m2"))
+
+
+_KIDS = f"(SELECT t, i // 4 AS bi, j // 4 AS bj, i, j, n + CAST({SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED + 5, 't', 'i', 'j')} AS y FROM dense2)"
+
+
+@query(f"SELECT k.t, k.i, k.j, {r6('k.y + ((16 * b.y + s) / 17 - s) / 16')} AS y FROM (SELECT *, sum(y) OVER (PARTITION BY t, bi, bj) AS s FROM {_KIDS}) k JOIN {_UG} b ON k.t = b.t AND k.bi = b.i AND k.bj = b.j")
+def ag_reconciled(s, d):
+    """Cells reconciled with their noisy block by inverse variance, all scales equal."""
+    kids = dense2(s, d).select("t", F.expr("cast(i div 4 AS INT)").alias("bi"), F.expr("cast(j div 4 AS INT)").alias("bj"), "i", "j", (F.col("n") + F.lit(SIGMA) * keyed_gaussian(SEED + 5, "t", "i", "j")).alias("y"))
+    kids = kids.withColumn("s", F.sum("y").over(Window.partitionBy("t", "bi", "bj")))
+    b = ug_blocks2(s, d).select("t", F.col("i").alias("bi"), F.col("j").alias("bj"), F.col("y").alias("p"))
+    return rounded(kids.join(F.broadcast(b), ["t", "bi", "bj"]).select("t", "i", "j", (F.col("y") + ((16 * F.col("p") + F.col("s")) / 17 - F.col("s")) / 16).alias("y")), "y")
+
+
+@query(f"SELECT t, i, CAST(l AS INT) AS level, CAST(j // (1 << l) AS INT) AS node, {r6('CAST(sum(n) AS DOUBLE)')} AS x FROM dense2, range(4) r(l) GROUP BY ALL")
+def stripe_tree(s, d):
+    """Exact sums of a binary tree over each row stripe, level by level."""
+    rows = dense2(s, d).withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(3))))
+    return rows.groupBy("t", "i", "level", F.expr("cast(j div cast(pow(2, level) AS INT) AS INT)").alias("node")).agg(F.sum("n").cast("double").alias("x"))
+
+
+@query(f"SELECT t, a, b, {r6('abs(CAST(sum(n) AS DOUBLE) - 16 * (SELECT sum(n) FROM dense2 z WHERE z.t = q.t) / 256)')} AS score FROM (SELECT t, i // 4 AS a, j // 4 AS b, n FROM dense2) q GROUP BY t, a, b")
+def mwem_scores_round1(s, d):
+    """First-round scores of 4 x 4 boxes against the uniform start."""
+    total = dense2(s, d).groupBy("t").agg(F.sum("n").alias("total"))
+    boxes = dense2(s, d).groupBy("t", F.expr("i div 4").alias("a"), F.expr("j div 4").alias("b")).agg(F.sum("n").cast("double").alias("x"))
+    out = boxes.join(F.broadcast(total), "t").select("t", F.col("a").cast("int").alias("a"), F.col("b").cast("int").alias("b"), F.abs(F.col("x") - 16 * F.col("total") / 256).alias("score"))
+    return rounded(out, "score")
+
+
+@query("SELECT lang, bucket, count(*) AS n FROM w6 GROUP BY ALL")
+def bayes_marginals(s, d):
+    return releases.marginals(views.doc_hist(s, d).groupBy("lang", "source", "bucket").agg(F.count("*").alias("n")), "lang", "bucket")
+
+
+@query(f"SELECT {r6('sum(n / total * ln(n * total / (na * nb)))')} AS mi FROM (SELECT lang, bucket, CAST(count(*) AS DOUBLE) AS n FROM w6 GROUP BY ALL) JOIN (SELECT lang, CAST(count(*) AS DOUBLE) AS na FROM w6 GROUP BY ALL) USING (lang) JOIN (SELECT bucket, CAST(count(*) AS DOUBLE) AS nb FROM w6 GROUP BY ALL) USING (bucket), (SELECT CAST(count(*) AS DOUBLE) AS total FROM w6)")
+def bayes_mutual_info(s, d):
+    return rounded(releases.mutual_information(views.doc_hist(s, d).groupBy("lang", "source", "bucket").agg(F.count("*").alias("n")), "lang", "bucket"), "mi")
+
+
+@query(f"SELECT a.t, a.i, b.j, {r6('a.n * b.n / c.n')} AS y FROM (SELECT t, i, CAST(sum(n) AS DOUBLE) AS n FROM c2 GROUP BY ALL) a JOIN (SELECT i, j, CAST(sum(n) AS DOUBLE) AS n FROM c2 GROUP BY ALL) b USING (i) JOIN (SELECT i, CAST(sum(n) AS DOUBLE) AS n FROM c2 GROUP BY ALL) c USING (i)")
+def bayes_release(s, d):
+    """The chain slice, row, column without noise: what the network's structure alone keeps."""
+    c = w2(s, d)
+    m = lambda name, *k: releases.marginals(c, *k).withColumn(name, F.col("n").cast("double")).drop("n")
+    return rounded(m("a", "t", "i").join(m("b", "i", "j"), "i").join(m("c", "i"), "i").select("t", "i", "j", (F.col("a") * F.col("b") / F.col("c")).alias("y")), "y")
+
+
+# Tasks ------------------------------------------------------------------------------------------------------------------
+
+
+@query(f"SELECT {r6('avg(abs(c.y - d.n) / greatest(d.n, 1.0))')} AS re, count(*) AS n_queries FROM queries_ JOIN cellnoise c USING (t, i, j) JOIN dense2 d USING (t, i, j)")
+def cell_count_re(s, d):
+    return rounded(measures.relative_error(w2(s, d), sql_cellnoise(s, d), measures.sample_queries(s, DOM, 500, 1)), "re")
+
+
+def _hotq(s):
+    return measures.hotspot_queries(s, DOM, 200, 8.0, 2, 3)
+
+
+@query(f"SELECT qid, {r6('d')} AS d, i, j, found FROM hot_true")
+def hotspot_truth(s, d):
+    return rounded(measures.hotspot(dense2(s, d), _hotq(s)), "d")
+
+
+@query(f"SELECT {r6('avg(abs(a.d - b.d))')} AS mae, count(*) AS n_queries FROM hot_true a JOIN hot_made b USING (qid)")
+def hotspot_mae(s, d):
+    return rounded(measures.hotspot_mae(dense2(s, d), sql_cellnoise(s, d), _hotq(s)), "mae")
+
+
+DOM3 = views.domain_of("w3", 25)
+
+
+def dense3(s, d):
+    return histogram.densify(histogram.cells_of(views.ship_months(s, d), DOM3), DOM3)
+
+
+@query("SELECT i, j FROM season")
+def seasonal_series(s, d):
+    return measures.seasonal_series(measures.array_series(dense3(s, d))).select("i", "j")
+
+
+@query("SELECT i, j, CAST(n AS DOUBLE) AS f, t - 21 AS step FROM (SELECT i, j, n, t + 3 AS t FROM dense3) WHERE t BETWEEN 21 AND 23")
+def forecast_naive(s, d):
+    f = measures.forecast(measures.array_series(dense3(s, d)))
+    return f.select("i", "j", F.posexplode("f").alias("step", "f")).withColumn("step", F.col("step").cast("int"))
+
+
+@query(f"SELECT {r6('avg(e)')} AS smape, count(*) AS n_queries FROM (SELECT i, j, avg(CASE WHEN a.n + b.n > 0 THEN abs(a.n - b.n) / ((a.n + b.n) / 2.0) ELSE 0.0 END) AS e FROM season JOIN dense3 a USING (i, j) JOIN (SELECT i, j, t + 3 AS t, n FROM dense3) b USING (i, j, t) WHERE t >= 21 GROUP BY i, j)")
+def forecast_smape(s, d):
+    x = dense3(s, d)
+    return rounded(measures.forecast_smape(x, x.withColumnRenamed("n", "y")), "smape")
+
+
+@query()
+def forecast_hw(s, d):
+    x = dense3(s, d)
+    return measures.forecast_smape(x, x.withColumnRenamed("n", "y"), "holt_winters")
+
+
+@query(f"SELECT {r6('sqrt(avg((y - n) * (y - n)))')} AS rmse, {r6('avg(abs(y - n))')} AS l1, {r6('max(abs(y - n))')} AS max_error, {r6('sum((y - n) * (y - n))')} AS noise_energy, {r6('sum(y * n) / sum(n * n)')} AS kept FROM dense2 JOIN rec USING (t, i, j)")
+def field_rmse(s, d):
+    return rounded(measures.field_error(w2(s, d), rec2(s, d), DOM), "rmse", "l1", "max_error", "noise_energy", "kept")
+
+
+@query(f"SELECT {r6('(SELECT sqrt(avg((y - n) * (y - n))) FROM dense2 JOIN cellnoise USING (t, i, j)) / (SELECT sqrt(avg((y - n) * (y - n))) FROM dense2 JOIN cleaned USING (t, i, j))')} AS mean")
+def improvement_ratio(s, d):
+    err = lambda y, name: measures.field_error(w2(s, d), y, DOM).select(F.lit(name).alias("method"), F.lit("w2").alias("dataset"), F.lit("field").alias("task"), F.lit("rmse").alias("measure"), F.col("rmse").alias("value"))
+    both = err(sql_cellnoise(s, d), "cellwise").unionByName(err(gain_cells(s, d), "full"))
+    return rounded(measures.improvement_ratio(both, "full").select("mean"), "mean")
+
+
+def gain_cells(s, d):
+    coef = trunc2(s, d).join(F.broadcast(gain2(s, d)), ["u", "v"]).withColumn("theta", F.col("theta") * F.col("gain"))
+    return spectrum.idct2_rel(coef.select("t", "u", "v", "theta"), DOM)
+
+
+# Operators --------------------------------------------------------------------------------------------------------------
+
+
+@query("SELECT t, i, j, n FROM c2 ORDER BY n DESC, t, i, j LIMIT 20")
+def topk_cells(s, d):
+    return w2(s, d).orderBy(F.desc("n"), "t", "i", "j").limit(20)
+
+
+@query("SELECT t, i, j, n FROM c2 QUALIFY row_number() OVER (PARTITION BY t ORDER BY n DESC, i, j) <= 3")
+def topk_per_slice(s, d):
+    w = Window.partitionBy("t").orderBy(F.desc("n"), "i", "j")
+    return w2(s, d).withColumn("r", F.row_number().over(w)).where("r <= 3").drop("r")
+
+
+@query(f"SELECT t, i, j, CAST(rank() OVER w AS INT) AS rank, CAST(dense_rank() OVER w AS INT) AS dense, CAST(ntile(4) OVER w2_ AS INT) AS quarter, {r6('percent_rank() OVER w')} AS pr, {r6('cume_dist() OVER w')} AS cd FROM c2 WINDOW w AS (PARTITION BY t ORDER BY n DESC), w2_ AS (PARTITION BY t ORDER BY n DESC, i, j)")
+def rank_cells(s, d):
+    w, u = Window.partitionBy("t").orderBy(F.desc("n")), Window.partitionBy("t").orderBy(F.desc("n"), "i", "j")
+    out = w2(s, d).select("t", "i", "j", F.rank().over(w).alias("rank"), F.dense_rank().over(w).alias("dense"), F.ntile(4).over(u).alias("quarter"), F.percent_rank().over(w).alias("pr"), F.cume_dist().over(w).alias("cd"))
+    return rounded(out, "pr", "cd")
+
+
+@query("SELECT t, i, j, CAST(sum(n) OVER (PARTITION BY t ORDER BY i, j ROWS UNBOUNDED PRECEDING) AS BIGINT) AS total FROM c2")
+def running_total(s, d):
+    return w2(s, d).select("t", "i", "j", F.sum("n").over(Window.partitionBy("t").orderBy("i", "j").rowsBetween(Window.unboundedPreceding, 0)).alias("total"))
+
+
+@query(f"SELECT t, i, j, {r6('avg(n) OVER (PARTITION BY i, j ORDER BY t ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING)')} AS m FROM dense2")
+def moving_mean_slices(s, d):
+    return rounded(dense2(s, d).select("t", "i", "j", F.avg("n").over(Window.partitionBy("i", "j").orderBy("t").rowsBetween(-1, 1)).alias("m")), "m")
+
+
+@query("SELECT t, i, j, CAST(sum(n) OVER (PARTITION BY i, j ORDER BY t RANGE BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS n3 FROM c2")
+def range_frame_sum(s, d):
+    return w2(s, d).select("t", "i", "j", F.sum("n").over(Window.partitionBy("i", "j").orderBy("t").rangeBetween(-2, 0)).alias("n3"))
+
+
+@query(f"SELECT i, j, {r6('corr(n, n1)')} AS a1 FROM (SELECT i, j, n, lag(n, 1) OVER (PARTITION BY i, j ORDER BY t) AS n1 FROM dense2) WHERE n1 IS NOT NULL GROUP BY i, j HAVING corr(n, n1) IS NOT NULL AND NOT isnan(corr(n, n1))")
+def lag_autocorr(s, d):
+    lagged = dense2(s, d).withColumn("n1", F.lag("n", 1).over(Window.partitionBy("i", "j").orderBy("t"))).where("n1 IS NOT NULL")
+    out = lagged.groupBy("i", "j").agg(spectrum.safe_corr(F.col("n").cast("double"), F.col("n1").cast("double")).alias("a1"))
+    return rounded(out.where("a1 IS NOT NULL"), "a1")
+
+
+@query("SELECT lang, source, bucket, count(*) AS n FROM w6 GROUP BY CUBE (lang, source, bucket)")
+def cube_marginals_w6(s, d):
+    return views.doc_hist(s, d).cube("lang", "source", "bucket").agg(F.count("*").alias("n"))
+
+
+@query("SELECT t, i, CAST(sum(n) AS BIGINT) AS n FROM c2 GROUP BY ROLLUP (t, i)")
+def rollup_slices(s, d):
+    return w2(s, d).rollup("t", "i").agg(F.sum("n").alias("n"))
+
+
+@query("SELECT t, i, j, CAST(sum(n) AS BIGINT) AS n FROM c3 GROUP BY GROUPING SETS ((t), (i), (j), ())")
+def grouping_sets_w3(s, d):
+    histogram.cells_of(views.ship_months(s, d), DOM3).createOrReplaceTempView("cells_w3_view")
+    return s.sql("SELECT t, i, j, sum(n) AS n FROM cells_w3_view GROUP BY GROUPING SETS ((t), (i), (j), ())")
+
+
+@query("SELECT u, v, round(energy, 6) + 0.0 AS energy FROM spec SEMI JOIN sel USING (u, v)")
+def semi_selected(s, d):
+    return rounded(selection.band_energy(sql_noisy(s, d), SIGMA).join(sel2(s, d).select("u", "v"), ["u", "v"], "left_semi"), "energy")
+
+
+@query("SELECT c_custkey FROM customer ANTI JOIN orders ON c_custkey = o_custkey")
+def anti_orphans(s, d):
+    return table(s, d, "customer").select("c_custkey").join(table(s, d, "orders").select(F.col("o_custkey").alias("c_custkey")), "c_custkey", "left_anti")
+
+
+@query("SELECT CASE WHEN b IS NULL THEN 'truth' WHEN a IS NULL THEN 'release' ELSE 'both' END AS side, count(*) AS cells FROM (SELECT t, i, j, 1 AS a FROM c2) FULL JOIN (SELECT t, i, j, 1 AS b FROM rec WHERE y > 0.5) USING (t, i, j) GROUP BY ALL")
+def full_outer_audit(s, d):
+    return relational.full_outer_audit(w2(s, d), rec2(s, d).where("y > 0.5"))
+
+
+@query("SELECT e.event_id, CAST(b.n AS BIGINT) AS last_total FROM (SELECT event_id, epoch_us(ts) AS us FROM events) e ASOF LEFT JOIN (SELECT 1704067200000000 + (t + 1) * 108000000000 AS us, count(*) AS n FROM ev WHERE t BETWEEN 0 AND 23 GROUP BY t) b ON e.us > b.us")
+def asof_slice_total(s, d):
+    """The total of the last slice that had ended before each event."""
+    from density_release.domain import epoch_micros
+
+    events = table(s, d, "events")
+    left = events.select(F.lit(0).alias("one"), F.expr(epoch_micros("ts")).alias("us"), "event_id", F.expr(f"cast(pmod(event_id, 64) AS INT)").alias("salt"))
+    totals = views.event_fields(events).where("t BETWEEN 0 AND 23").groupBy("t").agg(F.count("*").alias("last_total"))
+    right = totals.select(F.lit(0).alias("one"), (F.lit(1_704_067_200_000_000) + (F.col("t") + 1) * F.lit(108_000_000_000)).alias("us"), "last_total").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(63))))
+    return relational.asof_join(left, right, ["one", "salt"], "us", "last_total").select("event_id", "last_total")
+
+
+@query("SELECT event_id, CAST(floor((epoch_us(ts) - 1704067200000000) / 108000000000) AS INT) AS s FROM events")
+def interval_join_slices(s, d):
+    from density_release.domain import epoch_micros
+
+    events = table(s, d, "events").select("event_id", F.expr(epoch_micros("ts")).alias("us"))
+    return relational.interval_join(events, relational.slice_table(s, 1_704_067_200_000_000, 108_000_000_000, 24)).select("event_id", "s")
+
+
+@query(f"SELECT 'cellwise' AS method, t, {r6('sum(y)')} AS y FROM cellnoise GROUP BY t UNION ALL SELECT 'hull', t, {r6('sum(y)')} FROM rec GROUP BY t")
+def union_releases(s, d):
+    total = lambda x, n: x.groupBy("t").agg(F.sum("y").alias("y")).select(F.lit(n).alias("method"), "t", "y")
+    return rounded(total(sql_cellnoise(s, d), "cellwise").unionByName(total(rec2(s, d), "hull")), "y")
+
+
+@query(f"(SELECT u, v FROM sel) INTERSECT (SELECT u, v FROM pv WHERE p <= {Q_WIDE / M!r})")
+def intersect_masks(s, d):
+    return sel2(s, d).select("u", "v").intersect(selection.bonferroni_select(spec2(s, d), Q_WIDE, M).select("u", "v"))
+
+
+@query("(SELECT i, j FROM c2 WHERE t = 0) EXCEPT ALL (SELECT i, j FROM c2 WHERE t = 1)")
+def except_cells(s, d):
+    c = w2(s, d)
+    return c.where("t = 0").select("i", "j").exceptAll(c.where("t = 1").select("i", "j"))
+
+
+@query("SELECT regexp_extract(url, '^https?://([^/?#]+)', 1) AS host, count(*) AS n FROM pages WHERE regexp_matches(url, '^https?://') GROUP BY ALL")
+def page_host_counts(s, d):
+    return table(s, d, "pages").select("url").where(F.col("url").rlike("^https?://")).groupBy(F.expr("parse_url(url, 'HOST')").alias("host")).agg(F.count("*").alias("n"))
+
+
+@query("SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, event_type, count(*) AS n FROM events WHERE event_type IN (SELECT event_type FROM events GROUP BY 1 ORDER BY 1 LIMIT 3) GROUP BY ALL")
+def event_json_k(s, d):
+    e = table(s, d, "events").select("event_type", "props")
+    kinds = e.select("event_type").distinct().orderBy("event_type").limit(3)
+    return e.join(F.broadcast(kinds), "event_type", "left_semi").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k"), "event_type").agg(F.count("*").alias("n"))
+
+
+@query("SELECT role, turn, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM conversations GROUP BY ALL")
+def conversation_turn_hist(s, d):
+    return table(s, d, "conversations").groupBy("role", "turn").agg(F.count("*").alias("n"), F.sum(F.length("text")).cast("long").alias("chars"))
+
+
+@query("SELECT uid, CAST(sum(new) AS BIGINT) AS trips FROM (SELECT uid, CASE WHEN ts - lag(ts) OVER (PARTITION BY uid ORDER BY ts, rid) < INTERVAL 6 HOURS THEN 0 ELSE 1 END AS new FROM ev) GROUP BY uid")
+def session_trips(s, d):
+    """Trips of each user: reports less than six hours apart."""
+    e = table(s, d, "events").select(F.col("user_id").alias("uid"), F.col("ts").cast("timestamp").alias("ts"))
+    return e.groupBy("uid", F.session_window("ts", "6 hours")).agg(F.count("*").alias("n")).groupBy("uid").agg(F.count("*").alias("trips"))
+
+
+@query("SELECT i, j, list_sum(list(n ORDER BY t)[22:24])::DOUBLE AS last3, list_max(list(n ORDER BY t))::DOUBLE AS top FROM dense3 GROUP BY i, j")
+def array_series(s, d):
+    a = measures.array_series(dense3(s, d))
+    return a.select("i", "j", F.aggregate(F.slice("s", -3, 3), F.lit(0.0), lambda x, y: x + y).alias("last3"), F.array_max("s").alias("top"))
+
+
+@query("SELECT 'H' AS name, CAST(16 AS DOUBLE) AS value UNION ALL SELECT 'T', 24 UNION ALL SELECT 'eps', 1 UNION ALL SELECT 'q', 0.001")
+def map_params(s, d):
+    base = F.map_from_entries(F.array(F.struct(F.lit("H"), F.lit(16.0)), F.struct(F.lit("T"), F.lit(24.0))))
+    more = F.create_map(F.lit("eps"), F.lit(EPS), F.lit("q"), F.lit(Q_BH))
+    return s.range(1).select(F.explode(F.map_concat(base, more)).alias("name", "value"))
+
+
+@query(f"SELECT e, {r6(chi2_sf_sql('CAST(e AS DOUBLE)', 24))} AS p FROM range(1, 90) a(e)")
+def sql_chi2(s, d):
+    """The registered function in SQL."""
+    udfs.register(s)
+    return rounded(s.sql("SELECT id AS e, chi2_sf_udf(cast(id AS DOUBLE), 24) AS p FROM range(1, 90)"), "p")
+
+
+@query(f"SELECT p, f AS u, {r6('c')} AS c FROM b10")
+def sql_cosine_terms(s, d):
+    udfs.register(s)
+    return rounded(s.sql("SELECT p, u, c FROM cosine_terms(10)"), "c")
+
+
+@query("SELECT q.qid, q.qi + a AS i, q.qj + b AS j FROM hotq q, range(-1, 2) x(a), range(-1, 2) y(b) WHERE q.qid < 20")
+def sql_region_cells(s, d):
+    udfs.register(s)
+    _hotq(s).where("qid < 20").createOrReplaceTempView("hot_queries_view")
+    return s.sql("SELECT q.qid, cast(r.i AS BIGINT) AS i, cast(r.j AS BIGINT) AS j FROM hot_queries_view q, LATERAL region_cells(q.qi, q.qj, 1) r")
+
+
+@query("SELECT quantile_cont(n, 0.5) AS median, quantile_cont(n, 0.9) AS p90 FROM c2")
+def cell_percentiles(s, d):
+    return w2(s, d).agg(F.percentile("n", 0.5).alias("median"), F.percentile("n", 0.9).alias("p90"))
+
+
+@query("SELECT i, CAST(coalesce(sum(n) FILTER (WHERE t = 0), 0) AS BIGINT) AS s0, CAST(coalesce(sum(n) FILTER (WHERE t = 1), 0) AS BIGINT) AS s1 FROM c2 GROUP BY i")
+def pivot_slices(s, d):
+    return w2(s, d).groupBy("i").pivot("t", [0, 1]).agg(F.sum("n")).select("i", F.coalesce("0", F.lit(0)).alias("s0"), F.coalesce("1", F.lit(0)).alias("s1"))
+
+
+@query("SELECT t, arg_min(i * 16 + j, (-n, i, j)) AS densest FROM c2 GROUP BY t")
+def densest_cell(s, d):
+    return w2(s, d).groupBy("t").agg(F.min_by(F.col("i") * 16 + F.col("j"), F.struct(-F.col("n"), "i", "j")).alias("densest"))
+
+
+@query(f"SELECT t, {r6('sum(CASE WHEN y + n > 0 AND abs(y) + n > 0 THEN abs(y - n) / ((abs(y) + n) / 2.0) WHEN abs(y) + n > 0 THEN abs(y - n) / ((abs(y) + n) / 2.0) ELSE 0 END) / count(*)')} AS smape FROM dense2 JOIN cellnoise USING (t, i, j) GROUP BY t")
+def smape_by_slice(s, d):
+    """The grouped-aggregate function over true and noisy cells."""
+    rows = dense2(s, d).join(sql_cellnoise(s, d), ["t", "i", "j"])
+    return rounded(rows.groupBy("t").agg(udfs.smape_udf(F.col("n").cast("double"), F.col("y")).alias("smape")), "smape")
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    from density_release.plans import experiments
+    from density_release.streaming import queries as streaming
 
-def queries() -> dict:
-    return {}
+    return {**QUERIES, **streaming.QUERIES, **experiments.QUERIES}
 
 
-def oracle_sql() -> dict:
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return dict(ORACLES)
