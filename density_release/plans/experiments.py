@@ -1 +1,225 @@
-QUERIES: dict = {}
+"""Experiment workloads on the given tables: comparison tables, sweeps, curves, run times and scale.
+
+Each returns rows ``method, dataset, eps, k, H, task, measure, value`` or what its name says. Registered queries use small grids; the
+command line ``python -m density_release.plans.experiments SF_DIR OUT.json`` runs the larger settings.
+"""
+
+from __future__ import annotations
+
+import json
+import sys
+import time
+from functools import reduce
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from density_release.baselines.releases import NAMES, release_baseline, release_codebook_user
+from density_release.denoise.training import TrainSpec, denoise, train
+from density_release.functions.privacy import Privacy
+from density_release.operators.histogram import cells_of, coarsen, densify, from_frames
+from density_release.operators.selection import BandRule
+from density_release.operators.spectrum import slice_corr, spatial_autocorr
+from density_release.plans.pipeline import band_frames, prepare_cells, reconstruct, release_full, release_spectrum, written
+from density_release.sources.views import VIEWS, domain_of
+from density_release.tasks.measures import evaluate, field_error, relative_error, sample_queries
+
+EPSILONS, BOUNDS = (0.5, 1.0, 2.0, 3.0), (3, 9, 15, 21)
+FULL = "full method"
+SPEC = TrainSpec(objective="closed_form")
+
+
+def union(parts: list[DataFrame]) -> DataFrame:
+    return reduce(lambda a, b: a.unionByName(b), parts)
+
+
+def release_by(method: str, records: DataFrame, cells: DataFrame, domain, privacy: Privacy, rule: BandRule, spec: TrainSpec) -> DataFrame:
+    """Released cells of any method by name from the same prepared cells."""
+    if method == FULL:
+        return release_full(records, domain, privacy, rule, spec, cells=cells).cells
+    if method.startswith("stage A"):
+        return reconstruct(release_spectrum(records, domain, privacy, rule, cells=cells))
+    if method == "codebook" and privacy.adjacency == "user":
+        return release_codebook_user(records, domain, privacy, privacy.k)
+    return release_baseline(method, cells, domain, privacy)
+
+
+def compare(spark: SparkSession, sf_dir: str, view: str, H: int, privacies: list[Privacy], methods: list[str], rule: BandRule | None = None, spec: TrainSpec = SPEC, n_queries: int = 1000) -> DataFrame:
+    """All methods on one view at each privacy setting; truth is all records."""
+    rule, domain = rule or BandRule("mask"), domain_of(view, H)
+    records = VIEWS[view](spark, sf_dir)
+    truth = written(cells_of(records, domain), "truth")
+    out = []
+    for p in privacies:
+        cells = truth if p.adjacency == "event" else written(prepare_cells(records, domain, p), "bounded")
+        for m in methods:
+            y = written(release_by(m, records, cells, domain, p, rule, spec), "release")
+            label = {"method": NAMES.get(m, m), "dataset": view}
+            rows = evaluate(truth, y, domain, n_queries)
+            out.append(rows.select(*(F.lit(v).alias(n) for n, v in label.items()), F.lit(float(p.eps)).alias("eps"), F.lit(p.k or 0).alias("k"), F.lit(H).alias("H"), "task", "measure", "value"))
+    return union(out)
+
+
+METHODS = [*NAMES, "stage A", FULL]
+
+
+def event_table(spark, sf_dir, view="w2", H=16, epsilons=(1.0,), methods=None):
+    return compare(spark, sf_dir, view, H, [Privacy(e) for e in epsilons], methods or METHODS)
+
+
+def user_table(spark, sf_dir, view="w2", H=16, bounds=(9,), eps=3.0, methods=None):
+    return compare(spark, sf_dir, view, H, [Privacy(eps, adjacency="user", k=k) for k in bounds], methods or ["cellwise", "uniform_grid", "codebook", "stage A", FULL])
+
+
+def training_curve(spark, sf_dir, H=16, epochs=8) -> DataFrame:
+    """Relative error after each epoch, for the covariance-aware objective and the plain one (evaluation only)."""
+    domain, privacy = domain_of("w2", H), Privacy(1.0)
+    truth = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
+    stage = release_spectrum(truth, domain, privacy, BandRule(), cells=truth)
+    queries, out = sample_queries(spark, domain, 500, 1), []
+    for name in ("cv_weighted", "plain_r2r"):
+        for n in sorted({1, 2, epochs // 2, epochs}):
+            fit = train(stage.frames, stage.band, TrainSpec(objective=name, epochs=n, average=False), domain.T)
+            y = from_frames(denoise(stage.frames, fit), domain)
+            out.append(relative_error(truth, y, queries).select(F.lit(name).alias("method"), F.lit(n).alias("epoch"), F.col("re").alias("value"), F.lit(float(fit.history[-1]["loss"])).alias("loss"), F.lit(float(fit.history[-1]["rho"])).alias("rho")))
+    return union(out)
+
+
+def run_times(spark, sf_dir, view="w2", H=16, methods=None) -> DataFrame:
+    """Wall-clock seconds to train and to publish, into a sink that only counts."""
+    domain, privacy = domain_of(view, H), Privacy(1.0)
+    cells, rows = written(cells_of(VIEWS[view](spark, sf_dir), domain), "truth"), []
+    for m in methods or METHODS:
+        began, trained = time.time(), 0.0
+        if m == FULL:
+            stage = release_spectrum(cells, domain, privacy, BandRule(), cells=cells)
+            fit = train(stage.frames, stage.band, TrainSpec(epochs=20), domain.T)
+            trained, began = time.time() - began, time.time()
+            y = from_frames(denoise(stage.frames, fit), domain)
+        else:
+            y = release_by(m, cells, cells, domain, privacy, BandRule(), SPEC)
+        y.write.format("noop").mode("overwrite").save()
+        rows.append((NAMES.get(m, m), float(trained), time.time() - began))
+    return spark.createDataFrame(rows, "method string, train_s double, publish_s double")
+
+
+def sweep(spark, sf_dir, name: str, values, view="w2", H=16, eps=1.0) -> DataFrame:
+    """Field and cell-count errors of stage A, the full method and cell-wise noise as one parameter moves."""
+    out = []
+    for v in values:
+        h, p = (int(v), Privacy(eps)) if name == "H" else (H, Privacy(float(v))) if name == "eps" else (H, Privacy(3.0, adjacency="user", k=int(v)))
+        if name == "eps" and v > 5:
+            p = Privacy(float(v), calibration="analytic")
+        rows = compare(spark, sf_dir, view, h, [p], ["cellwise", "stage A", FULL], n_queries=500)
+        out.append(rows.where(F.col("task").isin("cell_count", "field")))
+    return union(out)
+
+
+def resolution(spark, sf_dir) -> DataFrame:
+    """Why fine grids are hard and slices are alike: occupied share, mean count and autocorrelation at 3 and 32 cells a side; slice correlation."""
+    fine = domain_of("w2", 96)
+    cells = written(cells_of(VIEWS["w2"](spark, sf_dir), fine), "fine")
+    out = []
+    for side in (3, 32):
+        domain = domain_of("w2", side)
+        dense = written(densify(coarsen(cells, 96 // side), domain), "dense")
+        auto = spatial_autocorr(dense, domain).agg(F.avg("autocorr").alias("autocorr"))
+        corr = slice_corr(dense, 0, 12)
+        out.append(dense.agg(F.avg((F.col("n") > 0).cast("int")).alias("occupied"), F.avg("n").alias("mean_count")).join(auto).join(corr).withColumn("side", F.lit(side)))
+    return union(out)
+
+
+def heat_maps(spark, sf_dir, H=16, eps=0.5, methods=("cellwise", "uniform_grid", FULL)) -> DataFrame:
+    """Released cells of each method for maps: ``method, t, i, j, y``."""
+    domain = domain_of("w2", H)
+    cells = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
+    return union([release_by(m, cells, cells, domain, Privacy(eps), BandRule("mask"), SPEC).select(F.lit(NAMES.get(m, m)).alias("method"), "t", "i", "j", "y") for m in methods])
+
+
+def truncation(spark, sf_dir, H=16, eps=1.0) -> DataFrame:
+    """Noisy spectrum, which frequencies were selected, and whether they lie in the hull."""
+    domain = domain_of("w2", H)
+    cells = cells_of(VIEWS["w2"](spark, sf_dir), domain)
+    stage = release_spectrum(cells, domain, Privacy(eps), BandRule(), cells=cells)
+    chosen = stage.selected.select("u", "v", F.lit(True).alias("selected"))
+    return stage.spectrum.join(F.broadcast(chosen), ["u", "v"], "left").select("u", "v", "energy", "p", F.coalesce("selected", F.lit(False)).alias("selected"), ((F.col("u") < stage.U) & (F.col("v") < stage.V)).alias("in_hull"))
+
+
+def hull_fragility(spark, sf_dir, H=32, eps=1.0, levels=(1e-3, 5e-2)) -> DataFrame:
+    """Band and error of hull, robust hull and point mask as the test level moves."""
+    domain = domain_of("w2", H)
+    cells, rows = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth"), []
+    for q in levels:
+        for band in ("hull", "robust_hull", "mask"):
+            stage = release_spectrum(cells, domain, Privacy(eps), BandRule(band, q), cells=cells)
+            rows.append((band, q, stage.U, stage.V, stage.R, float(field_error(cells, reconstruct(stage), domain).first()["rmse"])))
+    return spark.createDataFrame(rows, "band string, q double, band_u int, band_v int, selected int, rmse double")
+
+
+def scale(spark, sf_dir, factors=(1, 10), H=32) -> DataFrame:
+    """Stage A over records repeated for shifted users: only the count step should grow with the records."""
+    domain, rows = domain_of("w2", H), []
+    for f in factors:
+        records = VIEWS["w2"](spark, sf_dir)
+        many = records.crossJoin(F.broadcast(spark.range(f))).withColumn("uid", F.col("uid") + F.col("id") * 1_000_003).drop("id")
+        began = time.time()
+        cells = written(cells_of(many, domain), "truth")
+        counted, began = time.time() - began, time.time()
+        stage = release_spectrum(cells, domain, Privacy(1.0), BandRule(), cells=cells)
+        reconstruct(stage).write.format("noop").mode("overwrite").save()
+        rows.append((int(f), int(cells.agg(F.sum("n")).first()[0]), counted, time.time() - began, stage.U, stage.V))
+    return spark.createDataFrame(rows, "factor int, records long, count_s double, release_s double, band_u int, band_v int")
+
+
+def ablations(spark, sf_dir, H=16, eps=1.0, epochs=20) -> DataFrame:
+    """Denoisers, objectives and step rules on one spectral release: field error of each."""
+    domain = domain_of("w2", H)
+    cells = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
+    stage = release_spectrum(cells, domain, Privacy(eps), BandRule(), cells=cells)
+    specs = {
+        "stage A only": TrainSpec(model="identity"), "gain": TrainSpec(epochs=epochs), "ring gain": TrainSpec(model="radial", epochs=epochs), "convolution": TrainSpec(model="conv", epochs=epochs),
+        "plain pairs, fixed step": TrainSpec(objective="plain_r2r", epochs=epochs), "no control variate": TrainSpec(objective="weighted", epochs=epochs), "no weights": TrainSpec(objective="cv", epochs=epochs),
+        "fixed step": TrainSpec(step="fixed", epochs=epochs), "plain Polyak step": TrainSpec(step="polyak", epochs=epochs), "score": TrainSpec(objective="score"),
+    }
+    out = []
+    for name, spec in specs.items():
+        fit = train(band_frames(stage), stage.band, spec, domain.T)
+        out.append(field_error(cells, from_frames(denoise(stage.frames, fit), domain), domain).select(F.lit(name).alias("method"), "rmse", "l1"))
+    return union(out)
+
+
+QUERIES = {
+    "x1_event_table": event_table, "x2_user_table": user_table, "x3_training_curve": training_curve, "x4_run_times": run_times,
+    "x5_eps_sweep": lambda s, d: sweep(s, d, "eps", (0.5, 3.0)), "x6_grid_sweep": lambda s, d: sweep(s, d, "H", (16, 32)), "x7_bound_sweep": lambda s, d: sweep(s, d, "k", (3, 15)),
+    "x8_resolution": resolution, "x9_heat_maps": heat_maps, "x10_truncation": truncation, "x11_hull_fragility": hull_fragility, "x12_scale": scale, "x13_ablations": ablations,
+}
+
+
+def main(sf_dir: str, out: str) -> None:
+    """Comparison tables at the larger settings, written after each part so that a stop loses nothing."""
+    from density_release.session import local_session
+
+    spark, found = local_session(), {}
+    parts = {
+        "event": lambda: union([event_table(spark, sf_dir, v, h, EPSILONS) for v, h in (("w2", 128),)]),
+        "event_w1": lambda: event_table(spark, sf_dir, "w1", 50, (0.5, 3.0)),
+        "event_w3": lambda: event_table(spark, sf_dir, "w3", 50, (0.5, 3.0)),
+        "user": lambda: user_table(spark, sf_dir, "w2", 128, BOUNDS),
+        "grid": lambda: sweep(spark, sf_dir, "H", (128, 256, 384)),
+        "eps": lambda: sweep(spark, sf_dir, "eps", (0.1, 0.5, 1, 2, 3, 4, 5), H=128),
+        "hull": lambda: hull_fragility(spark, sf_dir, 128, 0.5),
+        "ablations": lambda: ablations(spark, sf_dir, 64, 1.0, 60),
+        "times": lambda: run_times(spark, sf_dir, "w2", 128),
+        "scale": lambda: scale(spark, sf_dir, (1, 10, 100), 128),
+    }
+    for name, part in parts.items():
+        began = time.time()
+        found[name] = [r.asDict() for r in part().collect()]
+        print(name, round(time.time() - began, 1), flush=True)
+        with open(out, "w") as f:
+            json.dump(found, f, indent=1)
+
+
+if __name__ == "__main__":
+    main(*sys.argv[1:3])
+

@@ -25,22 +25,22 @@ def _clamp(sql: str) -> str:
     return f"greatest(0, least(999999, {sql}))"
 
 
-def event_fields(events: DataFrame) -> DataFrame:
-    """Columns of ``events`` that the views need: ``uid, rid, ts, t, k, cents``."""
+def event_fields(events: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Columns of ``events`` that the views need: ``uid, rid, ts, t, k, cents``, and those in ``keep``."""
     k = F.from_json("props", "k INT")["k"].cast("long")
-    return events.select(F.col("user_id").alias("uid"), F.col("event_id").alias("rid"), "ts", F.expr(EVENT_SLICES.sql("ts")).alias("t"), k.alias("k"), F.expr(_cents("value")).alias("cents"))
+    return events.select(F.col("user_id").alias("uid"), F.col("event_id").alias("rid"), "ts", F.expr(EVENT_SLICES.sql("ts")).alias("t"), k.alias("k"), F.expr(_cents("value")).alias("cents"), *keep)
 
 
 def plane_of(fields: DataFrame) -> DataFrame:
     return fields.select("uid", "rid", "t", F.expr("k * 10000").alias("x_u"), F.expr("least(cents, 25599) * 1000000 div 25600").alias("y_u"))
 
 
-def mobility_of(fields: DataFrame) -> DataFrame:
+def mobility_of(fields: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
     """Home town and offset hashed from the user, a small wander for each report, a slow drift over slices."""
     town = fields.withColumn("c", F.expr("cast(floor(sqrt(cast(uid % 100 AS DOUBLE))) AS BIGINT)"))
     x = "((37 * c + 13) % 100) * 10000 + ((7919 * uid) % 601 - 300) * 150 + (k - 50) * 800 + abs(t - 12) * 3000"
     y = "((61 * c + 29) % 100) * 10000 + ((104729 * uid) % 601 - 300) * 150 + (least(cents, 20000) - 5000) * 4"
-    return town.select("uid", "rid", "t", F.expr(_clamp(x)).alias("x_u"), F.expr(_clamp(y)).alias("y_u"))
+    return town.select("uid", "rid", "t", F.expr(_clamp(x)).alias("x_u"), F.expr(_clamp(y)).alias("y_u"), *keep)
 
 
 def events_plane(spark: SparkSession, sf_dir: str) -> DataFrame:

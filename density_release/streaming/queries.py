@@ -1 +1,52 @@
-QUERIES: dict = {}
+"""Registered streaming queries; each drives its stream over the whole table and returns what came out."""
+
+from __future__ import annotations
+
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from density_release.functions.privacy import Privacy
+from density_release.operators.histogram import count_cells
+from density_release.sources.catalog import table
+from density_release.sources.views import domain_of
+from density_release.streaming import release as r
+
+DOM = domain_of("w2", 16)
+
+
+def _name() -> str:
+    return f"stream_{uuid.uuid4().hex}"
+
+
+def _source(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return r.source(spark, r.stage_files(spark, table(spark, sf_dir, "events")))
+
+
+def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts of all closed slices; the heartbeat closes the last one."""
+    return r.run_to_memory(r.tumbling_counts(_source(spark, sf_dir), DOM), _name()).where(F.col("t").between(0, DOM.T - 1))
+
+
+def stream_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """At most nine reports of each user, counted after the stream."""
+    kept = r.run_to_memory(r.bound_stream(r.with_place(_source(spark, sf_dir), DOM), 9), _name())
+    return count_cells(kept.where(F.col("t").between(0, DOM.T - 1)))
+
+
+def stream_release(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return r.run_release(r.tumbling_counts(_source(spark, sf_dir), DOM), r.StreamRelease(spark, DOM, Privacy(1.0))).current()
+
+
+def stream_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return r.run_to_memory(r.sliding_counts(_source(spark, sf_dir), "30 hours", "15 hours"), _name())
+
+
+def stream_static_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    users = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("uid"), "c_mktsegment")
+    joined = r.stream_static_join(_source(spark, sf_dir), users).where(F.col("event_id") >= 0)
+    return r.run_to_memory(joined.groupBy("c_mktsegment").agg(F.count("*").alias("n")), _name(), "complete")
+
+
+QUERIES = {f.__name__: f for f in (stream_tumbling, stream_bounded, stream_release, stream_sliding, stream_static_join)}
