@@ -146,6 +146,9 @@ LABELLED_PAGES = (
     f"<div class=sidebar data-label=0><h3>Popular</h3><p>{_MORE}</p></div><h1 data-label=1>Water</h1><p data-label=1>{_LONG}</p><p data-label=1>{_MORE}</p><p data-label=1>It was late in the year and cold.</p><p data-label=1>{_LONG}</p><p data-label=0>Log in</p>",
     f"<article><p data-label=1>Short.</p><p data-label=1>Two words.</p><ul data-label=0><li><a>First of the other pages</a></li><li><a>Second of the other pages</a></li></ul><p data-label=1>{_MORE}</p></article><div data-label=0>Short line here</div><div data-label=0><p>{_LONG}</p></div>",
     "<div data-label=0><a>Home</a></div><div data-label=0>Page not found</div>",
+    f"<article data-label=1><p>A <a>linked word</a> stands here.</p><p>See <a>this long link of many words</a> too.</p><p>{_MORE} <a>and more</a></p><p>By <a>one</a>, <a>two</a> and <a>three</a>.</p><p>{_LONG}</p><p><a>A whole line that is a link</a></p></article>",
+    f"<main><p data-label=1>The <a>old mill</a> burnt.</p><ul data-label=0><li><a>One more page</a></li><li><a>Other pages of ours</a></li></ul><p data-label=1>{_LONG}</p><ul data-label=1><li>Bring <a>water</a></li><li>Bring food and warm clothes</li></ul></main>",
+    f"<div data-label=1><p>{_LONG}</p><p>The <a>old mill</a> burnt down in the same night and was never built again.</p></div><p data-label=0><a>Older</a> <a>Newer</a></p>",
 )
 
 

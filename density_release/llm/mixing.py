@@ -39,7 +39,8 @@ def _exponent(shares: Column, wanted) -> Column:
         low = wanted(mid, shares)
         return F.struct(F.when(low, acc["lo"]).otherwise(mid).alias("lo"), F.when(low, mid).otherwise(acc["hi"]).alias("hi"))
 
-    return F.round(F.aggregate(F.sequence(F.lit(1), F.lit(STEPS)), start, half)["hi"], 6)
+    found = F.aggregate(F.sequence(F.lit(1), F.lit(STEPS)), start, half)["hi"]
+    return F.ceil(found * 1e6) / F.lit(1e6)  # rounded to the side that keeps the limit
 
 
 def source_plan(sizes: DataFrame, repeat_limit: float | None = REPEAT_LIMIT, entropy: float | None = None, budget: int | None = None) -> DataFrame:
@@ -139,7 +140,7 @@ ends AS (SELECT min(s) AS lo_s, max(s) AS hi_s FROM s),
 b(i, lo, hi) AS (SELECT 0, CAST(0 AS DOUBLE), CAST(1 AS DOUBLE) UNION ALL
   SELECT i + 1, CASE WHEN ok THEN lo ELSE (lo + hi) / 2 END, CASE WHEN ok THEN (lo + hi) / 2 ELSE hi END
   FROM (SELECT b.*, pow(lo_s, (lo + hi) / 2 - 1) / pow(hi_s, (lo + hi) / 2 - 1) <= 2 AS ok FROM b, ends WHERE i < {STEPS})),
-e AS (SELECT round(hi, 6) AS x FROM b WHERE i = {STEPS}),
+e AS (SELECT ceil(hi * 1000000) / 1000000 AS x FROM b WHERE i = {STEPS}),
 p AS (SELECT t.src, t.tokens, coalesce(round(pow(s.s, x - 1) / pow(hi_s, x - 1), 9), 1) AS epochs FROM t LEFT JOIN s USING (src), e, ends),
 q AS (SELECT *, CAST(floor(epochs) AS INT) AS whole, CAST(round(epochs * tokens) AS BIGINT) - CAST(floor(epochs) AS BIGINT) * tokens AS rest FROM p),
 k AS (SELECT d.src, rest, {_KEY.format(epoch='whole + 1')} AS key, sum(d.tokens) AS n FROM d JOIN q ON d.src = q.src WHERE rest > 0 GROUP BY ALL),

@@ -19,7 +19,9 @@ from pyspark.sql import functions as F
 
 from density_release.llm.common import columns_of, map_batches, table
 
-HASH_BITS, MAX_TRAINING_ROWS, MIN_DOCUMENTS, PENALTY, STEPS = 22, 8_000, 3, 6e-5, 300
+HASH_BITS, MAX_TRAINING_ROWS, MIN_DOCUMENTS, STEPS = 22, 10_000, 3, 300
+#: L1 penalty in units of a feature's noise.
+PENALTY = 0.2
 KEEP_PROBABILITY = 0.5
 _EDGE = re.compile(r"^([^\w]*)(.*?)([^\w]*)$", re.S)
 
@@ -40,12 +42,13 @@ def word_features(word: str) -> list[int]:
 
 
 class Features(dict):
-    """Hashed features of words, remembered."""
+    """Hashed features of words, remembered: a number where there is but one, else a tuple."""
 
-    def __missing__(self, word: str) -> list[int]:
+    def __missing__(self, word: str) -> int | tuple[int, ...]:
         found = word_features(word)
+        found = found[0] if len(found) == 1 else tuple(found)
         if len(word) <= 48:
-            if len(self) > 500_000:
+            if len(self) > 250_000:
                 self.clear()
             self[word] = found
         return found
@@ -55,7 +58,10 @@ class Features(dict):
         words = (text or "").split()
         out: set[int] = set()
         for f in map(self.__getitem__, set(words)):
-            out.update(f)
+            if f.__class__ is int:
+                out.add(f)
+            else:
+                out.update(f)
         repeated = sum(map(eq, words, words[1:]))
         for tenths in (1, 3, 6):
             if 10 * repeated > tenths * len(words):
@@ -85,8 +91,9 @@ class OrdinalModel:
 def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, levels: int, penalty: float = PENALTY, steps: int = STEPS, least: int = MIN_DOCUMENTS) -> OrdinalModel:
     """Cumulative-link logistic regression with shared weights; features in fewer than ``least`` rows are left out.
 
-    Thresholds are the first one plus positive gaps, so they stay ordered. Deterministic: the start is zero and steps use all
-    rows. Without rows the model keeps everything at its top grade.
+    The L1 penalty of a feature is ``penalty`` times the root of its documents over all. Thresholds are the first one plus
+    positive gaps, so they stay ordered. Deterministic: the start is zero and steps use all rows. Without rows the model keeps
+    everything at its top grade.
     """
     if not len(rows):
         return OrdinalModel({}, [-1.0] * (levels - 1))
@@ -104,6 +111,7 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, levels: int, penalty
     w = np.zeros(k)
     per_row = np.bincount(row, minlength=n).astype(float)
     metric = np.bincount(col, weights=per_row[row], minlength=k) / (4.0 * n) if len(col) else np.zeros(k)  # bounds the curvature by feature
+    penalties = penalty * np.sqrt(np.bincount(col, minlength=k)) / n if len(col) else np.zeros(k)  # in units of a feature's noise
     scale, rate_t = 1.0 / 64, 1.0
 
     def loss_parts(w, theta):
@@ -125,7 +133,7 @@ def fit_ordinal(rows: list[np.ndarray], grades: np.ndarray, levels: int, penalty
     for _ in range(steps):
         while True:
             step = v - g_w / (scale * metric)
-            new_w = np.sign(step) * np.maximum(np.abs(step) - penalty / (scale * metric), 0.0)
+            new_w = np.sign(step) * np.maximum(np.abs(step) - penalties / (scale * metric), 0.0)
             new_t = u - rate_t * g_t
             after = loss_parts(new_w, new_t)[0]
             bound = value + g_w @ (new_w - v) + scale / 2 * (metric * (new_w - v) ** 2).sum() + g_t @ (new_t - u) + ((new_t - u) ** 2).sum() / (2 * rate_t)
