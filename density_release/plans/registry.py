@@ -183,7 +183,7 @@ def idct2_roundtrip(s, d):
     return rounded(out, "y").withColumn("y", F.col("y") + F.lit(0.0))
 
 
-@query(f"SELECT {r6('(SELECT sum(n * n) FROM c2)')} AS cells_energy, {r6('(SELECT sum(theta * theta) FROM theta)')} AS band_energy")
+@query(f"SELECT {r6('CAST((SELECT sum(n * n) FROM c2) AS DOUBLE)')} AS cells_energy, {r6('(SELECT sum(theta * theta) FROM theta)')} AS band_energy")
 def parseval(s, d):
     a = spectrum.energy(w2(s, d), "n").withColumnRenamed("energy", "cells_energy")
     b = spectrum.energy(spectrum.dct2_rel(w2(s, d), DOM), "theta").withColumnRenamed("energy", "band_energy")
