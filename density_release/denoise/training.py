@@ -7,6 +7,7 @@ Both add the slices' sums in slice order and give the same parameters.
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -131,8 +132,8 @@ class Trainer:
 
 def polyak_step(estimate: float, floor: float, g: np.ndarray, v: float, spec: TrainSpec) -> float:
     """Step size: gap to the lower bound over squared gradient plus variance, clamped to [0, eta_max]; or a fixed or plain rule."""
-    if spec.step == "fixed":
-        return spec.rate
+    if spec.step == "fixed":  # the losses have no common scale: a step never moves the parameters by more than one
+        return float(min(spec.rate, 1.0 / math.sqrt((g**2).sum() + spec.eps)))
     extra = spec.beta * v if spec.step == "cv_sps" else 0.0
     return float(min(max(0.0, estimate - floor) / ((g**2).sum() + extra + spec.eps), spec.eta_max))
 
