@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from density_release.domain import DensityDomain
@@ -24,6 +24,16 @@ def snap(records: DataFrame, domain: DensityDomain, outside: str = "drop") -> Da
     return records.withColumn("i", F.expr(f"cast(x_u * {domain.H} div {domain.x_span} AS INT)")).withColumn("j", F.expr(f"cast(y_u * {domain.Q} div {domain.y_span} AS INT)"))
 
 
+def snap_observed(records: DataFrame, domain: DensityDomain, name: str = "snap") -> tuple[DataFrame, Observation]:
+    """``snap`` with counts of all rows and of those outside the domain, collected while the plan runs. For the curator only: the
+    counts are not private."""
+    x, y, t = F.col("x_u"), F.col("y_u"), F.col("t")
+    inside = t.between(0, domain.T - 1) & (x >= 0) & (x < domain.x_span) & (y >= 0) & (y < domain.y_span)
+    seen = Observation(name)
+    watched = records.observe(seen, F.count("*").alias("rows"), F.sum(F.when(F.coalesce(inside, F.lit(False)), 0).otherwise(1)).alias("outside"))
+    return snap(watched, domain), seen
+
+
 def count_cells(snapped: DataFrame) -> DataFrame:
     """Sparse tensor ``t, i, j, n``: partial counts before the shuffle, at most a row for each occupied cell and task."""
     return snapped.groupBy("t", "i", "j").agg(F.count("*").alias("n"))

@@ -46,6 +46,14 @@ def source(spark: SparkSession, path: str, glob: str | None = None, files_per_ba
     return raw.withColumn("at", F.timestamp_micros(F.expr(epoch_micros("ts"))))
 
 
+def rate_source(spark: SparkSession, rows_per_second: int = 100) -> DataFrame:
+    """Synthetic events for tests of long-running queries, in the shape of ``source``."""
+    raw = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    ts = F.expr("TIMESTAMP_NTZ'2024-01-01 00:00:00' + make_dt_interval(0, 0, cast(value % 43200 AS INT))")
+    fields = raw.select(F.col("value").alias("event_id"), ts.alias("ts"), (F.col("value") % 100).alias("user_id"), F.lit("rate").alias("event_type"), (F.col("value") % 5000 / 100.0).cast("double").alias("value"), F.concat(F.lit('{"k": '), (F.col("value") % 100).cast("string"), F.lit("}")).alias("props"))
+    return fields.withColumn("at", F.timestamp_micros(F.expr(epoch_micros("ts"))))
+
+
 def tumbling_counts(stream: DataFrame, domain: DensityDomain, delay: str = DELAY) -> DataFrame:
     """Counts of each closed slice and cell; windows of 30 hours that begin at the public start of the slices."""
     marked = stream.withWatermark("at", delay).dropDuplicatesWithinWatermark(["event_id", "at"])

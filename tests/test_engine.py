@@ -65,6 +65,8 @@ def test_snap_drops_or_clamps(spark):
     rows = [(1, 1, 0, 0, 0), (1, 2, 0, 999_999, 999_999), (1, 3, 0, 1_000_000, 5), (1, 4, 9, 5, 5), (1, 5, 0, -1, 5), (1, 6, None, 5, 5), (1, 7, 0, None, 5)]
     df = spark.createDataFrame(rows, "uid long, rid long, t int, x_u long, y_u long")
     assert {(r["rid"], r["i"], r["j"]) for r in histogram.snap(df, SMALL).collect()} == {(1, 0, 0), (2, 7, 5)}
+    watched, seen = histogram.snap_observed(df, SMALL)
+    assert watched.count() == 2 and seen.get == {"rows": 7, "outside": 5}
     assert histogram.snap(df, SMALL, "clamp").where("rid IN (3, 5)").count() == 2
     assert histogram.densify(histogram.cells_of(df, SMALL), SMALL).count() == 5 * 48
     assert sum(r["n"] for r in histogram.coarsen(random_cells(spark), 2).collect()) == sum(r["n"] for r in random_cells(spark).collect())

@@ -39,3 +39,8 @@ def test_late_rows_are_dropped_and_sliding_release_refused(spark, sf):
     assert n == events.where("event_id < 900").count()
     with pytest.raises(ValueError):
         release.sliding_counts(events, "30 hours", "15 hours", Privacy(1.0))
+
+
+def test_rate_source_has_the_source_shape(spark, sf):
+    files = release.source(spark, release.stage_files(spark, table(spark, sf, "events").limit(5), heartbeat=False))
+    assert [(n, t) for n, t in release.rate_source(spark).dtypes] == [(n, t) for n, t in files.dtypes]
