@@ -7,12 +7,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from density_release.baselines import methods, releases
+from density_release.baselines import releases
 from density_release.denoise.geometry import Band
-from density_release.denoise.models import optimal_gain
 from density_release.denoise.training import TrainSpec
 from density_release.functions import udfs
 from density_release.functions.noise import keyed_gaussian
@@ -212,9 +211,6 @@ def energy_share(s, d):
     return rounded(spectrum.energy_share(spectrum.dct2_rel(w2(s, d), DOM)), "share")
 
 
-_PAIRS = "SELECT t, i - 1 AS i, j, z FROM zz UNION ALL SELECT t, i, j - 1, z FROM zz"
-
-
 @query(f"SELECT t, {r6('c / pairs / (v / cells)')} AS autocorr FROM (SELECT z.t, sum(z.z * y.z) AS c, count(*) AS pairs FROM (SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2) z JOIN (SELECT t, i - 1 AS i, j, z FROM (SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2) UNION ALL SELECT t, i, j - 1, z FROM (SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2)) y ON z.t = y.t AND z.i = y.i AND z.j = y.j GROUP BY z.t) JOIN (SELECT t, sum(z * z) AS v, count(*) AS cells FROM (SELECT t, n - avg(n) OVER (PARTITION BY t) AS z FROM dense2) GROUP BY t) USING (t)")
 def spatial_autocorr(s, d):
     return rounded(spectrum.spatial_autocorr(dense2(s, d), DOM), "autocorr")
@@ -539,7 +535,7 @@ def ug_blocks2(s, d) -> DataFrame:
 _UG = f"(SELECT t, i, j, coalesce(n, 0) + CAST({SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED + 4, 't', 'i', 'j')} AS y FROM (SELECT CAST(x AS INT) AS t, CAST(y AS INT) AS i, CAST(z AS INT) AS j FROM range(24) a(x), range(4) b(y), range(4) c(z)) LEFT JOIN (SELECT t, CAST(i // 4 AS INT) AS i, CAST(j // 4 AS INT) AS j, sum(n) AS n FROM c2 GROUP BY ALL) USING (t, i, j))"
 
 
-@query(f"SELECT t, i, j, {r6('y')} AS y FROM c2n".replace("c2n", _UG).replace("FROM (SELECT t, i, j, coalesce", "FROM (SELECT t, i, j, coalesce"))
+@query(f"SELECT t, i, j, {r6('y')} AS y FROM {_UG}")
 def ug_blocks(s, d):
     return rounded(ug_blocks2(s, d), "y")
 
@@ -753,7 +749,7 @@ def asof_slice_total(s, d):
     from density_release.domain import epoch_micros
 
     events = table(s, d, "events")
-    left = events.select(F.lit(0).alias("one"), F.expr(epoch_micros("ts")).alias("us"), "event_id", F.expr(f"cast(pmod(event_id, 64) AS INT)").alias("salt"))
+    left = events.select(F.lit(0).alias("one"), F.expr(epoch_micros("ts")).alias("us"), "event_id", F.expr("cast(pmod(event_id, 64) AS INT)").alias("salt"))
     totals = views.event_fields(events).where("t BETWEEN 0 AND 23").groupBy("t").agg(F.count("*").alias("last_total"))
     right = totals.select(F.lit(0).alias("one"), (F.lit(1_704_067_200_000_000) + (F.col("t") + 1) * F.lit(108_000_000_000)).alias("us"), "last_total").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(63))))
     return relational.asof_join(left, right, ["one", "salt"], "us", "last_total").select("event_id", "last_total")
@@ -856,7 +852,7 @@ def densest_cell(s, d):
     return w2(s, d).groupBy("t").agg(F.min_by(F.col("i") * 16 + F.col("j"), F.struct(-F.col("n"), "i", "j")).alias("densest"))
 
 
-@query(f"SELECT t, {r6('sum(CASE WHEN y + n > 0 AND abs(y) + n > 0 THEN abs(y - n) / ((abs(y) + n) / 2.0) WHEN abs(y) + n > 0 THEN abs(y - n) / ((abs(y) + n) / 2.0) ELSE 0 END) / count(*)')} AS smape FROM dense2 JOIN cellnoise USING (t, i, j) GROUP BY t")
+@query(f"SELECT t, {r6('sum(CASE WHEN abs(y) + n > 0 THEN abs(y - n) / ((abs(y) + n) / 2.0) ELSE 0 END) / count(*)')} AS smape FROM dense2 JOIN cellnoise USING (t, i, j) GROUP BY t")
 def smape_by_slice(s, d):
     """The grouped-aggregate function over true and noisy cells."""
     rows = dense2(s, d).join(sql_cellnoise(s, d), ["t", "i", "j"])
