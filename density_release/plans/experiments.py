@@ -25,8 +25,9 @@ from density_release.sources.views import VIEWS, domain_of
 from density_release.tasks.measures import evaluate, field_error, relative_error, sample_queries
 
 EPSILONS, BOUNDS = (0.5, 1.0, 2.0, 3.0), (3, 9, 15, 21)
-FULL = "full method"
-SPEC = TrainSpec(objective="closed_form")
+FULL, FULL_GAIN = "full method", "full method, gain"
+#: The full method with its rectangle and the convolution; the light variant with the point mask and the closed-form gain.
+SPEC, LIGHT = TrainSpec(model="conv", epochs=60), TrainSpec(objective="closed_form")
 
 
 def union(parts: list[DataFrame]) -> DataFrame:
@@ -37,6 +38,8 @@ def release_by(method: str, records: DataFrame, cells: DataFrame, domain, privac
     """Released cells of any method by name from the same prepared cells."""
     if method == FULL:
         return release_full(records, domain, privacy, rule, spec, cells=cells).cells
+    if method == FULL_GAIN:
+        return release_full(records, domain, privacy, BandRule("mask", rule.q), LIGHT, cells=cells).cells
     if method.startswith("stage A"):
         return reconstruct(release_spectrum(records, domain, privacy, rule, cells=cells))
     if method == "codebook" and privacy.adjacency == "user":
@@ -46,7 +49,7 @@ def release_by(method: str, records: DataFrame, cells: DataFrame, domain, privac
 
 def compare(spark: SparkSession, sf_dir: str, view: str, H: int, privacies: list[Privacy], methods: list[str], rule: BandRule | None = None, spec: TrainSpec = SPEC, n_queries: int = 1000) -> DataFrame:
     """All methods on one view at each privacy setting; truth is all records."""
-    rule, domain = rule or BandRule("mask"), domain_of(view, H)
+    rule, domain = rule or BandRule(), domain_of(view, H)
     records = VIEWS[view](spark, sf_dir)
     truth = written(cells_of(records, domain), "truth")
     out = []
@@ -60,7 +63,7 @@ def compare(spark: SparkSession, sf_dir: str, view: str, H: int, privacies: list
     return union(out)
 
 
-METHODS = [*NAMES, "stage A", FULL]
+METHODS = [*NAMES, "stage A", FULL_GAIN, FULL]
 
 
 def event_table(spark, sf_dir, view="w2", H=16, epsilons=(1.0,), methods=None):
@@ -68,7 +71,7 @@ def event_table(spark, sf_dir, view="w2", H=16, epsilons=(1.0,), methods=None):
 
 
 def user_table(spark, sf_dir, view="w2", H=16, bounds=(9,), eps=3.0, methods=None):
-    return compare(spark, sf_dir, view, H, [Privacy(eps, adjacency="user", k=k) for k in bounds], methods or ["cellwise", "uniform_grid", "codebook", "stage A", FULL])
+    return compare(spark, sf_dir, view, H, [Privacy(eps, adjacency="user", k=k) for k in bounds], methods or ["cellwise", "uniform_grid", "codebook", "stage A", FULL_GAIN, FULL])
 
 
 def training_curve(spark, sf_dir, H=16, epochs=8) -> DataFrame:
@@ -97,7 +100,7 @@ def run_times(spark, sf_dir, view="w2", H=16, methods=None) -> DataFrame:
             trained, began = time.time() - began, time.time()
             y = from_frames(denoise(stage.frames, fit), domain)
         else:
-            y = release_by(m, cells, cells, domain, privacy, BandRule(), SPEC)
+            y = release_by(m, cells, cells, domain, privacy, BandRule(), LIGHT)
         y.write.format("noop").mode("overwrite").save()
         rows.append((NAMES.get(m, m), float(trained), time.time() - began))
     return spark.createDataFrame(rows, "method string, train_s double, publish_s double")
@@ -110,7 +113,7 @@ def sweep(spark, sf_dir, name: str, values, view="w2", H=16, eps=1.0) -> DataFra
         h, p = (int(v), Privacy(eps)) if name == "H" else (H, Privacy(float(v))) if name == "eps" else (H, Privacy(3.0, adjacency="user", k=int(v)))
         if name == "eps" and v > 5:
             p = Privacy(float(v), calibration="analytic")
-        rows = compare(spark, sf_dir, view, h, [p], ["cellwise", "stage A", FULL], n_queries=500)
+        rows = compare(spark, sf_dir, view, h, [p], ["cellwise", "stage A", FULL_GAIN], n_queries=500)
         out.append(rows.where(F.col("task").isin("cell_count", "field")))
     return union(out)
 
@@ -129,7 +132,7 @@ def resolution(spark, sf_dir) -> DataFrame:
     return union(out)
 
 
-def heat_maps(spark, sf_dir, H=16, eps=0.5, methods=("cellwise", "uniform_grid", FULL)) -> DataFrame:
+def heat_maps(spark, sf_dir, H=16, eps=0.5, methods=("cellwise", "uniform_grid", FULL_GAIN)) -> DataFrame:
     """Released cells of each method for maps: ``method, t, i, j, y``."""
     domain = domain_of("w2", H)
     cells = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
