@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import math
 import tempfile
 import uuid
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -19,6 +23,30 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tidy() -> None:
+    """Give a worker's freed memory back: workers live on from task to task beside the executor's heap."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
+ROWS_AT_ONCE = 1024
+
+
+@contextlib.contextmanager
+def small_batches(spark: SparkSession, rows: int = ROWS_AT_ONCE):
+    """Jobs run inside send this many rows at once between an executor and its workers, since rows here hold long texts."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(min(rows, int(before) if int(before) > 0 else rows)))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def map_batches(df: DataFrame, make, shape: str) -> DataFrame:
     """Arrow batches of ``df`` through ``make()``, called once for each task: columns as lists in, as lists out (nulls stay None)."""
     schema = to_arrow_schema(T.StructType.fromDDL(shape))
@@ -26,7 +54,10 @@ def map_batches(df: DataFrame, make, shape: str) -> DataFrame:
     def run(batches):
         step = make()
         for batch in batches:
-            yield pa.RecordBatch.from_pydict(step(batch.to_pydict()), schema=schema)
+            for at in range(0, max(1, batch.num_rows), ROWS_AT_ONCE):
+                yield pa.RecordBatch.from_pydict(step(batch.slice(at, ROWS_AT_ONCE).to_pydict()), schema=schema)
+        del step
+        tidy()
 
     return df.mapInArrow(run, shape)
 
@@ -41,7 +72,9 @@ def group_batches(df: DataFrame, by: str, step, shape: str) -> DataFrame:
     schema = to_arrow_schema(T.StructType.fromDDL(shape))
 
     def run(table: pa.Table) -> pa.Table:
-        return pa.Table.from_pydict(step(table), schema=schema)
+        out = pa.Table.from_pydict(step(table), schema=schema)
+        tidy()
+        return out
 
     return df.groupBy(by).applyInArrow(run, shape)
 
@@ -61,7 +94,8 @@ def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: lineage ends there, and lost executors cost nothing."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/tables/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    with small_batches(spark):
+        df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._shared_path = path
     return out
@@ -76,6 +110,38 @@ def discard(df: DataFrame) -> None:
         p.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(p, True)
 
 
+BITMAP_BITS = 24
+
+
+def maybe_in(ids: DataFrame, name: str):
+    """A filter for columns of the type of ``ids[name]``: false only for values that ``ids`` does not hold.
+
+    A bitmap of hashes of at most ``2**BITMAP_BITS`` bits, whatever the number of values, is built by an aggregation and
+    broadcast. Rows that pass still need the exact join; the others need not be shuffled for it.
+    """
+    bits = 1 << min(BITMAP_BITS, max(10, math.ceil(math.log2(16 * max(1, ids.count())))))
+    place = F.pmod(F.xxhash64(name), F.lit(bits))
+    words = ids.select(F.shiftright(place, 6).alias("w"), F.expr(f"shiftleft(1L, cast(pmod(xxhash64({name}), {bits}) % 64 AS INT))").alias("m"))
+    array = np.zeros(bits // 64, np.uint64)
+    for r in words.groupBy("w").agg(F.bit_or("m").alias("m")).collect():  # a row for each 64 bits at most
+        array[r["w"]] = np.uint64(r["m"] & 0xFFFFFFFFFFFFFFFF)
+    shared = ids.sparkSession.sparkContext.broadcast(array)
+
+    @F.arrow_udf(T.BooleanType())
+    def held(at: pa.Array) -> pa.Array:
+        h = at.to_numpy(zero_copy_only=False).astype(np.uint64)
+        return pa.array((shared.value[h >> np.uint64(6)] >> (h & np.uint64(63)) & np.uint64(1)).astype(bool))
+
+    return lambda column: held(F.pmod(F.xxhash64(column), F.lit(bits)))
+
+
+def without(docs: DataFrame, dropped: DataFrame, name: str = "doc_id") -> DataFrame:
+    """``docs`` without the rows whose ``name`` is in ``dropped``; only rows that may be dropped are shuffled. Nulls stay."""
+    held = maybe_in(dropped, name)
+    sure, open_ = docs.where(~held(docs[name])), docs.where(held(docs[name]))
+    return sure.unionByName(open_.join(dropped.select(name).distinct(), name, "left_anti").select(*docs.columns))
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Connected components of ``edges(a, b)``: rows ``(node, component)``, component the smallest node reachable.
 

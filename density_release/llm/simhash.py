@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from density_release.llm.common import columns_of, components, group_batches, map_batches, materialize, table
+from density_release.llm.common import columns_of, components, discard, group_batches, map_batches, materialize, maybe_in, table
 
 BITS, BYTES, SEED = 64, 8, 42
 #: Lists over this size get keys of more positions; rows that one grouped task takes.
@@ -220,7 +220,7 @@ def near_duplicates(docs: DataFrame, words: int = 3, most: int = 3) -> DataFrame
 
 
 #: Near copies by similarity: 64-bit words of the wide fingerprint, bits of a sketch that may differ, share of bits that may.
-WIDE_WORDS, SKETCH_BITS, SLACK = 8, 19, 3.0
+WIDE_WORDS, SURE_BITS, SKETCH_BITS, SLACK = 8, 12, 19, 3.0
 
 
 def mix64(h: np.ndarray, k: int) -> np.ndarray:
@@ -243,8 +243,8 @@ def differing_share(similarity: float) -> float:
     return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
 
 
-def _leaders(most: int):
-    """Pairs within ``most`` bits by sketch: all of a short list; of a long one, each member with the first such member by id."""
+def _leaders(sure: int, most: int):
+    """Links each member of a list to the first member, by id, within ``sure`` bits by sketch, or else within ``most``: a link a member at most."""
 
     def step(t):
         key, doc, sketch = (t[c].to_numpy() for c in ("key", "rep", "sketch"))
@@ -254,24 +254,27 @@ def _leaders(most: int):
         ends = np.flatnonzero(np.concatenate((k[1:] != k[:-1], [True]))) + 1
         starts = np.concatenate(([0], ends[:-1]))
         sizes = ends - starts
-        found = [np.zeros((0, 2), np.int64)]
-        run_end, small = np.repeat(ends, sizes), np.repeat(sizes <= 64, sizes)
-        for lag in range(1, int(sizes[sizes <= 64].max(initial=1))):
-            i = np.flatnonzero(small & (np.arange(len(k)) + lag < run_end))
-            i = i[np.bitwise_count(s[i] ^ s[i + lag]) <= most]
-            found.append(np.stack((d[i], d[i + lag]), axis=1))
+        first = np.full(len(k), -1, np.int64)
+        place = np.arange(len(k)) - np.repeat(starts, sizes)
+        place[np.repeat(sizes > 64, sizes)] = -1
+        for bits in (sure, most):
+            for lag in range(int(sizes[sizes <= 64].max(initial=1)) - 1, 0, -1):  # the farthest first: the smallest id
+                i = np.flatnonzero((place >= lag) & (first < 0))
+                i = i[np.bitwise_count(s[i] ^ s[i - lag]) <= bits]
+                first[i] = i - lag
         for r in np.flatnonzero(sizes > 64).tolist():
             own = s[starts[r] : ends[r]]
             open_ = np.arange(1, len(own))
-            for leader in range(len(own) - 1):
-                open_ = open_[open_ > leader]
-                if not len(open_):
-                    break
-                hit = np.bitwise_count(own[open_] ^ own[leader]) <= most
-                at = d[starts[r] + open_[hit]]
-                found.append(np.stack((np.full(len(at), d[starts[r] + leader]), at), axis=1))
-                open_ = open_[~hit]
-        pairs = np.unique(np.concatenate(found), axis=0)
+            for bits in (sure, most):
+                for leader in range(len(own) - 1):
+                    later = open_[open_ > leader]
+                    if not len(later):
+                        break
+                    hit = later[np.bitwise_count(own[later] ^ own[leader]) <= bits]
+                    first[starts[r] + hit] = starts[r] + leader
+                    open_ = open_[~np.isin(open_, hit)] if len(hit) else open_
+        some = np.flatnonzero(first >= 0)
+        pairs = np.unique(np.stack((d[first[some]], d[some]), axis=1), axis=0) if len(some) else np.zeros((0, 2), np.int64)
         return {"a": pairs[:, 0], "b": pairs[:, 1]}
 
     return step
@@ -281,8 +284,9 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
     """``doc_id, component_id`` of every row of ``docs(doc_id, text)``, linked by Jaccard similarity of word shingles.
 
     Texts of one set of shingles are a class. A class gets a wide SimHash fingerprint; positional byte pairs key the posting
-    lists. In a list a 64-bit sketch is compared: all pairs of a short list, in a long one every member with its first match by
-    id. Two texts at the threshold share about a quarter of the bytes and miss each other in all lists with a chance of about
+    lists. In a list a 64-bit sketch is compared, and every member is linked to its first clear match by id, or else to its
+    first possible one, so that a group of copies of any size gives a few links a member.
+    Two texts at the threshold share about a quarter of the bytes and miss each other in all lists with a chance of about
     one in a hundred. Pairs within ``SLACK`` standard deviations of the differing bits expected at ``similarity`` are then
     verified by the Jaccard similarity of their whole shingle sets. Null and empty texts are one class; a null ``doc_id``
     names no component.
@@ -322,7 +326,7 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
     keyed = map_batches(classes.select("rep", "fp", "sketch"), lambda: key_rows, "key long, rep long, sketch long")
     shards = max(1, n * lists // 200_000)
     dealt = keyed.withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
-    pairs = group_batches(dealt, "shard", _leaders(SKETCH_BITS), "a long, b long").distinct()
+    pairs = group_batches(dealt, "shard", _leaders(SURE_BITS, SKETCH_BITS), "a long, b long").distinct()
     share = differing_share(similarity)
     most = int(bits * share + SLACK * (bits * share * (1 - share)) ** 0.5)
 
@@ -344,9 +348,12 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
             rows.append((doc_id, xxhash.xxh128_digest(h), h))
         return columns_of(rows, ("rep", "shingles", "own"))
 
-    nodes = near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct()
-    sets = map_batches(docs.select("doc_id", "text").join(nodes, "doc_id", "left_semi"), lambda: shingle_sets, "rep long, shingles binary, own binary")
-    sets = sets.join(classes.select("rep", "shingles"), ["rep", "shingles"], "left_semi").dropDuplicates(["rep"])
+    nodes = materialize(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), "near-nodes")
+    held = maybe_in(nodes, "doc_id")
+    # dealt anew in between, so that a task needs one worker at a time; about the copies' texts move
+    wanted = docs.select("doc_id", "text").where(held(F.col("doc_id"))).repartition("doc_id")
+    sets = map_batches(wanted, lambda: shingle_sets, "rep long, shingles binary, own binary")
+    sets = sets.join(nodes.withColumnRenamed("doc_id", "rep"), "rep", "left_semi").join(classes.select("rep", "shingles"), ["rep", "shingles"], "left_semi").dropDuplicates(["rep"])
 
     def verify(batch):
         keep = []
@@ -360,7 +367,10 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
     joined = near.join(sets.select(F.col("rep").alias("a"), F.col("own").alias("xa")), "a").join(sets.select(F.col("rep").alias("b"), F.col("own").alias("xb")), "b")
     found = components(map_batches(joined.select("a", "b", "xa", "xb"), lambda: verify, "a long, b long"))
     ids = classes.join(found, classes["rep"] == found["node"], "left").select("shingles", F.coalesce("component", "rep").alias("component_id"))
-    return prints.join(ids, "shingles", "left").select("doc_id", "component_id")
+    out = materialize(prints.join(ids, "shingles", "left").select("doc_id", "component_id"), "near-copies")
+    for done in (prints, classes, near, nodes, sets):
+        discard(done)
+    return out
 
 
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
