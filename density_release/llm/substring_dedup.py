@@ -32,9 +32,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from density_release.llm.common import discard, group_batches, materialize, shared_dir, table
+from density_release.llm.common import ROWS_AT_ONCE, discard, group_batches, materialize, shared_dir, small_batches, table, tidy
 
-SHARD_BYTES, BUCKET_WINDOWS, GROUP_SUFFIXES = 10 << 20, 1_500_000, 1_000_000
+SHARD_BYTES, BUCKET_WINDOWS, GROUP_SUFFIXES = 3 << 20, 800_000, 800_000
 DEPTHS = 4
 FREQUENT_IN_SHARD, MAX_FREQUENT = 256, 4_000_000
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
@@ -84,8 +84,8 @@ class Windows:
         self.starts = ends - self.lengths
         n = np.maximum(0, self.lengths - window + 1)
         #: Place of each window in the word array, and the index of its text.
-        self.text = np.repeat(np.arange(len(texts)), n)
-        self.at = np.repeat(self.starts - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+        self.text = np.repeat(np.arange(len(texts), dtype=np.int32), n)
+        self.at = np.repeat((self.starts - np.cumsum(n) + n).astype(np.int32), n) + np.arange(int(n.sum()), dtype=np.int32)
         self.prints = rolling(self.words, window)[self.at] if len(self.at) else np.zeros(0, np.uint64)
         self.doc_ids = np.array(doc_ids, np.int64)
 
@@ -119,24 +119,24 @@ def rolling(x: np.ndarray, width: int) -> np.ndarray:
     return out ^ (out >> np.uint64(31)) if out is not None and len(out) else np.zeros(0, np.uint64)
 
 
-def _shard(row) -> tuple[list, list[bytes]]:
-    """Document ids and texts of a stored shard."""
+def _shard(row) -> tuple[list, list[bytes], list[bytes]]:
+    """Document ids, texts and tags of a stored shard."""
     import zstandard
 
     data = zstandard.ZstdDecompressor().decompress(row)
     n = int.from_bytes(data[:8], "little")
     ids = np.frombuffer(data, "<i8", n, 8)
-    sizes = np.frombuffer(data, "<i8", n, 8 + 8 * n)
-    at = 8 + 16 * n
-    ends = at + np.cumsum(sizes)
-    return ids.tolist(), [data[e - s : e] for s, e in zip(sizes.tolist(), ends.tolist())]
+    sizes = np.frombuffer(data, "<i8", 2 * n, 8 + 8 * n)
+    ends = 8 + 24 * n + np.cumsum(sizes)
+    parts = [data[e - s : e] for s, e in zip(sizes.tolist(), ends.tolist())]
+    return ids.tolist(), parts[:n], parts[n:]
 
 
-def _keep_shard(ids: list, texts: list[bytes]) -> bytes:
+def _keep_shard(ids: list, texts: list[bytes], tags: list[bytes]) -> bytes:
     import zstandard
 
-    head = np.array([len(ids), *ids, *map(len, texts)], "<i8").tobytes()
-    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(texts))
+    head = np.array([len(ids), *ids, *map(len, texts), *map(len, tags)], "<i8").tobytes()
+    return zstandard.ZstdCompressor(level=3).compress(head + b"".join(texts) + b"".join(tags))
 
 
 def _frequent(w: Windows, window: int) -> np.ndarray:
@@ -159,12 +159,12 @@ def _read(plan, window: int):
 
     def run(batches):
         task = TaskContext.get().partitionId() if TaskContext.get() else 0
-        ids, texts, size, made = [], [], 0, 0
+        ids, texts, tags, size, made = [], [], [], 0, 0
 
         def rows():
             shard = (task << 24) + made
             w = Windows(ids, texts, window)
-            out = [("docs", shard, 0, len(ids), _keep_shard(ids, texts))]
+            out = [("docs", shard, 0, len(ids), _keep_shard(ids, texts, tags))]
             u = np.sort(w.prints)
             u = u[np.concatenate(([True], u[1:] != u[:-1]))] if len(u) else u
             cuts = np.searchsorted(u, bucket_starts(plan.buckets)[1:])
@@ -177,16 +177,20 @@ def _read(plan, window: int):
             return pa.RecordBatch.from_pydict(dict(zip(schema.names, map(list, zip(*out)))), schema=schema)
 
         for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            for row in (r for at in range(0, batch.num_rows, ROWS_AT_ONCE) for r in zip(*(batch.slice(at, ROWS_AT_ONCE).column(c).to_pylist() for c in range(3)))):
+                doc_id, text, tag = row
                 text = (text or "").encode("utf-8")
                 ids.append(doc_id)
                 texts.append(text)
+                tags.append((tag or "").encode("utf-8"))
                 size += len(text) + 64
                 if size >= SHARD_BYTES:
                     yield rows()
-                    ids, texts, size, made = [], [], 0, made + 1
+                    ids, texts, tags, size, made = [], [], [], 0, made + 1
         if ids:
             yield rows()
+        ids, texts, tags = [], [], []
+        tidy()
 
     return run
 
@@ -306,11 +310,14 @@ def _cogroup(docs: DataFrame, answers: DataFrame, step, shape: str) -> DataFrame
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
             return schema.empty_table()
-        ids, texts = _shard(left["body"][0].as_py())
+        ids, texts, tags = _shard(left["body"][0].as_py())
         told: dict[str, list] = {}
         for kind, part, n, body in zip(*(right[c].to_pylist() for c in ("kind", "part", "n", "body"))):
             told.setdefault(kind, []).append((part, n, body))
-        return pa.Table.from_pydict(step(left["shard"][0].as_py(), ids, texts, told), schema=schema)
+        out = pa.Table.from_pydict(step(left["shard"][0].as_py(), ids, texts, tags, told), schema=schema)
+        del ids, texts, tags, told
+        tidy()
+        return out
 
     return docs.groupBy("shard").cogroup(answers.groupBy("shard")).applyInArrow(run, shape)
 
@@ -369,18 +376,21 @@ def removed_words(doc_ids, texts: list[bytes], told: dict, plan) -> tuple[Window
 
 
 def dedup_words(docs: DataFrame, window: int, rewrite, shape: str) -> DataFrame:
-    """``rewrite(doc_id, words, removed, text)`` over every document of ``docs(doc_id, text)``, as rows of ``shape``.
+    """``rewrite(doc_id, words, removed, text, tag)`` over every document of ``docs(doc_id, text)``, as rows of ``shape``.
+
+    A string column ``tag``, if there is one, is carried along for what the rows need besides.
 
     ``words`` are the text's words as bytes, ``removed`` says which lie in a window of ``window`` words that also starts in a
     document with a smaller id. Windows are judged on the input. Null text has no words; a text of fewer than ``window`` words
     keeps all. Rows that repeat a ``doc_id`` are judged as one document's. A null ``doc_id`` is taken as larger than all others.
     """
     spark = docs.sparkSession
-    flat = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)).alias("doc_id"), "text")
+    flat = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)).alias("doc_id"), "text", F.col("tag") if "tag" in docs.columns else F.lit("").alias("tag"))
     total = flat.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     plan = _Plan(int(total), window)
     path = f"{shared_dir(spark)}/tables/suffixes-{uuid.uuid4().hex}"
-    flat.mapInArrow(_read(plan, window), _ROWS).write.partitionBy("kind").parquet(path)
+    with small_batches(spark):
+        flat.mapInArrow(_read(plan, window), _ROWS).write.partitionBy("kind").parquet(path)
 
     def part(kind: str) -> DataFrame:
         found = spark.read.schema("shard long, part int, n long, body binary, kind string").parquet(path)
@@ -394,7 +404,7 @@ def dedup_words(docs: DataFrame, window: int, rewrite, shape: str) -> DataFrame:
     shared = spark.sparkContext.broadcast(plan)
     stored = part("docs")
 
-    def send(shard, ids, texts, told):
+    def send(shard, ids, texts, tags, told):
         plan = shared.value
         w = Windows(ids, texts, window)
         w.sort()
@@ -409,9 +419,9 @@ def dedup_words(docs: DataFrame, window: int, rewrite, shape: str) -> DataFrame:
     _release()
     names = T.StructType.fromDDL(shape).names
 
-    def finish(shard, ids, texts, told):
+    def finish(shard, ids, texts, tags, told):
         w, gone = removed_words(ids, texts, told, shared.value)
-        out = [rewrite(None if i == (1 << 63) - 1 else i, t.split(), gone[s : s + n], t) for i, t, s, n in zip(ids, texts, w.starts.tolist(), w.lengths.tolist())]
+        out = [rewrite(None if i == (1 << 63) - 1 else i, t.split(), gone[s : s + n], t, g) for i, t, g, s, n in zip(ids, texts, tags, w.starts.tolist(), w.lengths.tolist())]
         return dict(zip(names, map(list, zip(*out)))) if out else {k: [] for k in names}
 
     return _cogroup(stored, twins.unionByName(beaten), finish, shape)
@@ -421,19 +431,17 @@ def _drop(spark: SparkSession, path: str) -> None:
     discard(SimpleNamespace(_shared_path=path, sparkSession=spark))
 
 
-def digest_row(doc_id, words: list[bytes], gone: np.ndarray, raw: bytes) -> tuple:
+def digest_row(doc_id, words: list[bytes], gone: np.ndarray, raw: bytes, tag: bytes) -> tuple:
     kept = b" ".join([w for w, g in zip(words, gone.tolist()) if not g]) if gone.any() else b" ".join(words)
     return doc_id, len(words), int(gone.sum()), hashlib.sha256(kept).hexdigest()
 
 
-def text_row(doc_id, words: list[bytes], gone: np.ndarray, raw: bytes) -> tuple:
-    """Kept words joined by one space, and the MD5 of the text as it was; texts that lose nothing are told by a null."""
-    if not gone.any():
-        return doc_id, None, None
-    return doc_id, hashlib.md5(raw).hexdigest(), b" ".join([w for w, g in zip(words, gone.tolist()) if not g]).decode()
+def text_row(doc_id, words: list[bytes], gone: np.ndarray, raw: bytes, tag: bytes) -> tuple:
+    """Kept words joined by one space, or the text as it was if it loses nothing."""
+    return doc_id, (b" ".join([w for w, g in zip(words, gone.tolist()) if not g]) if gone.any() else raw).decode(), bool(gone.any()), tag.decode()
 
 
-def span_rows(doc_id, words: list[bytes], gone: np.ndarray, raw: bytes) -> tuple:
+def span_rows(doc_id, words: list[bytes], gone: np.ndarray, raw: bytes, tag: bytes) -> tuple:
     """Maximal repeated spans of a document as ``(first word, words)`` pairs."""
     edge = np.flatnonzero(np.diff(np.concatenate(([0], gone.astype(np.int8), [0]))))
     return doc_id, [{"first": int(a), "words": int(b - a)} for a, b in zip(edge[::2], edge[1::2])]
@@ -445,8 +453,15 @@ def repeated_spans(docs: DataFrame, window: int = 50) -> DataFrame:
 
 
 def rewritten(docs: DataFrame, window: int = 50) -> DataFrame:
-    """``doc_id, was, text`` of the documents that lose words; ``was`` is the MD5 of the text they had."""
-    return dedup_words(docs, window, text_row, "doc_id long, was string, text string").where("text IS NOT NULL")
+    """``docs`` with repeated passages cut out of ``text``, and ``changed``; the other columns ride along, so texts move once.
+
+    A null text becomes empty. Columns besides ``doc_id`` and ``text`` must be of types that JSON can carry.
+    """
+    rest = [c for c in docs.columns if c not in ("doc_id", "text", "tag")]
+    tagged = docs.select("doc_id", "text", F.to_json(F.struct(*rest)).alias("tag"))
+    out = dedup_words(tagged, window, text_row, "doc_id long, text string, changed boolean, tag string")
+    kept = F.from_json("tag", T.StructType([docs.schema[c] for c in rest]))
+    return out.withColumn("tag", kept).select("doc_id", "text", "changed", *(F.col(f"tag.{c}").alias(c) for c in rest))
 
 
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
