@@ -15,16 +15,18 @@ import struct
 import zlib
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
 
 from density_release.llm.common import columns_of, map_batches, materialize, table
 
 BLOCK = 64
 #: Fixed value: the PNG signature.
 PNG_SIGNATURE = b"\x89PNG\r\n\x1a\n"
-ITEM = "struct<pos:int,kind:string,text:string,digest:string,caption:string>"
+ITEM = "pos int, kind string, text string, digest string, caption string"
 _TAG = re.compile(r"<!--.*?-->|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 _ATTR = re.compile(r"([a-zA-Z_][-\w]*)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))")
 _MEDIA = {"img", "video", "audio", "source"}
@@ -136,9 +138,12 @@ def parse_items(page: str | None) -> list[dict]:
 def interleave(pages: DataFrame, id_col: str, html_col: str) -> DataFrame:
     """``id, items``: the ordered text and media items of every page; null pages have an empty sequence."""
 
-    @F.pandas_udf(f"array<{ITEM}>")
-    def items_of(page: pd.Series) -> pd.Series:
-        return page.map(parse_items)
+    shape = T.ArrayType(T.StructType.fromDDL(ITEM))
+    schema = to_arrow_type(shape)
+
+    @F.arrow_udf(shape)
+    def items_of(page: pa.Array) -> pa.Array:
+        return pa.array([parse_items(p) for p in page.to_pylist()], type=schema)
 
     return pages.select(F.col(id_col).alias("id"), items_of(F.col(html_col)).alias("items"))
 

@@ -15,7 +15,6 @@ from collections import defaultdict
 from unicodedata import is_normalized
 
 import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -100,7 +99,7 @@ class WordCache(dict):
 
     TAIL = b".,;:!?|%&$#*"
 
-    def __init__(self, tokenizer, most: int = 1_200_000):
+    def __init__(self, tokenizer, most: int = 450_000):
         super().__init__()
         self.tokenizer, self.most = tokenizer, most
         self.model = tokenizer.model
@@ -178,7 +177,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, salts: int = 256) -> DataF
     plan = plan_best_fit(histogram, capacity)
     if len(plan) > MAX_PLAN_ROWS:
         raise ValueError("packing plan over its bound")
-    frame = spark.createDataFrame(pd.DataFrame(plan or [(0,) * 6], columns=["length", "low", "high", "first_bin", "per_bin", "base"]).astype("int64"))
+    frame = spark.createDataFrame(plan or [(0,) * 6], "length long, low long, high long, first_bin long, per_bin long, base long")
     before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)
     starts = counts.select("length", "salt", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("before"))
     order = Window.partitionBy("length", "salt").orderBy("doc_id", "piece")

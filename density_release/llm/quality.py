@@ -12,12 +12,13 @@ from itertools import repeat
 from operator import eq
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from density_release.llm.common import columns_of, map_batches, table
+from density_release.llm.common import ROWS_AT_ONCE, columns_of, map_batches, table, tidy
 
 HASH_BITS, MAX_TRAINING_ROWS, MIN_DOCUMENTS, STEPS = 22, 10_000, 3, 300
 #: L1 penalty in units of a feature's noise.
@@ -187,12 +188,21 @@ def scored(docs: DataFrame, model: OrdinalModel, columns: list[str] | None = Non
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)  # at most a weight for each feature of the bounded sample
 
-    @F.pandas_udf("struct<expected_grade:double,good_probability:double>")
-    def score(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+    shape = T.StructType.fromDDL("expected_grade double, good_probability double")
+
+    @F.arrow_udf(shape)
+    def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
         features, model = Features(), shared.value
         for texts in batches:
-            out = [model.tails(model.score(features.of(t))) for t in texts]
-            yield pd.DataFrame({"expected_grade": [round(sum(t), 9) for t in out], "good_probability": [round(t[-1], 9) for t in out]})
+            out = []
+            for at in range(0, len(texts), ROWS_AT_ONCE):
+                for t in texts.slice(at, ROWS_AT_ONCE).to_pylist():
+                    tails = model.tails(model.score(features.of(t)))
+                    out.append((round(sum(tails), 9), round(tails[-1], 9)))
+            e, g = (pa.array(x, pa.float64()) for x in (zip(*out) if out else ((), ())))
+            yield pa.StructArray.from_arrays([e, g], ["expected_grade", "good_probability"])
+        del features
+        tidy()
 
     base = docs.select(*(docs.columns if columns is None else columns), score(docs["text"]).alias("_score"))
     keep = [base[c] for c in base.columns if c != "_score"]
