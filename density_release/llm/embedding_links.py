@@ -3,8 +3,7 @@
 Every tree splits the unit vectors by random directions at the median; rows near a split go to both sides. Split points are
 fitted on a bounded sample; directions come from a seed, so a tree is only its array of split points. Every row is then
 routed through every tree and compared within its leaves, for its own label only. Leaves that outgrow a task's matrix are
-split again in the task by further directions with spill. Pairs are verified by cosine in double precision. A pair that
-shares several leaves is counted in the smallest of them, known from the leaf lists that the rows carry, so neither pairs
+compared whole as well, two blocks of rows a task. Pairs are verified by cosine in double precision. A pair that shares several leaves is counted in the smallest of them, known from the leaf lists that the rows carry, so neither pairs
 nor their counts are ever gathered across trees.
 """
 
@@ -71,63 +70,46 @@ def leaves(x: np.ndarray, cuts: np.ndarray, depth: int, spill: float = SPILL, se
     return np.split(code[order], np.flatnonzero(np.diff(row[order])) + 1) if len(x) else []
 
 
-def _split(x: np.ndarray, at: np.ndarray, rng, spill: float, most: int) -> list[np.ndarray]:
-    """Parts of ``at`` of at most ``most`` rows each, by further random splits with spill; vectors that no split parts stay together."""
-    todo, done = [(at, 0)], []
-    while todo:
-        part, tries = todo.pop()
-        if len(part) <= most or tries >= 8:
-            done.append(part)
-            continue
-        p = x[part] @ rng.standard_normal(x.shape[1]) / np.sqrt(x.shape[1])
-        cut = np.median(p)
-        a, b = part[p <= cut + spill], part[p > cut - spill]
-        if max(len(a), len(b)) > 0.9 * len(part):
-            todo.append((part, tries + 1))
-        else:
-            todo += [(a, 0), (b, 0)]
-    return done
-
-
-def _compare(threshold: float, spill: float):
+def _compare(threshold: float):
     def step(t):
         weight, lists = t["copies"].to_numpy(), t["leaves"].to_pylist()
-        vec, label, leaf = t["rep"].to_numpy(), t["label"].to_numpy(), t["leaf"].to_numpy()
+        vec, label, leaf, low, high, block = (t[k].to_numpy() for k in ("rep", "label", "leaf", "low", "high", "block"))
         x = np.array([np.frombuffer(v, np.float64) for v in t["v"].to_pylist()])
         n, forest, links = len(vec), Forest(len(vec)), np.zeros(len(vec), np.int64)
         wide = max(map(len, lists))
         own = np.full((n, wide), -1, np.int64)
         for i, v in enumerate(lists):
             own[i, : len(v)] = v
-        order = np.lexsort((vec, label, leaf))
-        cuts = np.flatnonzero((np.diff(leaf[order]) != 0) | (np.diff(label[order]) != 0)) + 1
+        order = np.lexsort((vec, high, low, label, leaf))
+        cuts = np.flatnonzero(np.any([np.diff(v[order]) != 0 for v in (leaf, label, low, high)], axis=0)) + 1
         for group in np.split(order, cuts):
-            here = int(leaf[group[0]])
-            rng = np.random.default_rng((SEED, here))
-            parts = _split(x, group, rng, spill, GROUP_ROWS) if len(group) > GROUP_ROWS else [group]
-            seen: set = set()
-            for part in parts:
-                for i in range(0, len(part), 512):
-                    s = x[part[i : i + 512]] @ x[part[i:]].T
-                    p, q = np.nonzero(s >= threshold)
-                    keep = p < q
-                    a, b = part[i + p[keep]], part[i + q[keep]]
-                    for j in range(0, len(a), 1 << 16):
-                        c, d = a[j : j + (1 << 16)], b[j : j + (1 << 16)]
-                        earlier = np.zeros(len(c), bool)
-                        for k in range(wide):
-                            v = own[c, k]
-                            use = (v >= 0) & (v < here) & ~earlier
-                            if use.any():
-                                earlier[use] = (own[d[use]] == v[use, None]).any(axis=1)
-                        c, d = c[~earlier], d[~earlier]
-                        if len(parts) > 1:
-                            fresh = [k for k, y in enumerate(zip(c.tolist(), d.tolist())) if (min(y), max(y)) not in seen and not seen.add((min(y), max(y)))]
-                            c, d = c[fresh], d[fresh]
-                        np.add.at(links, c, weight[d])
-                        np.add.at(links, d, weight[c])
-                        for y, z in zip(c.tolist(), d.tolist()):
-                            forest.join(y, z)
+            here, whole = int(leaf[group[0]]), low[group[0]] == high[group[0]]
+            left = group[block[group] == low[group]]
+            right = left if whole else group[block[group] == high[group]]
+            for i in range(0, len(left), 512):
+                others = right[i:] if whole else right
+                p, q = np.nonzero(x[left[i : i + 512]] @ x[others].T >= threshold)
+                if whole:
+                    p, q = p[p < q], q[p < q]
+                a, b = left[i + p], others[q]
+                for j in range(0, len(a), 1 << 16):
+                    c, d = a[j : j + (1 << 16)], b[j : j + (1 << 16)]
+                    earlier = np.zeros(len(c), bool)
+                    for k in range(wide):
+                        v = own[c, k]
+                        use = (v >= 0) & (v < here) & ~earlier
+                        if use.any():
+                            earlier[use] = (own[d[use]] == v[use, None]).any(axis=1)
+                    c, d = c[~earlier], d[~earlier]
+                    np.add.at(links, c, weight[d])
+                    np.add.at(links, d, weight[c])
+                    if len(c) > n:  # most pairs of a dense group are joined already
+                        top = np.array(forest.up)
+                        while (top[top] != top).any():
+                            top = top[top]
+                        c, d = c[top[c] != top[d]], d[top[c] != top[d]]
+                    for y, z in zip(c.tolist(), d.tolist()):
+                        forest.join(y, z)
         some = np.flatnonzero(links)
         a, b = (np.array(v, np.int64) for v in (zip(*forest.edges) if forest.edges else ((), ())))
         none = [None] * len(a)
@@ -172,11 +154,17 @@ def link_embeddings(vectors: DataFrame, threshold: float = 0.93, trees: int = TR
         found = leaves(np.array([np.frombuffer(v, np.float64) for v in batch["v"]]), shared.value, depth, spill)
         return {**{k: batch[k] for k in ("rep", "label", "copies", "v")}, "leaves": [f.tolist() for f in found]}
 
-    routed = map_batches(classes, lambda: route, f"rep {kinds['vec_id']}, label {kinds['label']}, copies long, v binary, leaves array<long>")
+    routed = materialize(map_batches(classes, lambda: route, f"rep {kinds['vec_id']}, label {kinds['label']}, copies long, v binary, leaves array<long>"), "routed-vectors")
     placed = routed.withColumn("leaf", F.explode("leaves"))
-    shards = max(1, (trees * n) // 20_000)
-    placed = placed.withColumn("shard", F.pmod(F.xxhash64("leaf", "label"), F.lit(shards)))
-    found = materialize(group_batches(placed, "shard", _compare(threshold, spill), "rep long, n long, a long, b long"), "embedding-links")
+    # a group of more rows than a task's matrix takes is dealt in blocks: a task for each two blocks, and for each block by itself
+    sizes = placed.groupBy("leaf", "label").count().where(F.col("count") > GROUP_ROWS)
+    large = materialize(sizes.select("leaf", "label", "count", F.ceil(F.col("count") / GROUP_ROWS).cast("int").alias("blocks")), "large-groups")
+    dealt = trees * n + (large.agg(F.sum(F.col("count") * F.col("blocks"))).first()[0] or 0)
+    placed = placed.join(large.drop("count"), ["leaf", "label"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    placed = placed.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    placed = placed.withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other")).drop("blocks", "other")
+    placed = placed.withColumn("shard", F.pmod(F.xxhash64("leaf", "label", "low", "high"), F.lit(max(1, dealt // 20_000))))
+    found = materialize(group_batches(placed, "shard", _compare(threshold), "rep long, n long, a long, b long"), "embedding-links")
     counts = found.where("rep IS NOT NULL").groupBy("rep").agg(F.sum("n").alias("n"))
     parts = components(found.where("a IS NOT NULL").select("a", "b"))
     known = classes.join(counts, "rep", "left").join(parts, classes["rep"] == parts["node"], "left")

@@ -231,6 +231,24 @@ def test_embedding_links_by_brute_force(spark):
     assert embedding_links.link_embeddings(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).count() == 0
 
 
+def test_embedding_links_of_large_groups(spark, monkeypatch):
+    """Groups over the rows of a task's matrix are compared whole: one leaf, and leaves of trees that other pairs share too."""
+    monkeypatch.setattr(embedding_links, "GROUP_ROWS", 40)
+    g = np.random.default_rng(6)
+    centre = g.standard_normal(16)
+    rows = [(k, [float(v) for v in (centre + g.standard_normal(16) * 0.35).astype(np.float32)], k % 7 // 6) for k in range(420)]
+    x = np.array([embedding_links.unit(e) for _, e, _ in rows])
+    label = np.array([r[2] for r in rows])
+    linked = (x @ x.T >= 0.93) & (label[:, None] == label)
+    np.fill_diagonal(linked, False)
+    want = groups(len(rows), list(zip(*np.nonzero(linked))))
+    assert 2_000 < linked.sum() < 0.5 * linked.size
+    for leaf_rows, spill in ((1000, 0.02), (100, 2.0)):
+        got = {r["vec_id"]: r for r in embedding_links.link_embeddings(spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int"), leaf_rows=leaf_rows, spill=spill).collect()}
+        assert [got[k]["n_links"] for k in range(len(rows))] == linked.sum(axis=1).tolist()
+        assert [got[k]["component_id"] for k in range(len(rows))] == want
+
+
 # Mixing
 
 
