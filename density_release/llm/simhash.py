@@ -219,8 +219,11 @@ def near_duplicates(docs: DataFrame, words: int = 3, most: int = 3) -> DataFrame
     return prints.join(ids, "fp").select("doc_id", "fp", "component_id")
 
 
-#: Near copies by similarity: 64-bit words of the wide fingerprint, bits of a sketch that may differ, share of bits that may.
-WIDE_WORDS, SURE_BITS, SKETCH_BITS, SLACK = 8, 12, 19, 3.0
+#: Near copies by similarity: words of a sketch, bits of it that surely and possibly close sets differ in, shingles from which it is used.
+SKETCH_WORDS, SURE_BITS, SKETCH_BITS, SKETCHED = 2, 24, 48, 65
+#: One text in so many is looked at for common shingles; those in over this share of them come last in the order of shingles.
+SAMPLED, COMMON_SHARE, COMMON_LEAST = 64, 0.002, 4
+EPS = 1e-9
 
 
 def mix64(h: np.ndarray, k: int) -> np.ndarray:
@@ -232,65 +235,104 @@ def mix64(h: np.ndarray, k: int) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
-def wide_fingerprint(h: np.ndarray) -> np.ndarray:
-    """Bytes of ``WIDE_WORDS`` fingerprints of the distinct shingles."""
-    counts = np.concatenate([bit_counts(mix64(h, k)) for k in range(WIDE_WORDS)])
-    return np.packbits(2 * counts > len(h))
+def prefix_of(h: np.ndarray, similarity: float, common: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The first shingles of a set, common ones last, of which any other set of at least this similarity has one among its own first.
 
+    ``common`` is sorted; the order of shingles has to be the same for all sets but is otherwise free.
+    """
+    rank = np.zeros(len(h), np.int64)
+    if len(common):
+        at = np.minimum(np.searchsorted(common, h), len(common) - 1)
+        rank = np.where(common[at] == h, counts[at], 0)
+    return h[np.lexsort((h, rank))][: len(h) - int(np.ceil(similarity * len(h) - EPS)) + 1] if len(h) else h
 
-def differing_share(similarity: float) -> float:
-    """Expected share of fingerprint bits in which two shingle sets of this Jaccard similarity differ."""
-    return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
 
+def _candidates(similarity: float, every: bool):
+    """Pairs of members of a list that may be similar enough.
 
-def _leaders(sure: int, most: int):
-    """Links each member of a list to the first member, by id, within ``sure`` bits by sketch, or else within ``most``: a link a member at most."""
+    Each member with the first by id that is surely close by sketch, or else that may be: a pair a member at most. Or, with
+    ``every``, all pairs whose members are not joined already (column ``joined``).
+    """
 
     def step(t):
-        key, doc, sketch = (t[c].to_numpy() for c in ("key", "rep", "sketch"))
-        sketch = sketch.view(np.uint64)
-        order = np.lexsort((doc, key))
-        k, d, s = key[order], doc[order], sketch[order]
+        order = np.lexsort((t["rep"].to_numpy(), t["key"].to_numpy()))
+        k, d, n, at, s, z, group = (t[c].to_numpy()[order] for c in ("key", "rep", "n", "at", "s0", "s1", "joined"))
+        s, z = s.view(np.uint64), z.view(np.uint64)
+
+        def close(i, j, bits):
+            """Whether sizes, shingles left behind this one and sketches of ``i`` and ``j`` allow the similarity."""
+            low, total = np.minimum(n[i], n[j]), n[i].astype(np.int64) + n[j]
+            keep = (low >= similarity * (total - low) - EPS) & (np.minimum(n[i] - at[i], n[j] - at[j]) >= similarity / (1 + similarity) * total - EPS)
+            near = np.bitwise_count(s[i] ^ s[j]).astype(np.int64) + np.bitwise_count(z[i] ^ z[j]) <= bits
+            keep &= near if bits < SKETCH_BITS else near | (low < SKETCHED)
+            return keep & (group[i] != group[j]) if every else keep
+
         ends = np.flatnonzero(np.concatenate((k[1:] != k[:-1], [True]))) + 1
         starts = np.concatenate(([0], ends[:-1]))
         sizes = ends - starts
-        first = np.full(len(k), -1, np.int64)
+        first, pairs = np.full(len(k), -1, np.int64), [np.zeros((2, 0), np.int64)]
         place = np.arange(len(k)) - np.repeat(starts, sizes)
         place[np.repeat(sizes > 64, sizes)] = -1
-        for bits in (sure, most):
+        for bits in (SKETCH_BITS,) if every else (SURE_BITS, SKETCH_BITS):
             for lag in range(int(sizes[sizes <= 64].max(initial=1)) - 1, 0, -1):  # the farthest first: the smallest id
                 i = np.flatnonzero((place >= lag) & (first < 0))
-                i = i[np.bitwise_count(s[i] ^ s[i - lag]) <= bits]
-                first[i] = i - lag
+                i = i[close(i, i - lag, bits)]
+                if every:
+                    pairs.append(np.stack((d[i - lag], d[i])))
+                else:
+                    first[i] = i - lag
         for r in np.flatnonzero(sizes > 64).tolist():
-            own = s[starts[r] : ends[r]]
-            open_ = np.arange(1, len(own))
-            for bits in (sure, most):
-                for leader in range(len(own) - 1):
-                    later = open_[open_ > leader]
-                    if not len(later):
+            if every and (group[starts[r] : ends[r]] == group[starts[r]]).all():
+                continue
+            for bits in (SKETCH_BITS,) if every else (SURE_BITS, SKETCH_BITS):
+                open_ = np.arange(starts[r], ends[r])
+                open_ = open_[first[open_] < 0]
+                for leader in range(starts[r], ends[r] - 1):
+                    open_ = open_[open_ > leader]
+                    if not len(open_):
                         break
-                    hit = later[np.bitwise_count(own[later] ^ own[leader]) <= bits]
-                    first[starts[r] + hit] = starts[r] + leader
-                    open_ = open_[~np.isin(open_, hit)] if len(hit) else open_
+                    hit = close(open_, np.full(len(open_), leader), bits)
+                    if every:
+                        pairs.append(np.stack((np.full(int(hit.sum()), d[leader]), d[open_[hit]])))
+                    else:
+                        first[open_[hit]] = leader
+                        open_ = open_[~hit]
         some = np.flatnonzero(first >= 0)
-        pairs = np.unique(np.stack((d[first[some]], d[some]), axis=1), axis=0) if len(some) else np.zeros((0, 2), np.int64)
-        return {"a": pairs[:, 0], "b": pairs[:, 1]}
+        found = np.unique(np.concatenate([*pairs, np.stack((d[first[some]], d[some]))], axis=1), axis=1)
+        return {"a": found[0], "b": found[1]}
 
     return step
 
 
+def common_shingles(docs: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that many of a sample of the different texts have, sorted, and how many: some hundred times the shingles of a text at most."""
+
+    def step(batch):
+        sets = [shingle_hashes(text, words, distinct=True) for text in batch["text"]]
+        return {"shingles": [xxhash.xxh128_digest(h.tobytes()) for h in sets], "own": [h.view(np.int64).tolist() for h in sets]}
+
+    some = docs.select("text").where(F.pmod(F.xxhash64("text"), F.lit(SAMPLED)) == 0)
+    sets = materialize(map_batches(some, lambda: step, "shingles binary, own array<long>").dropDuplicates(["shingles"]), "sampled-sets")
+    least = max(COMMON_LEAST, COMMON_SHARE * sets.count())
+    rows = sets.select(F.explode("own").alias("h")).groupBy("h").count().where(F.col("count") >= least).collect()
+    discard(sets)
+    common, counts = np.array([r["h"] for r in rows], np.int64).view(np.uint64), np.array([r["count"] for r in rows], np.int64)
+    order = np.argsort(common)
+    return common[order], counts[order]
+
+
 def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """``doc_id, component_id`` of every row of ``docs(doc_id, text)``, linked by Jaccard similarity of word shingles.
 
-    Texts of one set of shingles are a class. A class gets a wide SimHash fingerprint; positional byte pairs key the posting
-    lists. In a list a 64-bit sketch is compared, and every member is linked to its first clear match by id, or else to its
-    first possible one, so that a group of copies of any size gives a few links a member.
-    Two texts at the threshold share about a quarter of the bytes and miss each other in all lists with a chance of about
-    one in a hundred. Pairs within ``SLACK`` standard deviations of the differing bits expected at ``similarity`` are then
-    verified by the Jaccard similarity of their whole shingle sets. Null and empty texts are one class; a null ``doc_id``
-    names no component.
+    Texts of one set of shingles are a class. Two sets of at least ``similarity`` share one of their first shingles in any
+    common order, if each gives as many as it may lack and one more: these key the lists, whatever the sizes of sets and
+    corpus, so that no such pair is parted. In a list each member is first linked to one other, and these links are verified
+    by the Jaccard similarity of the whole sets. One link a member and list is tried.
+    Sets of ``SKETCHED`` shingles or more are held apart beforehand if their sketches of 128 bits differ in over
+    ``SKETCH_BITS``; about 20 differ at a similarity of 0.8. Null and empty texts are one class; a null ``doc_id`` names no
+    component.
     """
+    shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, words))
 
     def step(batch):
         known: dict = {}
@@ -298,48 +340,28 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
         for doc_id, text in zip(batch["doc_id"], batch["text"]):
             if text not in known:
                 h = shingle_hashes(text, words, distinct=True)
-                known[text] = (xxhash.xxh128_digest(h.tobytes()), len(h), wide_fingerprint(h).tobytes(), signed(fingerprint(mix64(h, WIDE_WORDS))))
+                sketch = [signed(fingerprint(mix64(h, k))) for k in range(SKETCH_WORDS)]
+                known[text] = (xxhash.xxh128_digest(h.tobytes()), len(h), prefix_of(h, similarity, *shared.value).tobytes(), *sketch)
             rows.append((doc_id, *known[text]))
-        return columns_of(rows, ("doc_id", "shingles", "n", "fp", "sketch"))
+        return columns_of(rows, ("doc_id", "shingles", "n", "first", "s0", "s1"))
 
     kind = dict(docs.dtypes)["doc_id"]
-    prints = materialize(map_batches(docs.select("doc_id", "text"), lambda: step, f"doc_id {kind}, shingles binary, n long, fp binary, sketch long"), "wide-prints")
-    classes = materialize(prints.groupBy("shingles").agg(F.min("doc_id").alias("rep"), F.min("fp").alias("fp"), F.min("sketch").alias("sketch")).where("rep IS NOT NULL"), "wide-classes")
-    n = classes.count()
-    size = 2 if n <= 1 << 22 else 3
-    lists = 80 if size == 2 else 256
-    bits = 64 * WIDE_WORDS
+    prints = materialize(map_batches(docs.select("doc_id", "text"), lambda: step, f"doc_id {kind}, shingles binary, n int, first binary, s0 long, s1 long"), "prints")
+    merged = [F.min(c).alias(c) for c in ("n", "first", "s0", "s1")]
+    classes = materialize(prints.groupBy("shingles").agg(F.min("doc_id").alias("rep"), *merged).where("rep IS NOT NULL"), "print-classes")
+    shards = max(1, int(classes.agg(F.sum(F.length("first") / 8)).first()[0] or 0) // 200_000)
+    names = ("rep", "n", "s0", "s1", "joined")
 
     def key_rows(batch):
-        if not batch["rep"]:
-            return {c: [] for c in ("key", "rep", "sketch")}
-        fp = np.stack([np.frombuffer(x, np.uint8) for x in batch["fp"]]).astype(np.int64)
-        rng = np.random.default_rng(SEED)
-        keys = np.zeros((len(fp), lists), np.int64)
-        for j in range(lists):
-            at = rng.choice(bits // 8, size, replace=False)
-            keys[:, j] = j
-            for p in at.tolist():
-                keys[:, j] = (keys[:, j] << 8) | fp[:, p]
-        return {"key": keys.ravel(), "rep": np.repeat(np.array(batch["rep"], np.int64), lists), "sketch": np.repeat(np.array(batch["sketch"], np.int64), lists)}
-
-    keyed = map_batches(classes.select("rep", "fp", "sketch"), lambda: key_rows, "key long, rep long, sketch long")
-    shards = max(1, n * lists // 200_000)
-    dealt = keyed.withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
-    pairs = group_batches(dealt, "shard", _leaders(SURE_BITS, SKETCH_BITS), "a long, b long").distinct()
-    share = differing_share(similarity)
-    most = int(bits * share + SLACK * (bits * share * (1 - share)) ** 0.5)
-
-    def close(batch):
-        if not batch["a"]:
-            return {"a": [], "b": []}
-        x, y = (np.stack([np.frombuffer(v, np.uint64) for v in batch[c]]) for c in ("fa", "fb"))
-        keep = np.flatnonzero(np.bitwise_count(x ^ y).sum(axis=1) <= most).tolist()
-        return {c: [batch[c][i] for i in keep] for c in ("a", "b")}
+        tokens = [np.frombuffer(x, np.int64) for x in batch["first"]]
+        sizes = [len(x) for x in tokens]
+        out = {c: np.repeat(np.array(batch[c], np.int32 if c == "n" else np.int64), sizes) for c in names}
+        return {**out, "key": np.concatenate([np.zeros(0, np.int64), *tokens]), "at": np.concatenate([np.zeros(0, np.int32), *(np.arange(x, dtype=np.int32) for x in sizes)])}
 
-    fps = classes.select("rep", "fp")
-    joined = pairs.join(fps.select(F.col("rep").alias("a"), F.col("fp").alias("fa")), "a").join(fps.select(F.col("rep").alias("b"), F.col("fp").alias("fb")), "b")
-    near = materialize(map_batches(joined.select("a", "b", "fa", "fb"), lambda: close, "a long, b long"), "near-pairs")
+    def candidates(members: DataFrame, every: bool) -> DataFrame:
+        keyed = map_batches(members.select("first", *names), lambda: key_rows, "key long, at int, rep long, n int, s0 long, s1 long, joined long")
+        dealt = keyed.withColumn("shard", F.pmod(F.xxhash64("key"), F.lit(shards)))
+        return group_batches(dealt, "shard", _candidates(similarity, every), "a long, b long").distinct()
 
     def shingle_sets(batch):
         rows = []
@@ -348,13 +370,6 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
             rows.append((doc_id, xxhash.xxh128_digest(h), h))
         return columns_of(rows, ("rep", "shingles", "own"))
 
-    nodes = materialize(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), "near-nodes")
-    held = maybe_in(nodes, "doc_id")
-    # dealt anew in between, so that a task needs one worker at a time; about the copies' texts move
-    wanted = docs.select("doc_id", "text").where(held(F.col("doc_id"))).repartition("doc_id")
-    sets = map_batches(wanted, lambda: shingle_sets, "rep long, shingles binary, own binary")
-    sets = sets.join(nodes.withColumnRenamed("doc_id", "rep"), "rep", "left_semi").join(classes.select("rep", "shingles"), ["rep", "shingles"], "left_semi").dropDuplicates(["rep"])
-
     def verify(batch):
         keep = []
         for i, (x, y) in enumerate(zip(batch["xa"], batch["xb"])):
@@ -363,12 +378,26 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
                 keep.append(i)
         return {c: [batch[c][i] for i in keep] for c in ("a", "b")}
 
-    sets = materialize(sets.select("rep", "own"), "shingle-sets")
-    joined = near.join(sets.select(F.col("rep").alias("a"), F.col("own").alias("xa")), "a").join(sets.select(F.col("rep").alias("b"), F.col("own").alias("xb")), "b")
-    found = components(map_batches(joined.select("a", "b", "xa", "xb"), lambda: verify, "a long, b long"))
+    def verified(near: DataFrame) -> DataFrame:
+        nodes = materialize(near.select(F.col("a").alias("doc_id")).union(near.select("b")).distinct(), "near-nodes")
+        held = maybe_in(nodes, "doc_id")
+        # dealt anew in between, so that a task needs one worker at a time; about the copies' texts move
+        wanted = docs.select("doc_id", "text").where(held(F.col("doc_id"))).repartition("doc_id")
+        sets = map_batches(wanted, lambda: shingle_sets, "rep long, shingles binary, own binary")
+        sets = sets.join(nodes.withColumnRenamed("doc_id", "rep"), "rep", "left_semi").join(classes.select("rep", "shingles"), ["rep", "shingles"], "left_semi").dropDuplicates(["rep"])
+        sets = materialize(sets.select("rep", "own"), "shingle-sets")
+        joined = near.join(sets.select(F.col("rep").alias("a"), F.col("own").alias("xa")), "a").join(sets.select(F.col("rep").alias("b"), F.col("own").alias("xb")), "b")
+        out = materialize(map_batches(joined.select("a", "b", "xa", "xb"), lambda: verify, "a long, b long"), "near-links")
+        for done in (nodes, sets):
+            discard(done)
+        return out
+
+    tried = materialize(candidates(classes.withColumn("joined", F.col("rep").cast("long")), False), "near-pairs")
+    links_ = verified(tried)
+    found = components(links_)
     ids = classes.join(found, classes["rep"] == found["node"], "left").select("shingles", F.coalesce("component", "rep").alias("component_id"))
     out = materialize(prints.join(ids, "shingles", "left").select("doc_id", "component_id"), "near-copies")
-    for done in (prints, classes, near, nodes, sets):
+    for done in (prints, classes, tried, links_):
         discard(done)
     return out
 

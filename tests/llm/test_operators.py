@@ -366,6 +366,40 @@ def test_near_copies_by_jaccard(spark):
     assert all(want[got[k]] == want[k] for k in range(len(rows)))  # nothing is joined that is not linked
 
 
+def near_copy_cases():
+    """Families below the threshold with true copies of larger ids, sets of few shingles, and long texts at about the threshold."""
+    g = random.Random(12)
+    word = lambda: f"q{g.randrange(10**7)}"
+    rows = []
+    for _ in range(25):
+        base = [word() for _ in range(304)]
+        for swaps in (9, 9, 9, 9, 9, 4):
+            w = list(base)
+            for at in g.sample(range(30), swaps) if swaps == 9 else range(60, 60 + 5 * swaps, 5):
+                w[at * 10 if swaps == 9 else at] = word()
+            rows.append(" ".join(w))
+        rows.append(" ".join(base))
+    for n in (8, 9, 12, 17, 24):
+        for _ in range(30):
+            w = [word() for _ in range(n)]
+            rows += [" ".join(w), " ".join([*w, word()])]
+    for _ in range(60):
+        w = [word() for _ in range(504)]
+        rows.append(" ".join(w))
+        for at in range(11):
+            w[at * 44] = word()
+        rows.append(" ".join(w))
+    return rows
+
+
+def test_near_copies_lose_no_pair(spark):
+    rows = near_copy_cases()
+    sets = [set(simhash.shingle_hashes(t, 5, True).tolist()) for t in rows]
+    linked = [(a, b) for a, b in combinations(range(len(rows)), 2) if b - a < 7 and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_copies(frame(spark, list(enumerate(rows)))).collect()}
+    assert len(linked) > 200 and [got[k] for k in range(len(rows))] == groups(len(rows), linked)
+
+
 # Quality
 
 
