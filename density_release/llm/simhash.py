@@ -327,8 +327,8 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
     Texts of one set of shingles are a class. Two sets of at least ``similarity`` share one of their first shingles in any
     common order, if each gives as many as it may lack and one more: these key the lists, whatever the sizes of sets and
     corpus, so that no such pair is parted. In a list each member is first linked to one other, and these links are verified
-    by the Jaccard similarity of the whole sets. One link a member and list is tried.
-    Sets of ``SKETCHED`` shingles or more are held apart beforehand if their sketches of 128 bits differ in over
+    by the Jaccard similarity of the whole sets. Then all pairs of the lists that verified links have not joined are
+    verified too. Sets of ``SKETCHED`` shingles or more are held apart beforehand if their sketches of 128 bits differ in over
     ``SKETCH_BITS``; about 20 differ at a similarity of 0.8. Null and empty texts are one class; a null ``doc_id`` names no
     component.
     """
@@ -395,9 +395,13 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
     tried = materialize(candidates(classes.withColumn("joined", F.col("rep").cast("long")), False), "near-pairs")
     links_ = verified(tried)
     found = components(links_)
+    members = classes.join(found, classes["rep"] == found["node"], "left").withColumn("joined", F.coalesce("component", "rep").cast("long"))
+    rest = materialize(candidates(members, True).join(tried, ["a", "b"], "left_anti"), "rest-pairs")
+    if rest.head(1):
+        found = components(links_.unionByName(verified(rest)))
     ids = classes.join(found, classes["rep"] == found["node"], "left").select("shingles", F.coalesce("component", "rep").alias("component_id"))
     out = materialize(prints.join(ids, "shingles", "left").select("doc_id", "component_id"), "near-copies")
-    for done in (prints, classes, tried, links_):
+    for done in (prints, classes, tried, links_, rest):
         discard(done)
     return out
 

@@ -400,6 +400,20 @@ def test_near_copies_lose_no_pair(spark):
     assert len(linked) > 200 and [got[k] for k in range(len(rows))] == groups(len(rows), linked)
 
 
+def test_near_copies_beyond_the_first_candidate():
+    """A member whose first candidate may fail is offered all others of its list that are not joined with it yet."""
+    import pyarrow as pa
+
+    for size in (3, 70):  # lists compared by lags, and leader by leader
+        ids = list(range(10, 10 + size))
+        same = {"key": [5] * size, "rep": ids, "n": [100] * size, "at": [0] * size, "s0": [1] * size, "s1": [2] * size}
+        pairs = lambda every, joined: set(zip(*simhash._candidates(0.8, every)(pa.table({**same, "joined": joined})).values()))  # noqa: B023, E731
+        assert pairs(False, ids) == {(10, k) for k in ids[1:]}
+        assert pairs(True, ids) == set(combinations(ids, 2))
+        assert pairs(True, [10, 10, *ids[2:]]) == set(combinations(ids, 2)) - {(10, 11)}
+        assert pairs(True, [10] * size) == set()
+
+
 # Quality
 
 
