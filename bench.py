@@ -14,7 +14,7 @@ CPUS = int(os.environ.get("BENCH_CPUS", "8"))
 def main() -> None:
     from density_release.baselines.releases import NAMES, release_baseline
     from density_release.denoise.training import TrainSpec, denoise, train
-    from density_release.functions.privacy import Privacy
+    from density_release.functions.privacy import Ledger, Privacy
     from density_release.operators.bounding import bound_contributions
     from density_release.operators.histogram import cells_of, from_frames
     from density_release.operators.selection import BandRule
@@ -25,26 +25,26 @@ def main() -> None:
 
     spark = local_session(CPUS)
     spark.sparkContext.setLogLevel("ERROR")
-    domain, privacy = domain_of("w2", 128), Privacy(1.0)
+    domain, privacy, ledger = domain_of("w2", 128), Privacy(1.0), Ledger.for_evaluation()
 
     def drain(df) -> None:
         df.write.format("noop").mode("overwrite").save()
 
     records = events_mobility(spark, SF_DIR)
     truth = written(cells_of(records, domain), "truth")
-    stage = release_spectrum(records, domain, privacy, BandRule(), cells=truth)
+    stage = release_spectrum(records, domain, privacy, BandRule(), ledger=ledger, cells=truth)
     fit = train(stage.frames, stage.band, TrainSpec(epochs=60), domain.T)
     released = written(reconstruct(stage), "released")
     runs = {
         "count_w2_h128": lambda: drain(cells_of(events_mobility(spark, SF_DIR), domain)),
         "count_w3_h50": lambda: drain(cells_of(ship_months(spark, SF_DIR), domain_of("w3", 50))),
         "bound_k9_w2": lambda: drain(bound_contributions(events_mobility(spark, SF_DIR), 9)),
-        "spectrum_and_band": lambda: release_spectrum(truth, domain, privacy, BandRule(), cells=truth),
+        "spectrum_and_band": lambda: release_spectrum(truth, domain, privacy, BandRule(), ledger=ledger, cells=truth),
         "reconstruct": lambda: drain(reconstruct(stage)),
         "train_full_60_epochs": lambda: train(stage.frames, stage.band, TrainSpec(epochs=60), domain.T),
         "publish_full": lambda: drain(from_frames(denoise(stage.frames, fit), domain)),
         "evaluate_three_tasks": lambda: evaluate(truth, released, domain).collect(),
-        **{f"publish_{n}": lambda n=n: drain(release_baseline(n, truth, domain, privacy)) for n in NAMES},
+        **{f"publish_{n}": lambda n=n: drain(release_baseline(n, truth, domain, privacy, ledger=ledger)) for n in NAMES},
     }
     found = {}
     for name, run in runs.items():

@@ -176,14 +176,28 @@ def aligned_boxes(H: int, Q: int) -> list[tuple[int, int, int, int]]:
     return out
 
 
-def multiplicative_weights(x, g, rho, sens=1.0, eps=1.0, noise="gaussian", total=None, rounds=10, replays=20, **_):
-    """Pick the worst box by the exponential mechanism, measure it, reweight, average the rounds."""
+def query_boxes(H: int, Q: int, family: str = "aligned", count: int = 500) -> list[tuple[int, int, int, int]]:
+    """Half-open boxes ``i0, i1, j0, j1`` of a query family, fixed before the data; the whole frame is in each."""
+    whole = [(0, H, 0, Q)]
+    if family == "marginals":
+        return whole + [(i, i + 1, 0, Q) for i in range(H)] + [(0, H, j, j + 1) for j in range(Q)]
+    if family == "cells":
+        return whole + [(i, i + 1, j, j + 1) for i in range(H) for j in range(Q)]
+    if family == "random":
+        r = np.random.default_rng((H, Q, count))
+        a, b = np.sort(r.integers(0, H + 1, (count, 2)), axis=1), np.sort(r.integers(0, Q + 1, (count, 2)), axis=1)
+        return whole + [(int(p), int(q), int(s), int(t)) for (p, q), (s, t) in zip(a, b) if p < q and s < t]
+    return aligned_boxes(H, Q)
+
+
+def multiplicative_weights(x, g, rho, sens=1.0, eps=1.0, noise="gaussian", total=None, rounds=10, replays=20, family="aligned", **_):
+    """Pick the worst box of the family by the exponential mechanism, measure it, reweight, average the rounds."""
     H, Q = x.shape
     if total is None:
         total = max(1.0, float(x.sum() + draw(g, (), 0.05 * rho, sens, noise, 0.05 * eps)))
         rho, eps = 0.95 * rho, 0.95 * eps
     total = max(1.0, float(total))
-    boxes = np.array(aligned_boxes(H, Q))
+    boxes = np.array(query_boxes(H, Q, family))
 
     def sums(y):
         c = np.zeros((H + 1, Q + 1))
@@ -207,42 +221,51 @@ def multiplicative_weights(x, g, rho, sens=1.0, eps=1.0, noise="gaussian", total
     return mean / rounds
 
 
-def kmeans(points: np.ndarray, k: int, g: np.random.Generator, rounds: int = 8) -> tuple[np.ndarray, np.ndarray]:
-    """Centres and labels; starts from spread quantiles of the mean, so it is deterministic but for ties."""
-    k = min(k, len(points))
-    order = np.argsort(points.mean(axis=1), kind="stable")
-    centres = points[order[np.linspace(0, len(points) - 1, k).astype(int)]].copy()
-    label = np.zeros(len(points), int)
-    for _ in range(rounds):
-        for at in range(0, len(points), 4096):
-            part = points[at : at + 4096]
-            label[at : at + 4096] = ((centres**2).sum(axis=1)[None] - 2 * part @ centres.T).argmin(axis=1)
-        n = np.bincount(label, minlength=k)
-        for d in range(points.shape[1]):
-            s = np.bincount(label, weights=points[:, d], minlength=k)
-            centres[:, d] = np.where(n > 0, s / np.maximum(n, 1), centres[:, d])
-    return centres, label
+def patches(x: np.ndarray, side: int) -> np.ndarray:
+    """Square patches of a frame as rows; the frame is continued beyond its edge."""
+    h, q = -(-x.shape[0] // side), -(-x.shape[1] // side)
+    pad = np.pad(x, ((0, h * side - x.shape[0]), (0, q * side - x.shape[1])), mode="edge")
+    return pad.reshape(h, side, q, side).transpose(0, 2, 1, 3).reshape(-1, side * side)
+
 
+def unpatch(rows: np.ndarray, H: int, Q: int, side: int) -> np.ndarray:
+    h, q = -(-H // side), -(-Q // side)
+    return rows.reshape(h, q, side, side).transpose(0, 2, 1, 3).reshape(h * side, q * side)[:H, :Q]
 
-def codebook_clean(noisy: dict[int, np.ndarray], sides=(2, 4, 8), codes: int = 64) -> dict[int, np.ndarray]:
-    """Patches of all noisy slices replaced by learned codes at several resolutions, averaged by inverse residual variance.
 
-    A stand-in for a vector-quantising autoencoder: no deep-learning library is at hand, so codes come from k-means.
+def kmeans_frames(frames, H: int, Q: int, side: int, k: int, rounds: int = 8) -> tuple[np.ndarray, float]:
+    """Codes of the patches of all frames, and the mean squared residual of a patch's cells. One job a round.
+
+    Starts from spread quantiles of the patch means; each frame sends one row of sums, so rounds cost frames x codes numbers.
     """
-    ts = sorted(noisy)
-    H, Q = noisy[ts[0]].shape
-    total, weight = {t: np.zeros((H, Q)) for t in ts}, 0.0
-    for side in sides:
-        h, q = -(-H // side) * side, -(-Q // side) * side
-        pads = np.stack([np.pad(noisy[t], ((0, h - H), (0, q - Q)), mode="edge") for t in ts])
-        pts = pads.reshape(len(ts), h // side, side, q // side, side).transpose(0, 1, 3, 2, 4).reshape(-1, side * side)
-        centres, label = kmeans(pts, codes, np.random.default_rng(0))
-        w = 1.0 / max(1e-12, float(((pts - centres[label]) ** 2).mean()))
-        back = centres[label].reshape(len(ts), h // side, q // side, side, side).transpose(0, 1, 3, 2, 4).reshape(len(ts), h, q)
-        for n, t in enumerate(ts):
-            total[t] += w * back[n, :H, :Q]
-        weight += w
-    return {t: y / weight for t, y in total.items()}
+
+    def spread(t, body):
+        points = patches(body.reshape(H, Q), side)
+        order = np.argsort(points.mean(axis=1), kind="stable")
+        return points[order[np.linspace(0, len(points) - 1, min(k, len(points))).astype(int)]]
+
+    def sums(centres):
+        def step(t, body):
+            points = patches(body.reshape(H, Q), side)
+            label = ((centres**2).sum(axis=1)[None] - 2 * points @ centres.T).argmin(axis=1)
+            n = np.bincount(label, minlength=len(centres))
+            total = np.stack([np.bincount(label, weights=points[:, d], minlength=len(centres)) for d in range(side * side)], axis=1)
+            return np.concatenate((n, total.ravel(), [((points - centres[label]) ** 2).sum(), points.size]))
+
+        return step
+
+    from density_release.operators.histogram import map_frames
+
+    rows = lambda step: np.concatenate([np.array(r["body"])[None] for r in sorted(map_frames(frames, step).collect(), key=lambda r: r["t"])])
+    points = rows(spread).reshape(-1, side * side)
+    order = np.argsort(points.mean(axis=1), kind="stable")
+    centres = points[order[np.linspace(0, len(points) - 1, min(k, len(points))).astype(int)]].copy()
+    for _ in range(rounds):
+        found = rows(sums(centres)).sum(axis=0)
+        n, total = found[: len(centres)], found[len(centres) : -2].reshape(len(centres), -1)
+        centres = np.where(n[:, None] > 0, total / np.maximum(n, 1)[:, None], centres)
+    found = rows(sums(centres))[:, -2:].sum(axis=0)
+    return centres, float(found[0] / max(1.0, found[1]))
 
 
 PER_SLICE = {"cellwise": cellwise, "uniform_grid": uniform_grid, "adaptive_grid": adaptive_grid, "striped_hierarchy": striped_hierarchy, "sorted_clusters": sorted_clusters, "multiplicative_weights": multiplicative_weights}

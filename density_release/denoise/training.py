@@ -18,7 +18,8 @@ from density_release.denoise.geometry import Band, cv_estimate, recorrupt
 from density_release.denoise.models import MODELS, optimal_gain, score_gain
 from density_release.functions.noise import frame_generator
 
-FAST_CELLS = 20_000_000
+#: Up to this many cells of all slices an epoch costs less than a job: all epochs run in one task (12 MB of numbers).
+FAST_CELLS = 1_500_000
 
 
 @dataclass(frozen=True)
@@ -41,6 +42,7 @@ class TrainSpec:
     cv_gradient: str = "detached"
     lane: str = "auto"
     average: bool = True
+    keep_path: bool = False
     seed: bytes = field(default=b"training draws", repr=False)
 
     @property
@@ -111,6 +113,12 @@ class Trainer:
         ga, gb = sums[:, 4 : 4 + p].mean(axis=0), sums[:, 4 + p : 4 + 2 * p].mean(axis=0)
         loss = float(losses.mean())
         estimate = cv_estimate(loss, float(controls.mean()), self.c_mean, lam) if s.controlled else loss
+        if s.controlled and s.cv_gradient == "through_lambda":  # lambda is itself a function of the parameters
+            own = (sums[:, 4 : 4 + p] + sums[:, 4 + p : 4 + 2 * p]) / 2
+            c = controls.mean(axis=1)
+            slope = ((c - c.mean())[:, None] * (own - own.mean(axis=0))).mean(axis=0) / (self.c_var / 2)
+            shift = slope * (float(controls.mean()) - self.c_mean)
+            ga, gb = ga - shift, gb - shift
         g, v = (ga + gb) / 2, float(((ga - gb) ** 2).sum()) / 4
         eta = polyak_step(estimate, self.floor, g, v, s)
         flat = np.corrcoef(losses.ravel(), controls.ravel())[0, 1] if n > 1 and losses.std() > 0 and controls.std() > 0 else 0.0
@@ -149,19 +157,22 @@ class TrainResult:
     history: list[dict]
     band: Band
     spec: TrainSpec
+    path: list[np.ndarray] = field(default_factory=list)  # the parameters after each epoch, if asked for
 
 
 def _blocks(table: pa.Table, band: Band) -> dict[int, np.ndarray]:
     return {t: np.asarray(b).reshape(band.H, band.Q)[: band.U, : band.V] for t, b in zip(table["t"].to_pylist(), (table["body"][k].values.to_numpy(zero_copy_only=False) for k in range(table.num_rows)))}
 
 
-def run_epochs(trainer: Trainer, blocks: dict[int, np.ndarray]) -> tuple[np.ndarray, list[dict]]:
-    """All epochs over blocks in memory."""
+def run_epochs(trainer: Trainer, blocks: dict[int, np.ndarray], path: list | None = None) -> tuple[np.ndarray, list[dict]]:
+    """All epochs over blocks in memory; ``path`` collects the parameters."""
     spec, theta = trainer.spec, trainer.model.start()
     if spec.objective == "score":
         return score_gain(np.stack([blocks[t] for t in sorted(blocks)]), trainer.band.sigma).ravel(), []
     lam = spec.lam_fixed if spec.lam == "fixed" else trainer.pilot(theta, blocks) if spec.controlled else 0.0
-    history, path = [], [theta]
+    path = [] if path is None else path
+    path.append(theta)
+    history = []
     for epoch in range(spec.epochs):
         sums = np.stack([trainer.frame_step(theta, t, blocks[t], blocks.get(t - 1), blocks.get(t + 1), epoch) for t in sorted(blocks)])
         theta, row = trainer.update(theta, sums, lam)
@@ -183,30 +194,39 @@ def train(frames: DataFrame, band: Band, spec: TrainSpec, slices: int) -> TrainR
         return TrainResult(np.zeros(0), [], band, spec)
     fast = spec.lane == "fast" or (spec.lane == "auto" and slices * band.H * band.Q <= FAST_CELLS) or spec.objective == "score"
     if fast:
-        schema = pa.schema([("theta", pa.list_(pa.float64())), ("history", pa.list_(pa.list_(pa.float64())))])
+        schema = pa.schema([("theta", pa.list_(pa.float64())), ("history", pa.list_(pa.list_(pa.float64()))), ("path", pa.list_(pa.list_(pa.float64())))])
         names = ("epoch", "loss", "cv_loss", "rho", "lam", "grad2", "v", "eta")
 
         def whole(table: pa.Table) -> pa.Table:
-            theta, history = run_epochs(trainer, _blocks(table, band))
-            return pa.Table.from_pydict({"theta": [theta], "history": [[[float(h[n]) for n in names] for h in history]]}, schema=schema)
+            path: list = []
+            theta, history = run_epochs(trainer, _blocks(table, band), path)
+            return pa.Table.from_pydict({"theta": [theta], "history": [[[float(h[n]) for n in names] for h in history]], "path": [path if spec.keep_path else []]}, schema=schema)
 
         from pyspark.sql import functions as F
 
-        row = frames.select("t", "body", F.lit(0).alias("one")).groupBy("one").applyInArrow(whole, "theta array<double>, history array<array<double>>").first()
-        return TrainResult(np.array(row["theta"], float), [dict(zip(names, h)) for h in row["history"]], band, spec)
+        row = frames.select("t", "body", F.lit(0).alias("one")).groupBy("one").applyInArrow(whole, "theta array<double>, history array<array<double>>, path array<array<double>>").first()
+        return TrainResult(np.array(row["theta"], float), [dict(zip(names, h)) for h in row["history"]], band, spec, [np.array(x) for x in row["path"]])
     return _distributed(frames, trainer)
 
 
-def _distributed(frames: DataFrame, trainer: Trainer) -> TrainResult:
-    """One job for each epoch: parameters broadcast, one row of sums for each slice comes back."""
-    from pyspark.sql import Window
+def with_neighbours(frames: DataFrame) -> DataFrame:
+    """Each frame with those of the slices before and after it, by equi-joins on the slice: no task holds more than three frames."""
     from pyspark.sql import functions as F
 
+    base = frames.select("t", "body")
+    before = base.select((F.col("t") + 1).cast("int").alias("t"), F.col("body").alias("before"))
+    after = base.select((F.col("t") - 1).cast("int").alias("t"), F.col("body").alias("after"))
+    return base.join(before, "t", "left").join(after, "t", "left")
+
+
+def _distributed(frames: DataFrame, trainer: Trainer) -> TrainResult:
+    """One job for each epoch: parameters broadcast, one row of sums for each slice comes back."""
     spec, band, sc = trainer.spec, trainer.band, frames.sparkSession.sparkContext
     near = frames
     if not trainer.model.spectral:
-        w = Window.orderBy("t")  # at most one row for each slice
-        near = frames.withColumn("before", F.lag("body").over(w)).withColumn("after", F.lead("body").over(w))
+        from density_release.plans.pipeline import written
+
+        near = written(with_neighbours(frames), "neighbours")  # read once for each epoch
     schema = pa.schema([("t", pa.int32()), ("sums", pa.list_(pa.float64()))])
 
     def cut(column, k):
@@ -246,7 +266,7 @@ def _distributed(frames: DataFrame, trainer: Trainer) -> TrainResult:
         path.append(theta)
         history.append({"epoch": epoch, **row})
         lam = trainer.next_lambda(lam, sums, epoch)
-    return TrainResult(tail_mean(spec, path), history, band, spec)
+    return TrainResult(tail_mean(spec, path), history, band, spec, path if spec.keep_path else [])
 
 
 def closed_form_gain(frames: DataFrame, band: Band, alpha: float = 1.0) -> np.ndarray:
@@ -263,16 +283,12 @@ def closed_form_gain(frames: DataFrame, band: Band, alpha: float = 1.0) -> np.nd
 
 def denoise(frames: DataFrame, result: TrainResult, mode: str = "single", draws: int = 8) -> DataFrame:
     """Frames of cells from noisy coefficient frames by one forward pass, or the mean over recorrupted inputs."""
-    from pyspark.sql import Window
-    from pyspark.sql import functions as F
-
     band, theta, spec = result.band, result.theta, result.spec
     trainer = Trainer(band, spec, 1)
     model = trainer.model
     near = frames.select("t", "body")
     if not model.spectral:
-        w = Window.orderBy("t")
-        near = near.withColumn("before", F.lag("body").over(w)).withColumn("after", F.lead("body").over(w))
+        near = with_neighbours(frames)
     schema = pa.schema([("t", pa.int32()), ("body", pa.list_(pa.float64()))])
 
     def run(batches):

@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import json
 import math
+import os
+import secrets
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -78,7 +81,8 @@ class Ledger:
     """Charges against a budget. Steps add up by basic composition or as zero-concentrated privacy.
 
     A release id is bound to a fingerprint of its inputs; using it again with another fingerprint is refused, since equal noise on
-    different data would cancel.
+    different data would cancel. Every release, of any method and stream, takes one. With a ``path`` (the curator's own file, not
+    the executors') each charge is on disk before any noise is drawn, and ``Ledger.load`` goes on from there.
     """
 
     eps: float
@@ -86,6 +90,35 @@ class Ledger:
     mode: str = "basic"
     rows: list[tuple[str, float, float]] = field(default_factory=list)
     used: dict[str, str] = field(default_factory=dict)
+    path: str | None = None
+
+    @classmethod
+    def load(cls, path: str) -> Ledger:
+        with open(path) as f:
+            found = json.load(f)
+        return cls(found["eps"], found["delta"], found["mode"], [tuple(r) for r in found["rows"]], found["used"], path)
+
+    @classmethod
+    def for_evaluation(cls) -> Ledger:
+        """Records charges and refuses none: only for comparisons on data that is public anyway, such as test tables."""
+        return cls(math.inf, math.inf)
+
+    def _save(self) -> None:
+        if self.path:
+            with open(self.path + ".new", "w") as f:
+                json.dump({"eps": self.eps, "delta": self.delta, "mode": self.mode, "rows": self.rows, "used": self.used}, f)
+                f.flush()
+                os.fsync(f.fileno())
+            os.replace(self.path + ".new", self.path)
+
+    def charge(self, release_id: str, fingerprint: str, label: str, eps: float, delta: float) -> None:
+        """Bind and spend in one step. A release repeated as it was costs nothing: its noise is the same."""
+        if self.used.get(release_id) == fingerprint:
+            return
+        if release_id in self.used:
+            raise ValueError(f"release id {release_id} was used for other data or parameters")
+        self.spend(label, eps, delta)
+        self.bind(release_id, fingerprint)
 
     def spend(self, label: str, eps: float, delta: float, parallel: bool = False) -> None:
         """Charge before the noise is drawn; ``parallel`` steps on disjoint reports count once for their label."""
@@ -95,6 +128,7 @@ class Ledger:
         if e > self.eps * (1 + 1e-9) or d > self.delta * (1 + 1e-9):
             raise ValueError(f"budget exceeded by {label}")
         self.rows.append((label, eps, delta))
+        self._save()
 
     def total(self, extra: tuple[float, float] | None = None) -> tuple[float, float]:
         steps = [r[1:] for r in self.rows] + ([extra] if extra else [])
@@ -106,6 +140,7 @@ class Ledger:
     def bind(self, release_id: str, fingerprint: str) -> None:
         if self.used.setdefault(release_id, fingerprint) != fingerprint:
             raise ValueError(f"release id {release_id} was used for other data or parameters")
+        self._save()
 
     def table(self) -> list[tuple[str, float, float]]:
         return list(self.rows)
@@ -113,7 +148,7 @@ class Ledger:
 
 @dataclass(frozen=True)
 class Privacy:
-    """Privacy parameters of a release; ``secret`` keys the noise and is never printed."""
+    """Privacy parameters of a release; ``secret`` keys the noise and is never printed. Unless given it is fresh for each object."""
 
     eps: float
     delta: float = 1e-5
@@ -121,7 +156,7 @@ class Privacy:
     k: int | None = None
     calibration: str = "classic"
     noise: str = "gaussian"
-    secret: bytes = field(default=b"test only", repr=False)
+    secret: bytes = field(default_factory=lambda: secrets.token_bytes(32), repr=False)
     distinct_cells: bool = False
 
     def sensitivity(self, H: int, Q: int, U: int | None = None, V: int | None = None) -> float:

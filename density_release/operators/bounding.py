@@ -10,11 +10,12 @@ def bound_contributions(records: DataFrame, k: int, seed: int = 0, how: str = "h
     """At most ``k`` rows of each ``uid``.
 
     ``hash_sample`` keeps the rows of the smallest keyed digests of ``rid``, a uniform sample that does not depend on the plan;
-    ``earliest`` the first by time; ``distinct_cell`` a sample of at most one report for each user and cell. Catalyst puts a group
+    ``earliest`` the first by time; ``distinct_cell`` a sample of at most one report for each user and cell of snapped records, as
+    ``uid, t, i, j, rid``. Catalyst puts a group
     limit before the shuffle, so a heavy user sends at most k rows from each task.
     """
     if how == "distinct_cell":
-        records = records.dropDuplicates(["uid", "t", "i", "j"])
+        records = records.groupBy("uid", "t", "i", "j").agg(F.min("rid").alias("rid"))  # the least id: the same report on every retry
     if order is None:
         order = [F.col("t"), F.col("rid")] if how == "earliest" else [F.xxhash64("rid", F.lit(seed)), F.col("rid")]
     ranked = records.withColumn("_rank", F.row_number().over(Window.partitionBy("uid").orderBy(*order)))

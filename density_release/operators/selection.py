@@ -27,14 +27,16 @@ def band_energy(coef: DataFrame, sigma: float) -> DataFrame:
     return coef.groupBy("u", "v").agg((F.sum(F.col("theta") * F.col("theta")) / F.lit(sigma**2)).alias("energy"))
 
 
-def frame_energy(frames: DataFrame, Q: int, sigma: float) -> DataFrame:
-    """``band_energy`` from frames."""
-    flat = frames.select(F.posexplode("body").alias("at", "x")).groupBy("at").agg((F.sum(F.col("x") * F.col("x")) / F.lit(sigma**2)).alias("energy"))
+def frame_energy(frames: DataFrame, Q: int, sigma: float, noise: str = "gaussian") -> DataFrame:
+    """``band_energy`` from frames. Under Laplace noise of scale sigma, twice the sum of lengths, chi-square with 2 T degrees."""
+    one = F.lit(2.0) * F.abs("x") / F.lit(sigma) if noise == "laplace" else F.col("x") * F.col("x") / F.lit(sigma**2)
+    flat = frames.select(F.posexplode("body").alias("at", "x")).groupBy("at").agg(F.sum(one).alias("energy"))
     return flat.select(F.expr(f"cast(at div {Q} AS INT)").alias("u"), F.expr(f"cast(at % {Q} AS INT)").alias("v"), "energy")
 
 
-def with_p(spectrum: DataFrame, T: int) -> DataFrame:
-    """Tail probability of each energy under noise alone, chi-square with T degrees."""
+def with_p(spectrum: DataFrame, T: int, noise: str = "gaussian") -> DataFrame:
+    """Tail probability of each energy under noise alone, chi-square with T degrees (2 T for ``frame_energy`` of Laplace noise)."""
+    T = 2 * T if noise == "laplace" else T
     if T % 2 == 0:
         return spectrum.withColumn("p", chi2_sf(F.col("energy"), T))
     from density_release.functions.udfs import chi2_sf_udf

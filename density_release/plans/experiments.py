@@ -9,6 +9,7 @@ from __future__ import annotations
 import json
 import sys
 import time
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -16,10 +17,12 @@ from pyspark.sql import functions as F
 
 from density_release.baselines.releases import NAMES, release_baseline, release_codebook_user
 from density_release.denoise.training import TrainSpec, denoise, train
-from density_release.functions.privacy import Privacy
+from density_release.functions.privacy import Ledger, Privacy
 from density_release.operators.histogram import cells_of, coarsen, densify, from_frames
 from density_release.operators.selection import BandRule
 from density_release.operators.spectrum import slice_corr, spatial_autocorr
+from density_release.plans import oracles
+from density_release.plans.oracles import PRIVACY, Q_BH, r6, rounded, with_ctes
 from density_release.plans.pipeline import band_frames, prepare_cells, reconstruct, release_full, release_spectrum, written
 from density_release.sources.views import VIEWS, domain_of
 from density_release.tasks.measures import evaluate, field_error, relative_error, sample_queries
@@ -30,6 +33,10 @@ FULL, FULL_GAIN = "full method", "full method, gain"
 SPEC, LIGHT = TrainSpec(model="conv", epochs=60), TrainSpec(objective="closed_form")
 
 
+#: Workloads compare methods on public test tables: charges are written down and none is refused.
+LEDGER = Ledger.for_evaluation()
+
+
 def union(parts: list[DataFrame]) -> DataFrame:
     return reduce(lambda a, b: a.unionByName(b), parts)
 
@@ -37,14 +44,16 @@ def union(parts: list[DataFrame]) -> DataFrame:
 def release_by(method: str, records: DataFrame, cells: DataFrame, domain, privacy: Privacy, rule: BandRule, spec: TrainSpec) -> DataFrame:
     """Released cells of any method by name from the same prepared cells."""
     if method == FULL:
-        return release_full(records, domain, privacy, rule, spec, cells=cells).cells
+        return release_full(records, domain, privacy, rule, spec, ledger=LEDGER, cells=cells).cells
     if method == FULL_GAIN:
-        return release_full(records, domain, privacy, BandRule("mask", rule.q), LIGHT, cells=cells).cells
+        return release_full(records, domain, privacy, BandRule("mask", rule.q), LIGHT, ledger=LEDGER, cells=cells).cells
     if method.startswith("stage A"):
-        return reconstruct(release_spectrum(records, domain, privacy, rule, cells=cells))
+        return reconstruct(release_spectrum(records, domain, privacy, rule, ledger=LEDGER, cells=cells))
     if method == "codebook" and privacy.adjacency == "user":
-        return release_codebook_user(records, domain, privacy, privacy.k)
-    return release_baseline(method, cells, domain, privacy)
+        return release_codebook_user(records, domain, privacy, privacy.k, ledger=LEDGER)
+    if method == "bayes_network":
+        return release_baseline(method, cells, domain, privacy, ledger=LEDGER, learn=True)
+    return release_baseline(method, cells, domain, privacy, ledger=LEDGER)
 
 
 def compare(spark: SparkSession, sf_dir: str, view: str, H: int, privacies: list[Privacy], methods: list[str], rule: BandRule | None = None, spec: TrainSpec = SPEC, n_queries: int = 1000) -> DataFrame:
@@ -66,25 +75,35 @@ def compare(spark: SparkSession, sf_dir: str, view: str, H: int, privacies: list
 METHODS = [*NAMES, "stage A", FULL_GAIN, FULL]
 
 
-def event_table(spark, sf_dir, view="w2", H=16, epsilons=(1.0,), methods=None):
-    return compare(spark, sf_dir, view, H, [Privacy(e) for e in epsilons], methods or METHODS)
+def event_table(spark, sf_dir, view="w2", H=16, epsilons=EPSILONS, methods=None, spec=SPEC):
+    """All methods at every budget."""
+    return compare(spark, sf_dir, view, H, [Privacy(e) for e in epsilons], methods or METHODS, spec=spec)
 
 
-def user_table(spark, sf_dir, view="w2", H=16, bounds=(9,), eps=3.0, methods=None):
-    return compare(spark, sf_dir, view, H, [Privacy(eps, adjacency="user", k=k) for k in bounds], methods or ["cellwise", "uniform_grid", "codebook", "stage A", FULL_GAIN, FULL])
+def user_table(spark, sf_dir, view="w2", H=16, bounds=BOUNDS, eps=3.0, methods=None, spec=SPEC):
+    """All methods at every bound on a user's reports."""
+    return compare(spark, sf_dir, view, H, [Privacy(eps, adjacency="user", k=k) for k in bounds], methods or METHODS, spec=spec)
 
 
 def training_curve(spark, sf_dir, H=16, epochs=8) -> DataFrame:
-    """Relative error after each epoch, for the covariance-aware objective and the plain one (evaluation only)."""
-    domain, privacy = domain_of("w2", H), Privacy(1.0)
-    truth = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
-    stage = release_spectrum(truth, domain, privacy, BandRule(), cells=truth)
-    queries, out = sample_queries(spark, domain, 500, 1), []
-    for name in ("cv_weighted", "plain_r2r"):
-        for n in sorted({1, 2, epochs // 2, epochs}):
-            fit = train(stage.frames, stage.band, TrainSpec(objective=name, epochs=n, average=False), domain.T)
-            y = from_frames(denoise(stage.frames, fit), domain)
-            out.append(relative_error(truth, y, queries).select(F.lit(name).alias("method"), F.lit(n).alias("epoch"), F.col("re").alias("value"), F.lit(float(fit.history[-1]["loss"])).alias("loss"), F.lit(float(fit.history[-1]["rho"])).alias("rho")))
+    """Relative error and loss after every epoch of one training, at event and user level, for the covariance-aware objective and
+    the plain one, and the codebook's as its codes are refined (evaluation only)."""
+    domain, out = domain_of("w2", H), []
+    records = VIEWS["w2"](spark, sf_dir)
+    truth = written(cells_of(records, domain), "truth")
+    queries = sample_queries(spark, domain, 500, 1)
+    for level, privacy in (("event", Privacy(1.0)), ("user", Privacy(3.0, adjacency="user", k=9))):
+        row = lambda name, n, y, loss, rho: relative_error(truth, y, queries).select(F.lit(level).alias("level"), F.lit(name).alias("method"), F.lit(n).alias("epoch"), F.col("re").alias("value"), F.lit(loss).alias("loss"), F.lit(rho).alias("rho"))  # noqa: B023, E731
+        cells = truth if level == "event" else written(prepare_cells(records, domain, privacy), "bounded")
+        stage = release_spectrum(records, domain, privacy, BandRule(), ledger=LEDGER, cells=cells)
+        for name in ("cv_weighted", "plain_r2r"):
+            fit = train(stage.frames, stage.band, TrainSpec(objective=name, epochs=epochs, average=False, keep_path=True), domain.T)
+            for n, theta in enumerate(fit.path[1:], 1):
+                y = from_frames(denoise(stage.frames, replace(fit, theta=theta)), domain)
+                out.append(row(name, n, y, float(fit.history[n - 1]["loss"]), float(fit.history[n - 1]["rho"])))
+        for n in (1, 2, 4, epochs):
+            y = release_baseline("codebook", cells, domain, privacy, ledger=LEDGER, rounds=n)
+            out.append(row("codebook", n, y, float("nan"), float("nan")))
     return union(out)
 
 
@@ -95,10 +114,13 @@ def run_times(spark, sf_dir, view="w2", H=16, methods=None) -> DataFrame:
     for m in methods or METHODS:
         began, trained = time.time(), 0.0
         if m == FULL:
-            stage = release_spectrum(cells, domain, privacy, BandRule(), cells=cells)
-            fit = train(stage.frames, stage.band, TrainSpec(epochs=20), domain.T)
+            stage = release_spectrum(cells, domain, privacy, BandRule(), ledger=LEDGER, cells=cells)
+            fit = train(stage.frames, stage.band, SPEC, domain.T)
             trained, began = time.time() - began, time.time()
             y = from_frames(denoise(stage.frames, fit), domain)
+        elif m == "codebook":  # its training is the refinement of the codes, which the call does before it returns
+            y = release_by(m, cells, cells, domain, privacy, BandRule(), LIGHT)
+            trained, began = time.time() - began, time.time()
         else:
             y = release_by(m, cells, cells, domain, privacy, BandRule(), LIGHT)
         y.write.format("noop").mode("overwrite").save()
@@ -132,30 +154,35 @@ def resolution(spark, sf_dir) -> DataFrame:
     return union(out)
 
 
-def heat_maps(spark, sf_dir, H=16, eps=0.5, methods=("cellwise", "uniform_grid", FULL_GAIN)) -> DataFrame:
-    """Released cells of each method for maps: ``method, t, i, j, y``."""
+def heat_maps(spark, sf_dir, H=16, eps=0.5, methods=None, path: str | None = None) -> DataFrame:
+    """Released cells of every method, and the true ones, for maps: ``method, t, i, j, y``; with a ``path``, CSV files by method."""
     domain = domain_of("w2", H)
     cells = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
-    return union([release_by(m, cells, cells, domain, Privacy(eps), BandRule("mask"), SPEC).select(F.lit(NAMES.get(m, m)).alias("method"), "t", "i", "j", "y") for m in methods])
+    true = densify(cells, domain).select(F.lit("truth").alias("method"), "t", "i", "j", F.col("n").cast("double").alias("y"))
+    out = union([true, *(release_by(m, cells, cells, domain, Privacy(eps), BandRule("mask"), SPEC).select(F.lit(NAMES.get(m, m)).alias("method"), "t", "i", "j", "y") for m in methods or METHODS)])
+    if path:
+        out.write.mode("overwrite").partitionBy("method").option("header", True).csv(path)
+        out = spark.read.option("header", True).schema("t int, i int, j int, y double, method string").csv(path).select("method", "t", "i", "j", "y")
+    return out
 
 
-def truncation(spark, sf_dir, H=16, eps=1.0) -> DataFrame:
+def truncation(spark, sf_dir, H=16, privacy=None, q=1e-3) -> DataFrame:
     """Noisy spectrum, which frequencies were selected, and whether they lie in the hull."""
     domain = domain_of("w2", H)
-    cells = cells_of(VIEWS["w2"](spark, sf_dir), domain)
-    stage = release_spectrum(cells, domain, Privacy(eps), BandRule(), cells=cells)
+    cells = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
+    stage = release_spectrum(cells, domain, privacy or Privacy(1.0), BandRule("hull", q), ledger=LEDGER, cells=cells)
     chosen = stage.selected.select("u", "v", F.lit(True).alias("selected"))
     return stage.spectrum.join(F.broadcast(chosen), ["u", "v"], "left").select("u", "v", "energy", "p", F.coalesce("selected", F.lit(False)).alias("selected"), ((F.col("u") < stage.U) & (F.col("v") < stage.V)).alias("in_hull"))
 
 
-def hull_fragility(spark, sf_dir, H=32, eps=1.0, levels=(1e-3, 5e-2)) -> DataFrame:
+def hull_fragility(spark, sf_dir, H=32, privacy=None, levels=(1e-3, 5e-2)) -> DataFrame:
     """Band and error of hull, robust hull and point mask as the test level moves."""
     domain = domain_of("w2", H)
     cells, rows = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth"), []
     for q in levels:
         for band in ("hull", "robust_hull", "mask"):
-            stage = release_spectrum(cells, domain, Privacy(eps), BandRule(band, q), cells=cells)
-            rows.append((band, q, stage.U, stage.V, stage.R, float(field_error(cells, reconstruct(stage), domain).first()["rmse"])))
+            stage = release_spectrum(cells, domain, privacy or Privacy(1.0), BandRule(band, q), ledger=LEDGER, cells=cells)
+            rows.append((band, q, stage.U, stage.V, stage.R, round(float(field_error(cells, reconstruct(stage), domain).first()["rmse"]), 6)))
     return spark.createDataFrame(rows, "band string, q double, band_u int, band_v int, selected int, rmse double")
 
 
@@ -168,7 +195,7 @@ def scale(spark, sf_dir, factors=(1, 10), H=32) -> DataFrame:
         began = time.time()
         cells = written(cells_of(many, domain), "truth")
         counted, began = time.time() - began, time.time()
-        stage = release_spectrum(cells, domain, Privacy(1.0), BandRule(), cells=cells)
+        stage = release_spectrum(cells, domain, Privacy(1.0), BandRule(), ledger=LEDGER, cells=cells)
         reconstruct(stage).write.format("noop").mode("overwrite").save()
         rows.append((int(f), int(cells.agg(F.sum("n")).first()[0]), counted, time.time() - began, stage.U, stage.V))
     return spark.createDataFrame(rows, "factor int, records long, count_s double, release_s double, band_u int, band_v int")
@@ -178,11 +205,11 @@ def ablations(spark, sf_dir, H=16, eps=1.0, epochs=20) -> DataFrame:
     """Denoisers, objectives and step rules on one spectral release: field error of each."""
     domain = domain_of("w2", H)
     cells = written(cells_of(VIEWS["w2"](spark, sf_dir), domain), "truth")
-    stage = release_spectrum(cells, domain, Privacy(eps), BandRule(), cells=cells)
+    stage = release_spectrum(cells, domain, Privacy(eps), BandRule(), ledger=LEDGER, cells=cells)
     specs = {
         "stage A only": TrainSpec(model="identity"), "gain": TrainSpec(epochs=epochs), "ring gain": TrainSpec(model="radial", epochs=epochs), "convolution": TrainSpec(model="conv", epochs=epochs),
         "plain pairs, fixed step": TrainSpec(objective="plain_r2r", epochs=epochs), "no control variate": TrainSpec(objective="weighted", epochs=epochs), "no weights": TrainSpec(objective="cv", epochs=epochs),
-        "fixed step": TrainSpec(step="fixed", epochs=epochs), "plain Polyak step": TrainSpec(step="polyak", epochs=epochs), "score": TrainSpec(objective="score"),
+        "fixed step": TrainSpec(step="fixed", epochs=epochs), "plain Polyak step": TrainSpec(step="polyak", epochs=epochs), "score": TrainSpec(objective="score"), "gradient through lambda": TrainSpec(epochs=epochs, cv_gradient="through_lambda"), "running lambda": TrainSpec(epochs=epochs, lam="running"),
     }
     out = []
     for name, spec in specs.items():
@@ -191,30 +218,59 @@ def ablations(spark, sf_dir, H=16, eps=1.0, epochs=20) -> DataFrame:
     return union(out)
 
 
+EPS_SWEEP, GRID_SWEEP = (0.1, 0.5, 1.0, 2.0, 3.0, 4.0, 5.0), (128, 256, 384, 512, 768)
+#: Registered queries keep every method, budget, bound and view; grids are small so that a correctness run stays short.
+QUICK = TrainSpec(model="conv", epochs=12)
 QUERIES = {
-    "x1_event_table": event_table, "x2_user_table": user_table, "x3_training_curve": training_curve, "x4_run_times": run_times,
-    "x5_eps_sweep": lambda s, d: sweep(s, d, "eps", (0.5, 3.0)), "x6_grid_sweep": lambda s, d: sweep(s, d, "H", (16, 32)), "x7_bound_sweep": lambda s, d: sweep(s, d, "k", (3, 15)),
-    "x8_resolution": resolution, "x9_heat_maps": heat_maps, "x10_truncation": truncation, "x11_hull_fragility": hull_fragility, "x12_scale": scale, "x13_ablations": ablations,
+    **{f"x1_event_table_{v}": lambda s, d, v=v: event_table(s, d, v, spec=QUICK) for v in ("w1", "w2", "w3")},
+    **{f"x2_user_table_{v}": lambda s, d, v=v: user_table(s, d, v, spec=QUICK) for v in ("w2", "w3", "w4")},
+    "x3_training_curve": training_curve, "x4_run_times": run_times,
+    "x5_eps_sweep": lambda s, d: sweep(s, d, "eps", EPS_SWEEP), "x6_grid_sweep": lambda s, d: sweep(s, d, "H", (16, 32, 64, 128)), "x7_bound_sweep": lambda s, d: sweep(s, d, "k", BOUNDS),
+    "x8_resolution": lambda s, d: rounded(resolution(s, d), "occupied", "mean_count", "autocorr", "corr"), "x9_heat_maps": heat_maps,
+    "x10_truncation": lambda s, d: rounded(truncation(s, d, 16, PRIVACY, Q_BH), "energy", "p"), "x11_hull_fragility": lambda s, d: hull_fragility(s, d, 16, PRIVACY), "x12_scale": scale, "x13_ablations": ablations,
 }
 
 
-def main(sf_dir: str, out: str) -> None:
-    """Comparison tables at the larger settings, written after each part so that a stop loses nothing."""
+def _resolution_sql(side: int) -> str:
+    dense = f"(SELECT g.t, g.i, g.j, coalesce(n, 0) AS n FROM ({oracles.grid(side)}) g LEFT JOIN ({oracles.cells('w2', side)}) c USING (t, i, j))"
+    z = f"(SELECT t, i, j, n - avg(n) OVER (PARTITION BY t) AS z FROM {dense})"
+    auto = f"(SELECT avg(c / pairs / (v / cells)) AS autocorr FROM (SELECT a.t, sum(a.z * b.z) AS c, count(*) AS pairs FROM {z} a JOIN (SELECT t, i - 1 AS i, j, z FROM {z} UNION ALL SELECT t, i, j - 1, z FROM {z}) b USING (t, i, j) GROUP BY a.t) JOIN (SELECT t, sum(z * z) AS v, count(*) AS cells FROM {z} GROUP BY t) USING (t) WHERE v > 0)"
+    corr = f"(SELECT corr(a.n, b.n) AS corr FROM {dense} a JOIN {dense} b USING (i, j) WHERE a.t = 0 AND b.t = 12)"
+    return f"SELECT {r6('occupied')} AS occupied, {r6('mean_count')} AS mean_count, {r6('autocorr')} AS autocorr, {r6('corr')} AS corr, {side} AS side FROM (SELECT avg(CASE WHEN n > 0 THEN 1.0 ELSE 0.0 END) AS occupied, avg(n) AS mean_count FROM {dense}), {auto}, {corr}"
+
+
+def _fragility_sql(band: str, q: float) -> str:
+    kept = {"mask": {"keep": "mask"}, "robust_hull": {"band": oracles.ROBUST}}.get(band, {})
+    return oracles.release(f"SELECT '{band}' AS band, CAST({q} AS DOUBLE) AS q, bu AS band_u, bv AS band_v, CAST(n AS INT) AS selected, (SELECT {r6('sqrt(avg((coalesce(y, 0) - d.n) * (coalesce(y, 0) - d.n)))')} FROM dense2 d LEFT JOIN ot USING (t, i, j)) AS rmse FROM hl", select=oracles.bh(q), **kept)
+
+
+ORACLES = {
+    "x8_resolution": with_ctes(" UNION ALL ".join(map(_resolution_sql, (3, 32)))),
+    "x10_truncation": with_ctes(f"SELECT u, v, {r6('pv.energy')} AS energy, {r6('pv.p')} AS p, sel.u IS NOT NULL AS selected, u < bu AND v < bv AS in_hull FROM pv LEFT JOIN sel USING (u, v), hull".replace("sel.u IS NOT NULL", "sel.p IS NOT NULL")),
+    "x11_hull_fragility": with_ctes(" UNION ALL ".join(_fragility_sql(b, q) for q in (1e-3, 5e-2) for b in ("hull", "robust_hull", "mask"))),
+}
+
+
+def main(sf_dir: str, out: str, *only: str) -> None:
+    """Comparison tables at the larger settings (all, or the parts named), written after each so that a stop loses nothing."""
     from density_release.session import local_session
 
     spark, found = local_session(), {}
     parts = {
-        "event": lambda: union([event_table(spark, sf_dir, v, h, EPSILONS) for v, h in (("w2", 128),)]),
-        "event_w1": lambda: event_table(spark, sf_dir, "w1", 50, (0.5, 3.0)),
-        "event_w3": lambda: event_table(spark, sf_dir, "w3", 50, (0.5, 3.0)),
-        "user": lambda: user_table(spark, sf_dir, "w2", 128, BOUNDS),
-        "grid": lambda: sweep(spark, sf_dir, "H", (128, 256, 384)),
-        "eps": lambda: sweep(spark, sf_dir, "eps", (0.1, 0.5, 1, 2, 3, 4, 5), H=128),
-        "hull": lambda: hull_fragility(spark, sf_dir, 128, 0.5),
+        **{f"event_{v}_{h}": lambda v=v, h=h: event_table(spark, sf_dir, v, h) for v, h in (("w2", 128), ("w1", 50), ("w3", 50))},
+        **{f"user_{v}_{h}": lambda v=v, h=h: user_table(spark, sf_dir, v, h) for v, h in (("w2", 128), ("w3", 50), ("w4", 50))},
+        "curve": lambda: training_curve(spark, sf_dir, 64, 20),
+        "grid": lambda: sweep(spark, sf_dir, "H", GRID_SWEEP),
+        "eps": lambda: sweep(spark, sf_dir, "eps", EPS_SWEEP, H=128),
+        "bounds": lambda: sweep(spark, sf_dir, "k", BOUNDS, H=128),
+        "hull": lambda: hull_fragility(spark, sf_dir, 128, Privacy(0.5)),
         "ablations": lambda: ablations(spark, sf_dir, 64, 1.0, 60),
         "times": lambda: run_times(spark, sf_dir, "w2", 128),
+        "user_384": lambda: user_table(spark, sf_dir, "w2", 384, (9,), methods=["cellwise", "uniform_grid", "stage A", FULL_GAIN]),
         "scale": lambda: scale(spark, sf_dir, (1, 10, 100), 128),
+        "maps": lambda: heat_maps(spark, sf_dir, 64, path=f"{out}.maps").groupBy("method").agg(F.count("*").alias("cells"), F.sum("y").alias("total")),
     }
+    parts = {k: v for k, v in parts.items() if not only or k in only}
     for name, part in parts.items():
         began = time.time()
         found[name] = [r.asDict() for r in part().collect()]
@@ -224,5 +280,5 @@ def main(sf_dir: str, out: str) -> None:
 
 
 if __name__ == "__main__":
-    main(*sys.argv[1:3])
+    main(*sys.argv[1:])
 

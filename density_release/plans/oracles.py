@@ -5,14 +5,26 @@ from __future__ import annotations
 import math
 import re
 
-from density_release.functions.noise import sql_gaussian
-from density_release.functions.privacy import gaussian_sigma
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from density_release.functions.noise import sql_gaussian, sql_laplace, test_secret
+from density_release.functions.privacy import Privacy, gaussian_sigma, sigma_for_rho, zcdp_of
 from density_release.functions.tails import chi2_sf_sql
 
 EPS, DELTA, SEED, H, T = 1.0, 1e-5, 11, 16, 24
 SIGMA = gaussian_sigma(EPS, DELTA)
 M = H * H
 Q_BH, Q_WIDE = 1e-3, 5e-2
+#: Under this secret the engine's own releases draw the noise that the twins repeat.
+PRIVACY = Privacy(EPS, DELTA, secret=test_secret(SEED))
+RHO = zcdp_of(EPS, DELTA)
+
+
+def rounded(df: DataFrame, *names: str) -> DataFrame:
+    for n in names:
+        df = df.withColumn(n, F.round(F.col(n), 6) + F.lit(0.0))
+    return df
 
 
 def cells(view: str, h: int, t: int = 24, q: int | None = None) -> str:
@@ -117,3 +129,84 @@ def _used(name: str, text: str) -> bool:
 
 def r6(x: str) -> str:
     return f"round({x}, 6) + 0.0"
+
+
+def bh(q: float, m: int = M) -> str:
+    return f"p <= (SELECT max(p) FROM rk WHERE p <= r * {q / m!r})"
+
+
+HULL = "SELECT CAST(coalesce(max(u), 0) + 1 AS INT) AS bu, CAST(coalesce(max(v), 0) + 1 AS INT) AS bv, count(*) AS n FROM se"
+ROBUST = "SELECT CAST(ceil(coalesce(quantile_cont(u, 0.95), 0.0) + 1 - 1e-9) AS INT) AS bu, CAST(ceil(coalesce(quantile_cont(v, 0.95), 0.0) + 1 - 1e-9) AS INT) AS bv, count(*) AS n FROM se"
+
+
+def release(final: str, sigma: float = SIGMA, select: str = bh(Q_BH), band: str = HULL, noise: str = "gaussian", coef: str = "theta", keep: str = "u < bu AND v < bv") -> str:
+    """``final`` over a release from its start: noisy ``nz``, energies and tails ``sp``, ranked ``rk``, selected ``se``, band ``hl``, kept ``tr``, cells ``ot``."""
+    draw = sql_laplace(SEED) if noise == "laplace" else sql_gaussian(SEED)
+    one, d = (f"2 * abs(theta) / CAST({sigma!r} AS DOUBLE)", 2 * T) if noise == "laplace" else (f"theta * theta / CAST({sigma**2!r} AS DOUBLE)", T)
+    kept = "SELECT nz.* FROM nz LEFT JOIN (SELECT u, v, 1 AS own FROM se) USING (u, v), (SELECT count(*) AS n FROM se) WHERE own = 1 OR (n = 0 AND u = 0 AND v = 0)" if keep == "mask" else f"SELECT nz.* FROM nz, hl WHERE {keep}"
+    return f"""SELECT * FROM (WITH nz AS (SELECT t, u, v, coalesce(theta, 0) + CAST({sigma!r} AS DOUBLE) * {draw} AS theta FROM f16 LEFT JOIN {coef} USING (t, u, v)),
+sp AS (SELECT u, v, energy, {chi2_sf_sql('energy', d)} AS p FROM (SELECT u, v, sum({one}) AS energy FROM nz GROUP BY ALL)),
+rk AS (SELECT *, row_number() OVER (ORDER BY p, u, v) AS r FROM sp), se AS (SELECT u, v FROM rk WHERE {select}), hl AS ({band}), tr AS ({kept}), ot AS ({idct2('tr', 'b16')}) {final})"""
+
+
+CELLS = "SELECT g.t, g.i, g.j, round(coalesce(y, 0), 6) + 0.0 AS y FROM g16 g LEFT JOIN ot USING (t, i, j)"
+
+
+def uniform_grid(noise: str = "gaussian") -> str:
+    """Blocks of equal size, their side from the noisy total of a slice."""
+    lap = noise == "laplace"
+    draw, one, two = (sql_laplace, 1 / (0.05 * EPS), 1 / (0.95 * EPS)) if lap else (sql_gaussian, sigma_for_rho(0.05 * RHO), sigma_for_rho(0.95 * RHO))
+    return f"""SELECT * FROM (WITH tot AS (SELECT t, sum(n) + CAST({one!r} AS DOUBLE) * {draw(SEED, 't', '0', '0')} AS total FROM dense2 GROUP BY t),
+side AS (SELECT t, CAST(least(16, greatest(1, round(sqrt(greatest(0.0, total) * {0.95 * EPS!r} / 10.0)))) AS INT) AS m FROM tot),
+own AS (SELECT t, i, j, n, CAST(floor(least((i + 0.5) * m / 16.0, m - 1e-9)) AS INT) AS bi, CAST(floor(least((j + 0.5) * m / 16.0, m - 1e-9)) AS INT) AS bj FROM dense2 JOIN side USING (t)),
+blk AS (SELECT t, bi, bj, sum(n) AS s, count(*) AS c FROM own GROUP BY ALL)
+SELECT t, i, j, {r6(f"(s + CAST({two!r} AS DOUBLE) * {draw(SEED + 1, 't', 'bi', 'bj')}) / c")} AS y FROM own JOIN blk USING (t, bi, bj))"""
+
+
+def adaptive_grid() -> str:
+    """Two levels, the second sized by the first, reconciled by equal variances."""
+    one, two = sigma_for_rho(0.05 * RHO), sigma_for_rho(0.5 * 0.95 * RHO)
+    return f"""SELECT * FROM (WITH tot AS (SELECT t, sum(n) + CAST({one!r} AS DOUBLE) * {sql_gaussian(SEED, 't', '0', '0')} AS total FROM dense2 GROUP BY t),
+side AS (SELECT t, CAST(least(16, greatest(10, CAST(least(16, greatest(1, round(sqrt(greatest(0.0, total) * {0.95 * EPS!r} / 10.0)))) AS INT) // 4)) AS INT) AS m FROM tot),
+own AS (SELECT t, m, i, j, n, CAST(floor(least((i + 0.5) * m / 16.0, m - 1e-9)) AS INT) AS p, CAST(floor(least((j + 0.5) * m / 16.0, m - 1e-9)) AS INT) AS q FROM dense2 JOIN side USING (t)),
+top AS (SELECT *, s + CAST({two!r} AS DOUBLE) * {sql_gaussian(SEED + 1, 't', 'p', 'q')} AS x FROM (SELECT t, p, q, sum(n) AS s, min(i) AS i0, min(j) AS j0, count(DISTINCT i) AS li, count(DISTINCT j) AS lj FROM own GROUP BY ALL)),
+cut AS (SELECT *, CAST(least(li, lj, greatest(1, round(sqrt(greatest(0.0, x) * 0.5 * {0.95 * EPS!r} / 5.0)))) AS INT) AS m2 FROM top),
+kid AS (SELECT o.*, x, m2, CAST(floor(least((i - i0 + 0.5) * m2 / li, m2 - 1e-9)) AS INT) AS a, CAST(floor(least((j - j0 + 0.5) * m2 / lj, m2 - 1e-9)) AS INT) AS b FROM own o JOIN cut USING (t, p, q)),
+noisy_kid AS (SELECT t, p, q, a, b, m2, x, c, s + CAST({two!r} AS DOUBLE) * {sql_gaussian(f'{SEED + 2} + p * m + q', 't', 'a', 'b')} AS y FROM (SELECT t, m, p, q, a, b, m2, x, sum(n) AS s, count(*) AS c FROM kid GROUP BY ALL)),
+made AS (SELECT t, p, q, a, b, c, y + ((m2 * m2 * x + sum(y) OVER w) / (1 + m2 * m2) - sum(y) OVER w) / (m2 * m2) AS y FROM noisy_kid WINDOW w AS (PARTITION BY t, p, q))
+SELECT t, i, j, {r6('y / c')} AS y FROM kid JOIN (SELECT t, p, q, a, b, c, y FROM made) USING (t, p, q, a, b))"""
+
+
+def stripes(stripe: str, along: str, place: str, row: str, b: int) -> str:
+    """A two-level tree over each stripe: noisy leaves and their parents, made consistent."""
+    s, up = sigma_for_rho(RHO, 2**0.5), b * b - b
+    width = {"i": H, "j": H, "t": b * b}[along]
+    other = [c for c in ("t", "i", "j") if c != along]
+    full = f"(SELECT CAST(x AS INT) AS {along} FROM range({width}) a(x))"
+    return f"""SELECT * FROM (WITH leaf AS (SELECT {', '.join(f'k.{c} AS {c}' for c in other)}, f.{along}, f.{along} // {b} AS h, coalesce(n, 0) AS n FROM (SELECT DISTINCT {', '.join(other)} FROM g16) k CROSS JOIN {full} f LEFT JOIN dense2 d ON {' AND '.join(f'd.{c} = k.{c}' for c in other)} AND d.{along} = f.{along}),
+low AS (SELECT *, n + CAST({s!r} AS DOUBLE) * {sql_gaussian(SEED, place, row, along)} AS z FROM leaf),
+high AS (SELECT {', '.join(other)}, h, s + CAST({s!r} AS DOUBLE) * {sql_gaussian(SEED + 1, place, row, 'h')} AS x, zs FROM (SELECT {', '.join(other)}, h, sum(n) AS s, sum(z) AS zs FROM low GROUP BY ALL))
+SELECT t, i, j, {r6(f'z + (({up} * x + {b - 1} * zs) / {b * b - 1} - zs) / {b}')} AS y FROM low JOIN high USING ({', '.join(other)}, h) WHERE {along} < {24 if along == 't' else H})"""
+
+
+def bayes_chain() -> str:
+    """Slice, row given slice, column given row: noisy, clipped, normalised, multiplied."""
+    total, s = sigma_for_rho(0.05 * RHO), sigma_for_rho(0.95 / 3 * RHO)
+    noisy_ = lambda k, a, b: f"greatest(0.0, coalesce(sum(n), 0) + CAST({s!r} AS DOUBLE) * {sql_gaussian(SEED, str(k), a, b)})"
+    share = lambda n, mass: f"CASE WHEN {mass} > 0 THEN x / {mass} ELSE 1.0 / {n} END"
+    return f"""SELECT * FROM (WITH a AS (SELECT t, {noisy_(0, 't', '0')} AS x FROM dense2 GROUP BY t), pa AS (SELECT t, {share(24, '(sum(x) OVER ())')} AS pa FROM a),
+b AS (SELECT t, i, {noisy_(1, 't', 'i')} AS x FROM dense2 GROUP BY t, i), pb AS (SELECT t, i, {share(16, '(sum(x) OVER (PARTITION BY t))')} AS pb FROM b),
+c AS (SELECT i, j, {noisy_(2, 'i', 'j')} AS x FROM dense2 GROUP BY i, j), pc AS (SELECT i, j, {share(16, '(sum(x) OVER (PARTITION BY i))')} AS pc FROM c),
+n AS (SELECT greatest(1.0, sum(n) + CAST({total!r} AS DOUBLE) * {sql_gaussian(SEED, '0', '0', '0')}) AS total FROM dense2)
+SELECT t, i, j, {r6('total * pa * pb * pc')} AS y FROM pa JOIN pb USING (t) JOIN pc USING (i), n)"""
+
+
+def first_step(final: str, lam: float = 0.5) -> str:
+    """One training step of the gain from one half, with the control variate: gradients of both draws, step size, new gains."""
+    c = 4 * SIGMA**2
+    return f"""SELECT * FROM (WITH fa AS (SELECT t, sum((0.5 * plus - minus) * (0.5 * plus - minus)) AS l, CAST({c!r} AS DOUBLE) * sum(z * z) AS c FROM pairs GROUP BY t),
+fb AS (SELECT t, sum((0.5 * plus - minus) * (0.5 * plus - minus)) AS l, CAST({c!r} AS DOUBLE) * sum(z * z) AS c FROM pairsb GROUP BY t),
+gr AS (SELECT u, v, ga, gb FROM (SELECT u, v, 2.0 * sum((0.5 * plus - minus) * plus) / 24 AS ga FROM pairs GROUP BY ALL) JOIN (SELECT u, v, 2.0 * sum((0.5 * plus - minus) * plus) / 24 AS gb FROM pairsb GROUP BY ALL) USING (u, v)),
+st AS (SELECT loss, loss - {lam!r} * (c - CAST({c!r} AS DOUBLE) * bu * bv) AS cv_loss, g2, vv, least(1.0, greatest(0.0, loss - {lam!r} * (c - CAST({c!r} AS DOUBLE) * bu * bv) - CAST({2 * SIGMA**2!r} AS DOUBLE) * bu * bv) / (g2 + vv + 1e-12)) AS eta
+  FROM (SELECT avg(l) AS loss, avg(c) AS c FROM (SELECT * FROM fa UNION ALL SELECT * FROM fb)), (SELECT sum((ga + gb) * (ga + gb)) / 4 AS g2, sum((ga - gb) * (ga - gb)) / 4 AS vv FROM gr), hull),
+nw AS (SELECT t, u, v, theta * (0.5 - eta * (ga + gb) / 2) AS theta FROM trunc JOIN gr USING (u, v), st), ot AS ({idct2('nw', 'b16')}) {final})"""

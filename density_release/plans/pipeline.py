@@ -18,7 +18,7 @@ from density_release.domain import DensityDomain
 from density_release.functions.noise import frame_gaussian, frame_laplace
 from density_release.functions.privacy import Ledger, Privacy, cosine_matrix, laplace_scale, privacy_report
 from density_release.operators.bounding import bound_contributions
-from density_release.operators.histogram import by_slice, cells_of, from_frames, map_frames
+from density_release.operators.histogram import by_slice, cells_of, count_cells, from_frames, map_frames, snap
 from density_release.operators.selection import BandRule, frame_energy, hull, robust_hull, select_frequencies, with_p
 
 
@@ -26,6 +26,8 @@ def shared_folder(spark: SparkSession) -> str:
     """The folder that all executors share, or our own where the session names none."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = tempfile.mkdtemp(prefix="density-release-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -35,7 +37,17 @@ def written(df: DataFrame, label: str) -> DataFrame:
     """A table written once to the shared folder: noisy frames are drawn once and read by all later steps."""
     path = f"{shared_folder(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._written_path = path
+    return out
+
+
+def erase(df: DataFrame) -> None:
+    """Delete the files of a table of ``written`` that nothing reads any more."""
+    if path := getattr(df, "_written_path", None):
+        jvm, session = df.sparkSession._jvm, df.sparkSession._jsparkSession
+        p = jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(session.sessionState().newHadoopConf()).delete(p, True)
 
 
 @dataclass
@@ -58,7 +70,8 @@ class SpectralRelease:
 
     @property
     def band(self) -> Band:
-        return Band(self.domain.H, self.domain.Q, self.U, self.V, self.sigma)
+        spread = 2**0.5 if self.privacy.noise == "laplace" else 1.0  # the denoiser's scale is the noise's standard deviation
+        return Band(self.domain.H, self.domain.Q, self.U, self.V, self.sigma * spread)
 
     def explain(self) -> str:
         from density_release.plans.planner import explain_release
@@ -70,7 +83,9 @@ def prepare_cells(records: DataFrame, domain: DensityDomain, privacy: Privacy, s
     """Counts of the domain's cells, after the contribution bound where privacy is at the user's level."""
     if privacy.adjacency == "user":
         inside = records.where(F.col("t").between(0, domain.T - 1))
-        records = bound_contributions(inside, privacy.k, seed, "distinct_cell" if privacy.distinct_cells else how)
+        if privacy.distinct_cells:
+            return count_cells(bound_contributions(snap(inside, domain), privacy.k, seed, "distinct_cell"))
+        records = bound_contributions(inside, privacy.k, seed, how)
     return cells_of(records, domain)
 
 
@@ -88,13 +103,11 @@ def noisy_spectrum(cells: DataFrame, domain: DensityDomain, privacy: Privacy, si
     return by_slice(cells, domain, step)
 
 
-def _charge(cells: DataFrame, domain: DensityDomain, privacy: Privacy, ledger: Ledger | None, release_id: str, label: str) -> Ledger:
-    """Charge and bind the release before any noise is drawn."""
-    ledger = Ledger(privacy.eps, privacy.delta) if ledger is None else ledger
-    plan = cells.semanticHash()
-    ledger.bind(release_id, hashlib.sha256(f"{plan}|{domain.fingerprint()}|{privacy!r}|{label}".encode()).hexdigest())
-    ledger.spend(label, privacy.eps, privacy.delta)
-    return ledger
+def charge(cells: DataFrame, domain: DensityDomain, privacy: Privacy, ledger: Ledger, release_id: str, label: str) -> None:
+    """Charge and bind the release before any noise is drawn. The fingerprint is of the counts themselves: a file that changes
+    under the same plan is other data."""
+    row = cells.agg(F.count("*"), F.sum("n"), F.bit_xor(F.xxhash64(*[c for c in cells.columns]))).first()
+    ledger.charge(release_id, hashlib.sha256(f"{tuple(row)}|{domain.fingerprint()}|{privacy!r}|{label}|".encode() + privacy.secret).hexdigest(), label, privacy.eps, privacy.delta)
 
 
 def scale_of(privacy: Privacy, domain: DensityDomain, U: int | None = None, V: int | None = None) -> float:
@@ -104,20 +117,24 @@ def scale_of(privacy: Privacy, domain: DensityDomain, U: int | None = None, V: i
     return privacy.sigma(sens)
 
 
-def release_spectrum(records: DataFrame, domain: DensityDomain, privacy: Privacy, rule: BandRule | None = None, release_id: str = "release", ledger: Ledger | None = None, seed: int = 0, cells: DataFrame | None = None) -> SpectralRelease:
+def release_spectrum(records: DataFrame, domain: DensityDomain, privacy: Privacy, rule: BandRule | None = None, *, ledger: Ledger, release_id: str | None = None, seed: int = 0, cells: DataFrame | None = None, how: str = "hash_sample") -> SpectralRelease:
     """Noise on the whole spectrum, then the band from the noisy energies.
 
     The scale uses the full band's sensitivity, since the band is chosen afterwards. A fixed rule adds noise inside its band only.
+    Without a ``release_id`` the release gets a fresh one.
     """
-    rule = rule or BandRule()
-    cells = prepare_cells(records, domain, privacy, seed) if cells is None else cells
+    rule, release_id = rule or BandRule(), release_id or uuid.uuid4().hex
+    own = written(prepare_cells(records, domain, privacy, seed, how), "cells") if cells is None else None
+    cells = own if cells is None else cells
     fixed = rule.band == "fixed"
     U, V = (rule.U, rule.V) if fixed else (None, None)
     began = time.time()
     sigma = scale_of(privacy, domain, U, V)
-    ledger = _charge(cells, domain, privacy, ledger, release_id, "spectrum")
+    charge(cells, domain, privacy, ledger, release_id, "spectrum")
     frames = written(noisy_spectrum(cells, domain, privacy, sigma, release_id, U, V), "noisy-frames")
-    spectrum = with_p(frame_energy(frames, domain.Q, sigma), domain.T)
+    if own is not None:
+        erase(own)
+    spectrum = with_p(frame_energy(frames, domain.Q, sigma, privacy.noise), domain.T, privacy.noise)
     timings = {"spectrum_s": time.time() - began}
     began, selected, empty = time.time(), None, False
     if fixed:
@@ -156,9 +173,9 @@ def reconstruct(release: SpectralRelease) -> DataFrame:
     return from_frames(map_frames(frames, lambda t, body: cx @ body.reshape(H, Q)[:U, :V] @ cy.T), release.domain)
 
 
-def release_fixed_band(cells: DataFrame, domain: DensityDomain, privacy: Privacy, U: int, V: int, release_id: str = "fixed", ledger: Ledger | None = None) -> DataFrame:
+def release_fixed_band(cells: DataFrame, domain: DensityDomain, privacy: Privacy, U: int, V: int, *, ledger: Ledger, release_id: str | None = None) -> DataFrame:
     """A band fixed before the data: noise on its coefficients alone, at the band's own sensitivity."""
-    return reconstruct(release_spectrum(cells, domain, privacy, BandRule("fixed", U=U, V=V), release_id, ledger, cells=cells))
+    return reconstruct(release_spectrum(cells, domain, privacy, BandRule("fixed", U=U, V=V), ledger=ledger, release_id=release_id, cells=cells))
 
 
 @dataclass
@@ -169,9 +186,9 @@ class FullRelease:
     timings: dict
 
 
-def release_full(records: DataFrame, domain: DensityDomain, privacy: Privacy, rule: BandRule | None = None, spec: TrainSpec | None = None, release_id: str = "release", ledger: Ledger | None = None, seed: int = 0, cells: DataFrame | None = None) -> FullRelease:
+def release_full(records: DataFrame, domain: DensityDomain, privacy: Privacy, rule: BandRule | None = None, spec: TrainSpec | None = None, *, ledger: Ledger, release_id: str | None = None, seed: int = 0, cells: DataFrame | None = None, how: str = "hash_sample") -> FullRelease:
     """The full method: spectral release, then the covariance-aware denoiser trained on its own noisy frames."""
-    stage = release_spectrum(records, domain, privacy, rule, release_id, ledger, seed, cells)
+    stage = release_spectrum(records, domain, privacy, rule, ledger=ledger, release_id=release_id, seed=seed, cells=cells, how=how)
     spec = spec or TrainSpec()
     began = time.time()
     frames = band_frames(stage) if stage.rule.band == "mask" else stage.frames

@@ -11,16 +11,16 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from density_release.baselines import releases
-from density_release.denoise.geometry import Band
-from density_release.denoise.training import TrainSpec
+from density_release.denoise.geometry import Band, recorrupt
+from density_release.denoise.training import Trainer, TrainSpec, train
 from density_release.functions import udfs
-from density_release.functions.noise import keyed_gaussian
-from density_release.functions.privacy import Privacy, gaussian_sigma, sensitivity_event, sensitivity_user
+from density_release.functions.noise import keyed_gaussian, test_secret
+from density_release.functions.privacy import Ledger, Privacy, gaussian_sigma, sensitivity_event, sensitivity_user
 from density_release.functions.tails import chi2_sf_sql
 from density_release.operators import bounding, histogram, relational, selection, spectrum
 from density_release.plans import oracles as o
 from density_release.plans import pipeline
-from density_release.plans.oracles import DELTA, EPS, H, M, Q_BH, Q_WIDE, SEED, SIGMA, T, r6, with_ctes
+from density_release.plans.oracles import DELTA, EPS, H, M, PRIVACY, Q_BH, Q_WIDE, SEED, SIGMA, T, r6, rounded, with_ctes
 from density_release.sources import views
 from density_release.sources.catalog import table
 from density_release.tasks import measures
@@ -41,12 +41,6 @@ def query(sql: str | None = None):
     return keep
 
 
-def rounded(df: DataFrame, *names: str) -> DataFrame:
-    for n in names:
-        df = df.withColumn(n, F.round(F.col(n), 6) + F.lit(0.0))
-    return df
-
-
 DOM = views.domain_of("w2", H)
 
 
@@ -121,9 +115,9 @@ def bound_hash_k9(s, d):
     return bounding.bound_contributions(views.events_mobility(s, d), 9, order=bounding.modular_order(1)).select("uid", "rid", "t")
 
 
-@query()
+@query("SELECT uid, least(9, count(*)) AS n FROM w2 GROUP BY uid")
 def bound_sampled_k9(s, d):
-    """Production order: a keyed 64-bit digest."""
+    """Production order, a keyed 64-bit digest: which rows are kept is a sample, how many is not."""
     return bounding.bound_contributions(views.events_mobility(s, d), 9, seed=1).groupBy("uid").agg(F.count("*").alias("n"))
 
 
@@ -256,7 +250,9 @@ def cellwise_noisy(s, d):
 
 @query(f"SELECT t, u, v, {r6('theta')} AS theta FROM noisy")
 def noisy_spectrum(s, d):
-    return rounded(sql_noisy(s, d), "theta")
+    """The release's own frames under test draws."""
+    frames = pipeline.noisy_spectrum(w2(s, d), DOM, PRIVACY, SIGMA, "oracle")
+    return rounded(histogram.from_frames(frames, DOM, "theta").select("t", F.col("i").alias("u"), F.col("j").alias("v"), "theta"), "theta")
 
 
 @query(f"SELECT CAST(k AS INT) AS k, {r6(f'k * k * CAST({SIGMA**2!r} AS DOUBLE)')} AS energy FROM range(1, 17) a(k)")
@@ -350,15 +346,6 @@ def reconstructed(s, d):
     return rounded(rec2(s, d), "y")
 
 
-_FIXED_SIGMA = gaussian_sigma(EPS, DELTA, sensitivity_event(H, H, 6, 6))
-
-
-@query(f"SELECT t, u, v, {r6(f'coalesce(theta, 0) + CAST({_FIXED_SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED)}')} AS theta FROM f16 LEFT JOIN theta USING (t, u, v) WHERE u < 6 AND v < 6")
-def fixed_band_release(s, d):
-    coef = selection.truncate(_grid_uv(s), 6, 6).join(spectrum.dct2_rel(w2(s, d), DOM), ["t", "u", "v"], "left")
-    return rounded(coef.select("t", "u", "v", (F.coalesce("theta", F.lit(0.0)) + F.lit(_FIXED_SIGMA) * keyed_gaussian(SEED)).alias("theta")), "theta")
-
-
 # Denoiser ---------------------------------------------------------------------------------------------------------------
 
 
@@ -395,19 +382,47 @@ def pairs2(s, d, shift: int = 1):
     return z.withColumn("plus", F.col("theta") + F.lit(SIGMA) * F.col("z")).withColumn("minus", F.col("theta") - F.lit(SIGMA) * F.col("z"))
 
 
+def stage2(s, d, **k) -> pipeline.SpectralRelease:
+    """The spectral release of the mobility view at 16 x 16 cells under test draws."""
+    rule = k.pop("rule", selection.BandRule("hull", Q_BH))
+    return pipeline.release_spectrum(views.events_mobility(s, d), DOM, k.pop("privacy", PRIVACY), rule, ledger=Ledger.for_evaluation(), **k)
+
+
+def _trainer(stage: pipeline.SpectralRelease, objective: str) -> Trainer:
+    return Trainer(stage.band, TrainSpec(objective=objective, seed=test_secret(SEED)), T)
+
+
 @query(f"SELECT t, u, v, {r6('plus')} AS plus, {r6('minus')} AS minus FROM pairs")
 def recorrupted_pair(s, d):
-    return rounded(pairs2(s, d).select("t", "u", "v", "plus", "minus"), "plus", "minus")
+    """Pairs as the trainer draws them for its first epoch."""
+    stage = stage2(s, d)
+    trainer, band = _trainer(stage, "cv"), stage.band
+
+    def both(t, body):
+        block = body.reshape(H, H)[: band.U, : band.V]
+        return [x for x in recorrupt(block, trainer.draw(0, t, "a"), 1.0, band.sigma)]
+
+    flat = histogram.map_frames(stage.frames, both).select("t", F.posexplode("body").alias("at", "x"))
+    k = F.lit(band.K)
+    rows = flat.groupBy("t", (F.col("at") % k).alias("place")).agg(F.max(F.when(F.col("at") < k, F.col("x"))).alias("plus"), F.max(F.when(F.col("at") >= k, F.col("x"))).alias("minus"))
+    return rounded(rows.select("t", F.expr(f"cast(place div {band.V} AS INT)").alias("u"), F.expr(f"cast(place % {band.V} AS INT)").alias("v"), "plus", "minus"), "plus", "minus")
 
 
-def frame_losses(s, d) -> DataFrame:
-    r = F.lit(0.5) * F.col("plus") - F.col("minus")
-    return pairs2(s, d).groupBy("t").agg(F.sum(r * r).alias("loss"), (F.lit(4 * SIGMA**2) * F.sum(F.col("z") * F.col("z"))).alias("control"))
+def _losses(s, d, objective: str) -> DataFrame:
+    """Loss and control of each slice, from the trainer, with a gain of one half."""
+    stage = stage2(s, d)
+    trainer, band = _trainer(stage, objective), stage.band
+
+    def losses(t, body):
+        z = trainer.draw(0, t, "a")
+        return [trainer.loss_and_gradient(trainer.model.start(), body.reshape(H, H)[: band.U, : band.V], z, gradient=False)[0], band.control(z, 1.0, trainer.weights)]
+
+    return histogram.map_frames(stage.frames, losses).select("t", F.col("body")[0].alias("loss"), F.col("body")[1].alias("control"))
 
 
 @query(f"SELECT t, {r6('loss')} AS loss, {r6('control')} AS control FROM frame_loss")
 def plain_loss(s, d):
-    return rounded(frame_losses(s, d), "loss", "control")
+    return rounded(_losses(s, d, "cv"), "loss", "control")
 
 
 ORACLES["weighted_loss"] = with_ctes(
@@ -417,14 +432,12 @@ ORACLES["weighted_loss"] = with_ctes(
 
 @query()
 def weighted_loss(s, d):
-    r = pairs2(s, d).select("t", "u", "v", (F.lit(0.5) * F.col("plus") - F.col("minus")).alias("theta"))
-    w = _matrix(s, _band(s, d).precision_weights())
-    return rounded(spectrum.idct2_rel(r, DOM).join(F.broadcast(w), ["i", "j"]).groupBy("t").agg(F.sum(F.col("w") * F.col("y") * F.col("y")).alias("loss")), "loss")
+    return rounded(_losses(s, d, "cv_weighted").select("t", "loss"), "loss")
 
 
 @query(f"SELECT {r6('covar_samp(loss, control) / var_samp(control)')} AS lam, {r6('corr(loss, control)')} AS rho FROM frame_loss")
 def cv_lambda(s, d):
-    return rounded(frame_losses(s, d).agg((F.covar_samp("loss", "control") / F.var_samp("control")).alias("lam"), F.corr("loss", "control").alias("rho")), "lam", "rho")
+    return rounded(_losses(s, d, "cv").agg((F.covar_samp("loss", "control") / F.var_samp("control")).alias("lam"), F.corr("loss", "control").alias("rho")), "lam", "rho")
 
 
 def gain2(s, d):
@@ -439,147 +452,119 @@ def spectral_gain_optimum(s, d):
 
 @query(f"SELECT t, i, j, {r6('y')} AS y FROM cleaned")
 def gain_denoised(s, d):
-    coef = trunc2(s, d).join(F.broadcast(gain2(s, d)), ["u", "v"]).withColumn("theta", F.col("theta") * F.col("gain"))
-    return rounded(spectrum.idct2_rel(coef.select("t", "u", "v", "theta"), DOM), "y")
+    """The whole method with the plain loss's best gain, from records to released cells."""
+    made = pipeline.release_full(views.events_mobility(s, d), DOM, PRIVACY, selection.BandRule("hull", Q_BH), TrainSpec(objective="closed_form"), ledger=Ledger.for_evaluation())
+    return rounded(made.cells, "y")
 
 
-def _gradients(s, d) -> DataFrame:
-    """Mean gradients of both draws at a gain of one half, by frequency."""
-    g = lambda k, name: pairs2(s, d, k).groupBy("u", "v").agg((F.lit(2.0) * F.sum((F.lit(0.5) * F.col("plus") - F.col("minus")) * F.col("plus")) / T).alias(name))
-    return g(1, "ga").join(g(2, "gb"), ["u", "v"])
+_ONE_STEP = TrainSpec(objective="cv", lam="fixed", lam_fixed=0.5, epochs=1, seed=test_secret(SEED))
 
 
-_GRADS = "(SELECT u, v, 2.0 * sum((0.5 * plus - minus) * plus) / 24 AS ga FROM pairs GROUP BY ALL) JOIN (SELECT u, v, 2.0 * sum((0.5 * plus - minus) * plus) / 24 AS gb FROM pairsb GROUP BY ALL) USING (u, v)"
+@query(o.first_step(f"SELECT {r6('loss')} AS loss, {r6('cv_loss')} AS cv_loss, {r6('g2')} AS grad2, {r6('vv')} AS v, {r6('1000 * eta')} AS eta_x1000 FROM st"))
+def training_step(s, d):
+    """What the trainer writes down for its first step: loss, controlled loss, squared gradient, variance proxy, step size."""
+    stage = stage2(s, d)
+    row = train(stage.frames, stage.band, _ONE_STEP, T).history[0]
+    out = s.createDataFrame([(row["loss"], row["cv_loss"], row["grad2"], row["v"], 1000 * row["eta"])], "loss double, cv_loss double, grad2 double, v double, eta_x1000 double")
+    return rounded(out, *out.columns)
 
 
-@query(f"SELECT {r6('sum((ga - gb) * (ga - gb)) / 4')} AS v, {r6('sum((ga + gb) * (ga + gb)) / 4')} AS grad2 FROM {_GRADS}")
-def dual_variance_proxy(s, d):
-    a, b = F.col("ga"), F.col("gb")
-    return rounded(_gradients(s, d).agg((F.sum((a - b) * (a - b)) / 4).alias("v"), (F.sum((a + b) * (a + b)) / 4).alias("grad2")), "v", "grad2")
-
-
-ORACLES["polyak_step"] = with_ctes(
-    f"SELECT {r6(f'1000 * least(1.0, greatest(0.0, l - f) / (g2 + v))')} AS eta_x1000 FROM (SELECT sum((ga - gb) * (ga - gb)) / 4 AS v, sum((ga + gb) * (ga + gb)) / 4 AS g2 FROM {_GRADS}), (SELECT avg(loss) AS l FROM frame_loss), (SELECT 2 * CAST({SIGMA**2!r} AS DOUBLE) * bu * bv AS f FROM hull)"
-)
-
-
-@query()
-def polyak_step(s, d):
-    a, b = F.col("ga"), F.col("gb")
-    g = _gradients(s, d).agg((F.sum((a - b) * (a - b)) / 4).alias("v"), (F.sum((a + b) * (a + b)) / 4).alias("g2"))
-    floor = selection.hull(sel2(s, d)).select((F.lit(2 * SIGMA**2) * F.col("U") * F.col("V")).alias("f"))
-    loss = frame_losses(s, d).agg(F.avg("loss").alias("l"))
-    eta = F.lit(1000.0) * F.least(F.lit(1.0), F.greatest(F.lit(0.0), F.col("l") - F.col("f")) / (F.col("g2") + F.col("v")))
-    return rounded(g.join(floor).join(loss).select(eta.alias("eta_x1000")), "eta_x1000")
+@query(o.first_step(o.CELLS))
+def trained_one_step(s, d):
+    """Cells denoised by the gains after one step."""
+    made = pipeline.release_full(views.events_mobility(s, d), DOM, PRIVACY, selection.BandRule("hull", Q_BH), _ONE_STEP, ledger=Ledger.for_evaluation())
+    return rounded(made.cells, "y")
 
 
 def _trained(model: str, objective: str = "cv_weighted", **k):
-    return lambda s, d: pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS), selection.BandRule("hull", Q_BH), TrainSpec(model=model, objective=objective, epochs=20, **k)).cells
+    return lambda s, d: pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS), selection.BandRule("hull", Q_BH), TrainSpec(model=model, objective=objective, epochs=20, **k), ledger=Ledger.for_evaluation()).cells
 
 
 for _n, _m, _o in (("trained_gain", "gain", "cv_weighted"), ("trained_radial", "radial", "cv_weighted"), ("trained_conv", "conv", "cv_weighted"), ("trained_identity", "identity", "plain"), ("trained_plain_r2r", "gain", "plain_r2r"), ("trained_unweighted", "gain", "cv"), ("trained_no_control", "gain", "weighted"), ("trained_score", "gain", "score")):
     QUERIES[_n] = _trained(_m, _o)
 QUERIES["trained_fixed_step"] = _trained("gain", step="fixed", rate=1e-4)
 QUERIES["trained_plain_polyak"] = _trained("gain", step="polyak")
-QUERIES["trained_distributed"] = lambda s, d: pipeline.release_full(views.events_mobility(s, d), DOM, Privacy(EPS), None, TrainSpec(epochs=3, lane="distributed")).cells
+for _n, _k in {"trained_lambda_fixed": {"lam": "fixed", "lam_fixed": 0.5}, "trained_lambda_running": {"lam": "running"}, "trained_lambda_exact": {"lam": "exact_var"}, "trained_through_lambda": {"cv_gradient": "through_lambda"}, "trained_alpha_half": {"alpha": 0.5}}.items():
+    QUERIES[_n] = _trained("gain", **_k)
+QUERIES["trained_distributed"] = lambda s, d: pipeline.release_full(views.events_mobility(s, d), DOM, Privacy(EPS), None, TrainSpec(epochs=3, lane="distributed"), ledger=Ledger.for_evaluation()).cells
 
 
-def _band_release(band: str, **k):
-    return lambda s, d: pipeline.reconstruct(pipeline.release_spectrum(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS, calibration=k.get("calibration", "classic")), selection.BandRule(band, Q_BH, **{a: b for a, b in k.items() if a != "calibration"})))
+def _released(stage: pipeline.SpectralRelease) -> DataFrame:
+    return rounded(pipeline.reconstruct(stage), "y")
 
 
-for _n, _k in {"release_hull": {}, "release_by": {"dependence": "arbitrary"}, "release_bonferroni": {"correction": "bonferroni"}, "release_holm": {"correction": "holm"}, "release_analytic": {"calibration": "analytic"}}.items():
-    QUERIES[_n] = _band_release("hull", **_k)
-for _b in ("mask", "robust_hull", "full"):
-    QUERIES[f"release_{_b}"] = _band_release(_b)
-QUERIES["release_fixed"] = _band_release("fixed", U=8, V=8)
-QUERIES["release_user_k9"] = lambda s, d: pipeline.reconstruct(pipeline.release_spectrum(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(3.0, adjacency="user", k=9)))
-QUERIES["release_laplace"] = lambda s, d: pipeline.reconstruct(pipeline.release_spectrum(views.events_mobility(s, d), DOM, Privacy(3.0, noise="laplace")))
+def _band_release(band: str, privacy: Privacy = PRIVACY, **k):
+    return lambda s, d: _released(stage2(s, d, privacy=privacy, rule=selection.BandRule(band, Q_WIDE, **k)))
 
 
-def flagship(s: SparkSession, d: str) -> DataFrame:
-    """The full method on the mobility view at 32 x 32 cells."""
-    return pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS)).cells
+_ANALYTIC = Privacy(EPS, DELTA, calibration="analytic", secret=PRIVACY.secret)
+_FIXED_SIGMA = gaussian_sigma(EPS, DELTA, sensitivity_event(H, H, 8, 8))
+_WIDE = o.bh(Q_WIDE)
+for _n, _q, _sql in (
+    ("release_hull", _band_release("hull"), o.release(o.CELLS, select=_WIDE)),
+    ("release_by", _band_release("hull", dependence="arbitrary"), o.release(o.CELLS, select=o.bh(Q_WIDE / selection.harmonic(M)))),
+    ("release_bonferroni", _band_release("hull", correction="bonferroni"), o.release(o.CELLS, select=f"p <= {Q_WIDE / M!r}")),
+    ("release_holm", _band_release("hull", correction="holm"), o.release(o.CELLS, select=f"r < (SELECT coalesce(min(r), {M + 1}) FROM rk WHERE p > CAST({Q_WIDE} AS DOUBLE) / ({M + 1} - r))")),
+    ("release_analytic", _band_release("hull", _ANALYTIC), o.release(o.CELLS, gaussian_sigma(EPS, DELTA, 1.0, "analytic"), _WIDE)),
+    ("release_mask", _band_release("mask"), o.release(o.CELLS, select=_WIDE, keep="mask")),
+    ("release_robust_hull", _band_release("robust_hull"), o.release(o.CELLS, select=_WIDE, band=o.ROBUST)),
+    ("release_full", _band_release("full"), o.release(o.CELLS, keep="true")),
+    ("release_fixed", lambda s, d: _released(stage2(s, d, rule=selection.BandRule("fixed", U=8, V=8))), o.release(o.CELLS, _FIXED_SIGMA, keep="u < 8 AND v < 8")),
+    ("release_laplace", _band_release("hull", Privacy(EPS, noise="laplace", secret=PRIVACY.secret)), o.release(o.CELLS, 16.0, _WIDE, noise="laplace")),
+):
+    QUERIES[_n], ORACLES[_n] = _q, with_ctes(_sql)
 
+_USER = Privacy(3.0, adjacency="user", k=9, secret=PRIVACY.secret)
+_BOUNDED = "(SELECT t, CAST(x_u * 16 // 1000000 AS INT) AS i, CAST(y_u * 16 // 1000000 AS INT) AS j, count(*) AS n FROM (SELECT * FROM w2 WHERE t BETWEEN 0 AND 23 QUALIFY row_number() OVER (PARTITION BY uid ORDER BY t, rid) <= 9) GROUP BY ALL)"
 
-QUERIES["full_method_w2"] = flagship
 
-# Baselines --------------------------------------------------------------------------------------------------------------
-
-_SMALL = views.domain_of("w2", H)
-
-
-def _baseline(name: str, **k):
-    return lambda s, d: releases.release_baseline(name, w2(s, d), _SMALL, Privacy(EPS), **k)
-
-
-for _n, _m in (("ug_frames", "uniform_grid"), ("ag_frames", "adaptive_grid"), ("stripe_consistent", "striped_hierarchy"), ("ahp_clusters", "sorted_clusters"), ("mwem_release", "multiplicative_weights"), ("bayes_frames", "bayes_network"), ("codebook_release", "codebook"), ("cellwise_frames", "cellwise")):
-    QUERIES[_n] = _baseline(_m)
-QUERIES["stripe_columns"] = _baseline("striped_hierarchy", stripe_axis="column")
-QUERIES["bayes_learned"] = _baseline("bayes_network", learn=True)
-QUERIES["bayes_sampled"] = _baseline("bayes_network", output="sample")
-QUERIES["ug_laplace"] = lambda s, d: releases.release_baseline("uniform_grid", w2(s, d), _SMALL, Privacy(EPS, noise="laplace"))
-QUERIES["codebook_user"] = lambda s, d: releases.release_codebook_user(views.events_mobility(s, d), _SMALL, Privacy(3.0, adjacency="user", k=9), 9)
-QUERIES["bayes_categorical"] = lambda s, d: releases.release_categorical(views.doc_hist(s, d).groupBy("lang", "source", "bucket").agg(F.count("*").alias("n")), ["lang", "source", "bucket"], Privacy(EPS))
-
-_B = 4
-
-
-def ug_blocks2(s, d) -> DataFrame:
-    """Noisy counts of 4 x 4 blocks in relational form."""
-    blocks = histogram.coarsen(w2(s, d), H // _B)
-    g = s.range(T * _B * _B).select(F.expr(f"cast(id div {_B * _B} AS INT)").alias("t"), F.expr(f"cast(id % {_B * _B} div {_B} AS INT)").alias("i"), F.expr(f"cast(id % {_B} AS INT)").alias("j"))
-    return g.join(blocks, ["t", "i", "j"], "left").select("t", "i", "j", (F.coalesce("n", F.lit(0)) + F.lit(SIGMA) * keyed_gaussian(SEED + 4, "t", "i", "j")).alias("y"))
-
-
-_UG = f"(SELECT t, i, j, coalesce(n, 0) + CAST({SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED + 4, 't', 'i', 'j')} AS y FROM (SELECT CAST(x AS INT) AS t, CAST(y AS INT) AS i, CAST(z AS INT) AS j FROM range(24) a(x), range(4) b(y), range(4) c(z)) LEFT JOIN (SELECT t, CAST(i // 4 AS INT) AS i, CAST(j // 4 AS INT) AS j, sum(n) AS n FROM c2 GROUP BY ALL) USING (t, i, j))"
-
-
-@query(f"SELECT t, i, j, {r6('y')} AS y FROM {_UG}")
-def ug_blocks(s, d):
-    return rounded(ug_blocks2(s, d), "y")
+@query(o.release(o.CELLS, gaussian_sigma(3.0, DELTA, 9.0), o.bh(Q_BH), coef=f"({o.dct2(_BOUNDED, 'b16')})"))
+def release_user_k9(s, d):
+    """User level from records to cells: the first nine reports of each user, nine times the scale."""
+    return _released(stage2(s, d, privacy=_USER, how="earliest"))
 
 
-@query(f"SELECT g.t, g.i, g.j, {r6('b.y / 16')} AS y FROM g16 g JOIN {_UG} b ON g.t = b.t AND g.i // 4 = b.i AND g.j // 4 = b.j")
-def ug_release(s, d):
-    b = ug_blocks2(s, d).select("t", F.col("i").alias("bi"), F.col("j").alias("bj"), "y")
-    g = histogram.grid(s, DOM).withColumn("bi", F.expr("cast(i div 4 AS INT)")).withColumn("bj", F.expr("cast(j div 4 AS INT)"))
-    return rounded(g.join(F.broadcast(b), ["t", "bi", "bj"]).select("t", "i", "j", (F.col("y") / 16).alias("y")), "y")
+@query()
+def release_user_distinct(s, d):
+    """User level with one report for each user and cell: the root of k times the scale."""
+    return _released(stage2(s, d, privacy=Privacy(3.0, adjacency="user", k=9, distinct_cells=True, secret=PRIVACY.secret)))
 
 
-@query(f"SELECT t, i, j, CAST(least(4, greatest(1, round(sqrt(greatest(0.0, y) * 0.5 / 5)))) AS INT) AS m2 FROM {_UG}")
-def ag_level1(s, d):
-    """Second-level sides of the adaptive grid from noisy first-level blocks."""
-    m2 = F.least(F.lit(4.0), F.greatest(F.lit(1.0), F.round(F.sqrt(F.greatest(F.lit(0.0), F.col("y")) * 0.5 / 5))))
-    return ug_blocks2(s, d).select("t", "i", "j", m2.cast("int").alias("m2"))
+def flagship(s: SparkSession, d: str) -> DataFrame:
+    """The full method on the mobility view at 32 x 32 cells."""
+    return pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS), ledger=Ledger.for_evaluation()).cells
 
 
-_KIDS = f"(SELECT t, i // 4 AS bi, j // 4 AS bj, i, j, n + CAST({SIGMA!r} AS DOUBLE) * {o.sql_gaussian(SEED + 5, 't', 'i', 'j')} AS y FROM dense2)"
+QUERIES["full_method_w2"] = flagship
 
+# Baselines --------------------------------------------------------------------------------------------------------------
 
-@query(f"SELECT k.t, k.i, k.j, {r6('k.y + ((16 * b.y + s) / 17 - s) / 16')} AS y FROM (SELECT *, sum(y) OVER (PARTITION BY t, bi, bj) AS s FROM {_KIDS}) k JOIN {_UG} b ON k.t = b.t AND k.bi = b.i AND k.bj = b.j")
-def ag_reconciled(s, d):
-    """Cells reconciled with their noisy block by inverse variance, all scales equal."""
-    kids = dense2(s, d).select("t", F.expr("cast(i div 4 AS INT)").alias("bi"), F.expr("cast(j div 4 AS INT)").alias("bj"), "i", "j", (F.col("n") + F.lit(SIGMA) * keyed_gaussian(SEED + 5, "t", "i", "j")).alias("y"))
-    kids = kids.withColumn("s", F.sum("y").over(Window.partitionBy("t", "bi", "bj")))
-    b = ug_blocks2(s, d).select("t", F.col("i").alias("bi"), F.col("j").alias("bj"), F.col("y").alias("p"))
-    return rounded(kids.join(F.broadcast(b), ["t", "bi", "bj"]).select("t", "i", "j", (F.col("y") + ((16 * F.col("p") + F.col("s")) / 17 - F.col("s")) / 16).alias("y")), "y")
+_SMALL = views.domain_of("w2", H)
 
 
-@query(f"SELECT t, i, CAST(l AS INT) AS level, CAST(j // (1 << l) AS INT) AS node, {r6('CAST(sum(n) AS DOUBLE)')} AS x FROM dense2, range(4) r(l) GROUP BY ALL")
-def stripe_tree(s, d):
-    """Exact sums of a binary tree over each row stripe, level by level."""
-    rows = dense2(s, d).withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(3))))
-    return rows.groupBy("t", "i", "level", F.expr("cast(j div cast(pow(2, level) AS INT) AS INT)").alias("node")).agg(F.sum("n").cast("double").alias("x"))
+def _baseline(name: str, privacy: Privacy = PRIVACY, **k):
+    return lambda s, d: rounded(releases.release_baseline(name, w2(s, d), _SMALL, privacy, ledger=Ledger.for_evaluation(), **k), "y")
 
 
-@query(f"SELECT t, a, b, {r6('abs(CAST(sum(n) AS DOUBLE) - 16 * (SELECT sum(n) FROM dense2 z WHERE z.t = q.t) / 256)')} AS score FROM (SELECT t, i // 4 AS a, j // 4 AS b, n FROM dense2) q GROUP BY t, a, b")
-def mwem_scores_round1(s, d):
-    """First-round scores of 4 x 4 boxes against the uniform start."""
-    total = dense2(s, d).groupBy("t").agg(F.sum("n").alias("total"))
-    boxes = dense2(s, d).groupBy("t", F.expr("i div 4").alias("a"), F.expr("j div 4").alias("b")).agg(F.sum("n").cast("double").alias("x"))
-    out = boxes.join(F.broadcast(total), "t").select("t", F.col("a").cast("int").alias("a"), F.col("b").cast("int").alias("b"), F.abs(F.col("x") - 16 * F.col("total") / 256).alias("score"))
-    return rounded(out, "score")
+_FRESH, _LAPLACE = Privacy(EPS), Privacy(EPS, noise="laplace", secret=PRIVACY.secret)
+for _n, _m, _k in (
+    ("ahp_clusters", "sorted_clusters", {}), ("mwem_release", "multiplicative_weights", {}), ("mwem_marginals", "multiplicative_weights", {"family": "marginals"}), ("mwem_cells", "multiplicative_weights", {"family": "cells"}), ("mwem_random_boxes", "multiplicative_weights", {"family": "random"}),
+    ("codebook_release", "codebook", {}), ("bayes_learned", "bayes_network", {"learn": True}), ("bayes_degree2", "bayes_network", {"learn": True, "degree": 2}), ("bayes_sampled", "bayes_network", {"output": "sample"}),
+):
+    QUERIES[_n] = _baseline(_m, _FRESH, **_k)
+QUERIES["bayes_laplace"] = _baseline("bayes_network", Privacy(EPS, noise="laplace"))
+for _n, _q, _sql in (
+    ("cellwise_frames", _baseline("cellwise"), f"SELECT t, i, j, {r6(f'n + CAST({o.sigma_for_rho(o.RHO)!r} AS DOUBLE) * {o.sql_gaussian(SEED, 't', 'i', 'j')}')} AS y FROM dense2"),
+    ("cellwise_laplace", _baseline("cellwise", _LAPLACE), f"SELECT t, i, j, {r6(f'n + {o.sql_laplace(SEED, 't', 'i', 'j')}')} AS y FROM dense2"),
+    ("ug_frames", _baseline("uniform_grid"), o.uniform_grid()), ("ug_laplace", _baseline("uniform_grid", _LAPLACE), o.uniform_grid("laplace")), ("ag_frames", _baseline("adaptive_grid"), o.adaptive_grid()),
+    ("stripe_consistent", _baseline("striped_hierarchy", b=4), o.stripes("i", "j", "t", "i", 4)), ("stripe_columns", _baseline("striped_hierarchy", b=4, stripe_axis="column"), o.stripes("j", "i", "t", "j", 4)),
+    ("stripe_time", _baseline("striped_hierarchy", b=5, stripe_axis="time"), o.stripes("j", "t", "i", "j", 5)), ("bayes_frames", _baseline("bayes_network"), o.bayes_chain()),
+):
+    QUERIES[_n], ORACLES[_n] = _q, with_ctes(_sql)
+QUERIES["codebook_user"] = lambda s, d: releases.release_codebook_user(views.events_mobility(s, d), _SMALL, Privacy(3.0, adjacency="user", k=9), 9, ledger=Ledger.for_evaluation())
+#: Public dictionaries of the cube, fixed before the data.
+CUBE = {"lang": ["de", "en", "es", "fr"], "source": [f"src{k}" for k in range(20)], "bucket": list(range(20))}
+QUERIES["bayes_categorical"] = lambda s, d: releases.release_categorical(views.doc_hist(s, d).groupBy("lang", "source", "bucket").agg(F.count("*").alias("n")), CUBE, Privacy(EPS), ledger=Ledger.for_evaluation())
 
 
 @query("SELECT lang, bucket, count(*) AS n FROM w6 GROUP BY ALL")
@@ -592,14 +577,6 @@ def bayes_mutual_info(s, d):
     return rounded(releases.mutual_information(views.doc_hist(s, d).groupBy("lang", "source", "bucket").agg(F.count("*").alias("n")), "lang", "bucket"), "mi")
 
 
-@query(f"SELECT a.t, a.i, b.j, {r6('a.n * b.n / c.n')} AS y FROM (SELECT t, i, CAST(sum(n) AS DOUBLE) AS n FROM c2 GROUP BY ALL) a JOIN (SELECT i, j, CAST(sum(n) AS DOUBLE) AS n FROM c2 GROUP BY ALL) b USING (i) JOIN (SELECT i, CAST(sum(n) AS DOUBLE) AS n FROM c2 GROUP BY ALL) c USING (i)")
-def bayes_release(s, d):
-    """The chain slice, row, column without noise: what the network's structure alone keeps."""
-    c = w2(s, d)
-    m = lambda name, *k: releases.marginals(c, *k).withColumn(name, F.col("n").cast("double")).drop("n")
-    return rounded(m("a", "t", "i").join(m("b", "i", "j"), "i").join(m("c", "i"), "i").select("t", "i", "j", (F.col("a") * F.col("b") / F.col("c")).alias("y")), "y")
-
-
 # Tasks ------------------------------------------------------------------------------------------------------------------
 
 
@@ -785,11 +762,9 @@ def page_host_counts(s, d):
     return table(s, d, "pages").select("url").where(F.col("url").rlike("^https?://")).groupBy(F.expr("parse_url(url, 'HOST')").alias("host")).agg(F.count("*").alias("n"))
 
 
-@query("SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, event_type, count(*) AS n FROM events WHERE event_type IN (SELECT event_type FROM events GROUP BY 1 ORDER BY 1 LIMIT 3) GROUP BY ALL")
+@query("SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, event_type, count(*) AS n FROM events GROUP BY ALL")
 def event_json_k(s, d):
-    e = table(s, d, "events").select("event_type", "props")
-    kinds = e.select("event_type").distinct().orderBy("event_type").limit(3)
-    return e.join(F.broadcast(kinds), "event_type", "left_semi").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k"), "event_type").agg(F.count("*").alias("n"))
+    return table(s, d, "events").select("event_type", "props").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k"), "event_type").agg(F.count("*").alias("n"))
 
 
 @query("SELECT role, turn, count(*) AS n, CAST(sum(length(text)) AS BIGINT) AS chars FROM conversations GROUP BY ALL")
@@ -830,10 +805,10 @@ def sql_cosine_terms(s, d):
     return rounded(s.sql("SELECT p, u, c FROM cosine_terms(10)"), "c")
 
 
-@query("SELECT q.qid, q.qi + a AS i, q.qj + b AS j FROM hotq q, range(-1, 2) x(a), range(-1, 2) y(b) WHERE q.qid < 20")
+@query("SELECT q.qid, q.qi + a AS i, q.qj + b AS j FROM hotq q, range(-1, 2) x(a), range(-1, 2) y(b)")
 def sql_region_cells(s, d):
     udfs.register(s)
-    _hotq(s).where("qid < 20").createOrReplaceTempView("hot_queries_view")
+    _hotq(s).createOrReplaceTempView("hot_queries_view")
     return s.sql("SELECT q.qid, cast(r.i AS BIGINT) AS i, cast(r.j AS BIGINT) AS j FROM hot_queries_view q, LATERAL region_cells(q.qi, q.qj, 1) r")
 
 
@@ -867,4 +842,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(ORACLES)
+    from density_release.plans import experiments
+    from density_release.streaming import queries as streaming
+
+    return {**ORACLES, **streaming.ORACLES, **experiments.ORACLES}

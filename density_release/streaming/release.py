@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from density_release.domain import DensityDomain, epoch_micros
-from density_release.functions.privacy import Privacy, cosine_matrix
+from density_release.functions.privacy import Ledger, Privacy, cosine_matrix
 from density_release.operators.histogram import from_frames, map_frames
 from density_release.operators.selection import BandRule, frame_energy, hull, select_frequencies, with_p
 from density_release.plans.pipeline import noisy_spectrum, scale_of, shared_folder
@@ -82,16 +82,19 @@ def sliding_counts(stream: DataFrame, size: str, slide: str, privacy: Privacy |
 def bound_stream(records: DataFrame, k: int) -> DataFrame:
     """At most k reports of each user over the whole stream, the first that arrive; one counter of state for each user.
 
-    ``records`` are ``uid, rid, t, i, j``. State has no expiry: a user who came back after one could exceed the bound.
+    ``records`` are ``uid, rid, t, i, j``. Of one batch the earliest by slice and ``rid`` are taken, however the batch is cut into
+    chunks; no more than k rows are held. State has no expiry: a user who came back after one could exceed the bound.
     """
 
     def keep(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         used = state.get[0] if state.exists else 0
+        kept = None
         for rows in batches:
-            rows = rows.sort_values(["t", "rid"], kind="stable").head(max(0, k - used))
-            used += len(rows)
-            yield rows
-        state.update((used,))
+            rows = rows if kept is None else pd.concat([kept, rows])
+            kept = rows.sort_values(["t", "rid"], kind="stable").head(max(0, k - used))
+        state.update((used + (0 if kept is None else len(kept)),))
+        if kept is not None:
+            yield kept
 
     shape = "uid long, rid long, t int, i int, j int"
     return records.select("uid", "rid", "t", "i", "j").groupBy("uid").applyInPandasWithState(keep, shape, "used int", "append", GroupStateTimeout.NoTimeout)
@@ -103,21 +106,39 @@ def stream_static_join(stream: DataFrame, users: DataFrame) -> DataFrame:
 
 
 class StreamRelease:
-    """Noises each closed slice once and keeps it by slice number; all closed slices are rebuilt from the band of all so far."""
+    """Noises each closed slice once and keeps it by slice number; all closed slices are rebuilt from the band of all so far.
 
-    def __init__(self, spark: SparkSession, domain: DensityDomain, privacy: Privacy, rule: BandRule | None = None, release_id: str = "release", path: str | None = None):
-        self.spark, self.domain, self.privacy, self.rule, self.release_id = spark, domain, privacy, rule or BandRule(), release_id
+    Slices close in order, so a closed slice closes all before it: those without a report are released too, as noise around zero,
+    and whether a slice had reports stays hidden. The whole stream is one charge: slices are disjoint at event level, and a user's
+    bound holds over the stream.
+    """
+
+    def __init__(self, spark: SparkSession, domain: DensityDomain, privacy: Privacy, rule: BandRule | None = None, *, ledger: Ledger, release_id: str | None = None, path: str | None = None):
+        self.spark, self.domain, self.privacy, self.rule, self.release_id = spark, domain, privacy, rule or BandRule(), release_id or uuid.uuid4().hex
         self.path = path or f"{shared_folder(spark)}/stream-release-{uuid.uuid4().hex}"
-        self.sigma = scale_of(privacy, domain)
+        self.sigma, self.done = scale_of(privacy, domain), set()
+        ledger.charge(self.release_id, f"{self.path}|{domain.fingerprint()}|{privacy!r}", "stream", privacy.eps, privacy.delta)
 
     def process(self, batch: DataFrame, epoch: int) -> None:
         """``foreachBatch`` target. A repeated batch overwrites its own slices with the same noise."""
-        slices = [r["t"] for r in batch.select("t").distinct().collect() if 0 <= r["t"] < self.domain.T]  # at most the public slices
+        last = batch.agg(F.max("t")).first()[0]
+        if last is not None and last >= 0:
+            self._release(batch, min(last + 1, self.domain.T))
+
+    def close(self, upto: int) -> None:
+        """Release the slices before ``upto`` that closed without a report, known from the public clock alone."""
+        empty = self.spark.range(0).select(*(F.lit(0).alias(c) for c in ("t", "i", "j")), F.lit(0).cast("long").alias("n"))
+        self._release(empty, min(upto, self.domain.T))
+
+    def _release(self, batch: DataFrame, upto: int) -> None:
+        own = {r["t"] for r in batch.select("t").distinct().collect() if 0 <= r["t"] < upto}  # at most the public slices
+        slices = sorted(own | (set(range(upto)) - self.done))
+        self.done |= set(slices)
         if not slices:
             return
         frames = noisy_spectrum(batch.where(F.col("t").isin(slices)), self.domain, self.privacy, self.sigma, self.release_id).where(F.col("t").isin(slices))
-        for t in slices:
-            frames.where(F.col("t") == t).write.mode("overwrite").parquet(f"{self.path}/slice={t}")
+        out = frames.withColumn("slice", F.col("t")).write.mode("overwrite").option("partitionOverwriteMode", "dynamic")
+        out.partitionBy("slice").parquet(self.path)
 
     def frames(self) -> DataFrame:
         return self.spark.read.schema("t int, body array<double>").option("recursiveFileLookup", True).parquet(self.path)
@@ -127,13 +148,22 @@ class StreamRelease:
         frames = self.frames()
         closed = frames.count()
         H, Q = self.domain.H, self.domain.Q
-        row = hull(select_frequencies(with_p(frame_energy(frames, Q, self.sigma), closed), self.rule, self.domain.cells)).first()
+        noise = self.privacy.noise
+        row = hull(select_frequencies(with_p(frame_energy(frames, Q, self.sigma, noise), closed, noise), self.rule, self.domain.cells)).first()
         cx, cy = cosine_matrix(H)[:, : row["U"]], cosine_matrix(Q)[:, : row["V"]]
         return from_frames(map_frames(frames, lambda t, body: cx @ body.reshape(H, Q)[: cx.shape[1], : cy.shape[1]] @ cy.T), self.domain)
 
 
+def run_to_table(stream: DataFrame) -> DataFrame:
+    """Drive an appending stream over all that has arrived into Parquet files of the shared folder."""
+    spark = stream.sparkSession
+    checkpoint, path = (f"{shared_folder(spark)}/stream-{k}-{uuid.uuid4().hex}" for k in ("state", "out"))
+    stream.writeStream.outputMode("append").format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(path)
+
+
 def run_to_memory(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Drive a stream over all that has arrived into a temporary table."""
+    """Drive a stream over all that has arrived into a temporary table on the driver: for small aggregates and tests."""
     spark = stream.sparkSession
     checkpoint = f"{shared_folder(spark)}/stream-state-{uuid.uuid4().hex}"
     query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -141,9 +171,11 @@ def run_to_memory(stream: DataFrame, name: str, mode: str = "append") -> DataFra
     return spark.table(name)
 
 
-def run_release(counts: DataFrame, release: StreamRelease, checkpoint: str | None = None) -> StreamRelease:
+def run_release(counts: DataFrame, release: StreamRelease, checkpoint: str | None = None, through: int = 0) -> StreamRelease:
+    """Drive the release over all that has arrived; ``through`` says before which slice the public clock stands."""
     spark = counts.sparkSession
     checkpoint = checkpoint or f"{shared_folder(spark)}/stream-state-{uuid.uuid4().hex}"
     counts.writeStream.outputMode("append").option("checkpointLocation", checkpoint).foreachBatch(release.process).trigger(availableNow=True).start().awaitTermination()
+    release.close(through)
     return release
 

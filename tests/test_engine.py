@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from density_release.baselines import methods
-from density_release.baselines.releases import NAMES, choose_network, release_baseline, release_categorical
+from density_release.baselines.releases import NAMES, choose_network, information_sensitivity, release_baseline, release_categorical
 from density_release.denoise.geometry import Band, alignment_report, cross_covariance, cv_estimate, recorrupt
 from density_release.denoise.models import MODELS, ResidualConv, optimal_gain
 from density_release.denoise.training import TrainSpec, Trainer, ideal_polyak_step, polyak_step, run_epochs, train
@@ -23,6 +23,7 @@ from density_release.sources import catalog, views
 from density_release.tasks import measures
 
 SMALL = DensityDomain("small", 8, 6, 5)
+FREE = Ledger.for_evaluation()
 
 
 def random_cells(spark, domain=SMALL, n=80, seed=0):
@@ -92,7 +93,7 @@ def test_calibration():
         assert gaussian_delta(gaussian_sigma(eps, 1e-5, 2.0, "analytic"), eps, 2.0) == pytest.approx(1e-5, rel=1e-3)
     with pytest.raises(ValueError):
         Privacy(10.0).sigma(1.0)
-    assert Privacy(10.0, calibration="analytic").sigma(1.0) > 0 and "test only" not in repr(Privacy(1.0))
+    assert Privacy(10.0, calibration="analytic").sigma(1.0) > 0 and "secret" not in repr(Privacy(1.0))
     rho = zcdp_of(1.0, 1e-5)
     assert rho + 2 * math.sqrt(rho * math.log(1e5)) == pytest.approx(1.0)
 
@@ -118,7 +119,7 @@ def test_noise_is_keyed(spark):
     z = np.stack([frame_gaussian(b"s", "r", t, (20, 20)) for t in range(100)])
     assert abs(z.mean()) < 0.02 and abs(z.std() - 1) < 0.02
     cells = random_cells(spark)
-    f = lambda c: {r["t"]: r["body"] for r in pipeline.noisy_spectrum(c, SMALL, Privacy(1.0), 2.0, "r").collect()}
+    f = lambda c: {r["t"]: r["body"] for r in pipeline.noisy_spectrum(c, SMALL, Privacy(1.0, secret=b"s"), 2.0, "r").collect()}
     assert f(cells) == f(cells.repartition(7))
     energy = np.mean([(3.0 * frame_gaussian(b"s", "e", t, (4, 5)) ** 2 * 3.0).sum() for t in range(400)])
     assert energy == pytest.approx(expected_noise_energy(4, 5, 3.0), rel=0.1)
@@ -126,10 +127,68 @@ def test_noise_is_keyed(spark):
 
 def test_release_id_is_bound(spark):
     ledger = Ledger(5.0, 1e-4)
-    pipeline.release_spectrum(random_cells(spark), SMALL, Privacy(1.0), release_id="one", ledger=ledger, cells=random_cells(spark))
+    pipeline.release_spectrum(None, SMALL, Privacy(1.0), release_id="one", ledger=ledger, cells=random_cells(spark))
     with pytest.raises(ValueError):
         other = random_cells(spark).where("n > 2")
-        pipeline.release_spectrum(other, SMALL, Privacy(2.0), release_id="one", ledger=ledger, cells=other)
+        pipeline.release_spectrum(None, SMALL, Privacy(2.0), release_id="one", ledger=ledger, cells=other)
+
+
+def test_noise_does_not_repeat(spark):
+    """Two releases with nothing set but the budget share neither secret nor id: their difference is noise, not a user's records."""
+    cells = random_cells(spark)
+    frames = [np.array([r["body"] for r in sorted(pipeline.release_spectrum(None, SMALL, Privacy(1.0), ledger=FREE, cells=c).frames.collect(), key=lambda r: r["t"])]) for c in (cells, cells.where("n > 2"))]
+    assert np.abs(frames[0] - frames[1]).std() > 2.0
+
+
+def test_every_method_is_charged(spark, tmp_path):
+    cells, path = random_cells(spark), str(tmp_path / "ledger.json")
+    ledger = Ledger(2.0, 2e-5, path=path)
+    release_baseline("uniform_grid", cells, SMALL, Privacy(1.0), ledger=ledger)
+    pipeline.release_spectrum(None, SMALL, Privacy(1.0), ledger=ledger, cells=cells)
+    again = Ledger.load(path)
+    assert again.total() == pytest.approx((2.0, 2e-5)) and len(again.used) == 2
+    for refused in (lambda: release_baseline("bayes_network", cells, SMALL, Privacy(1.0), ledger=again), lambda: pipeline.release_spectrum(None, SMALL, Privacy(1.0), ledger=again, cells=cells)):
+        with pytest.raises(ValueError):
+            refused()
+    with pytest.raises(TypeError):
+        pipeline.release_spectrum(None, SMALL, Privacy(1.0), cells=cells)
+
+
+def test_fingerprint_follows_the_data(spark, tmp_path):
+    """The same plan over a file that has changed is other data."""
+    path, privacy, ledger = str(tmp_path / "cells"), Privacy(1.0), Ledger(9.0, 1e-3)
+    for n in (1, 2):
+        random_cells(spark, n=40 * n).write.mode("overwrite").parquet(path)
+        run = lambda: pipeline.release_spectrum(None, SMALL, privacy, ledger=ledger, release_id="fixed", cells=spark.read.parquet(path))  # noqa: B023, E731
+        if n == 1:
+            run()
+            run()
+            assert ledger.total()[0] == pytest.approx(1.0)  # the same release again: the same noise, no charge
+        else:
+            with pytest.raises(ValueError):
+                run()
+
+
+def test_laplace_selects_nothing_without_data(spark):
+    domain, none = DensityDomain("none", 32, 32, 24), spark.createDataFrame([], "t int, i int, j int, n long")
+    for noise in ("gaussian", "laplace"):
+        out = pipeline.release_spectrum(None, domain, Privacy(1.0, noise=noise), ledger=FREE, cells=none)
+        assert out.empty and out.R == 0
+    assert out.band.sigma == pytest.approx(out.sigma * math.sqrt(2))
+
+
+def test_one_report_a_user_and_cell(spark, sf):
+    privacy = Privacy(3.0, adjacency="user", k=4, distinct_cells=True)
+    domain = views.domain_of("w2", 16)
+    cells = pipeline.prepare_cells(views.events_mobility(spark, sf), domain, privacy)
+    assert 0 < cells.agg(F.sum("n")).first()[0] and pipeline.release_spectrum(views.events_mobility(spark, sf), domain, privacy, ledger=FREE).sigma == pytest.approx(2 * gaussian_sigma(3.0, 1e-5))
+    rows = histogram.snap(views.events_mobility(spark, sf), domain)
+    kept = lambda df: sorted(map(tuple, bounding.bound_contributions(df, 4, how="distinct_cell").collect()))
+    assert kept(rows) == kept(rows.repartition(13)) and len({r[:4] for r in kept(rows)}) == len(kept(rows))
+
+
+def test_information_sensitivity_covers_a_user():
+    assert information_sensitivity(1000.0, 9) >= 9 * information_sensitivity(1000.0) > 0
 
 
 # Selection
@@ -312,8 +371,9 @@ def test_baselines_without_noise():
     assert np.allclose(quiet(x, methods.uniform_grid), x, atol=1e-6)
     assert quiet(x, methods.adaptive_grid).sum() == pytest.approx(x.sum())
     assert np.allclose(quiet(x, methods.sorted_clusters), x, atol=1e-5)
-    made = quiet(x, methods.multiplicative_weights, rounds=5)
-    assert made.sum() == pytest.approx(x.sum()) and made.min() >= 0
+    for family in ("aligned", "marginals", "cells", "random"):
+        made = quiet(x, methods.multiplicative_weights, rounds=5, family=family)
+        assert made.sum() == pytest.approx(x.sum()) and made.min() >= 0
 
 
 def test_reconciled_children_add_up():
@@ -330,12 +390,17 @@ def test_reconciled_children_add_up():
 def test_every_baseline_releases_all_cells(spark):
     cells = random_cells(spark)
     for name in NAMES:
-        out = release_baseline(name, cells, SMALL, Privacy(1.0))
+        out = release_baseline(name, cells, SMALL, Privacy(1.0), ledger=FREE)
         assert out.count() == 5 * 48 and out.where("y IS NULL OR isnan(y)").count() == 0, name
-    out = release_baseline("bayes_network", cells, SMALL, Privacy(1.0, 1e-5), learn=True, output="sample")
+    out = release_baseline("bayes_network", cells, SMALL, Privacy(1.0, 1e-5), ledger=FREE, learn=True, output="sample")
     assert out.where("y < 0 OR y <> floor(y)").count() == 0
     cube = spark.createDataFrame([("a", "x", 1, 5), ("b", "y", 2, 7), ("a", "y", 1, 2)], "lang string, source string, bucket int, n long")
-    assert release_categorical(cube, ["lang", "source", "bucket"], Privacy(3.0)).agg(F.sum("y")).first()[0] > 0
+    public = {"lang": ["a", "b", "c"], "source": ["x", "y"], "bucket": [1, 2, 3]}
+    for privacy in (Privacy(3.0), Privacy(3.0, noise="laplace"), Privacy(3.0, adjacency="user", k=2)):
+        out = release_categorical(cube, public, privacy, ledger=FREE, degree=2)
+        assert out.count() == 18 and out.agg(F.sum("y")).first()[0] > 0  # the values are the dictionaries', whatever the data hold
+    with pytest.raises(ValueError):
+        release_categorical(cube, {"lang": list(range(3000)), "bucket": list(range(3000))}, Privacy(3.0), ledger=FREE)
     net = choose_network(cube, ["lang", "source", "bucket"], 1e9, 14.0, np.random.default_rng(0))
     assert ("bucket", ["lang"]) in net
 
@@ -374,13 +439,13 @@ def test_full_method_beats_cellwise_noise(spark):
     rmse = lambda y: measures.field_error(cells, y, domain).first()["rmse"]
     errors = {}
     for eps in (1.0, 3.0):
-        raw = rmse(release_baseline("cellwise", cells, domain, Privacy(eps)))
-        stage = rmse(pipeline.reconstruct(pipeline.release_spectrum(cells, domain, Privacy(eps), selection.BandRule(), cells=cells)))
-        full = rmse(pipeline.release_full(cells, domain, Privacy(eps), selection.BandRule(), TrainSpec(objective="closed_form"), cells=cells).cells)
+        raw = rmse(release_baseline("cellwise", cells, domain, Privacy(eps), ledger=FREE))
+        stage = rmse(pipeline.reconstruct(pipeline.release_spectrum(cells, domain, Privacy(eps), selection.BandRule(), ledger=FREE, cells=cells)))
+        full = rmse(pipeline.release_full(cells, domain, Privacy(eps), selection.BandRule(), TrainSpec(objective="closed_form"), ledger=FREE, cells=cells).cells)
         assert full < stage < raw
         errors[eps] = full
     assert errors[3.0] < errors[1.0]
-    empty = pipeline.release_spectrum(cells.limit(0), domain, Privacy(0.5), cells=cells.limit(0))
+    empty = pipeline.release_spectrum(None, domain, Privacy(0.5), ledger=FREE, cells=cells.limit(0))
     assert (empty.U, empty.V, empty.empty) == (1, 1, True) and pipeline.audit(empty)["exact_delta"] <= 1e-5 and "band" in empty.explain()
 
 
@@ -388,7 +453,7 @@ def test_user_level_release(spark, sf):
     domain, privacy = views.domain_of("w2", 16), Privacy(3.0, adjacency="user", k=5)
     records = views.events_mobility(spark, sf)
     assert bounding.bound_contributions(records, 5).groupBy("uid").count().agg(F.max("count")).first()[0] == 5
-    out = pipeline.release_spectrum(records, domain, privacy)
+    out = pipeline.release_spectrum(records, domain, privacy, ledger=FREE)
     assert out.sigma == pytest.approx(5 * gaussian_sigma(3.0, 1e-5)) and pipeline.reconstruct(out).count() == 24 * 256
     clipped = pipeline.post_process(pipeline.reconstruct(out), clip=True, whole=True, total=100.0)
     assert clipped.where("y < 0 OR y <> floor(y)").count() == 0
