@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import contextlib
 import ctypes
 import math
@@ -85,15 +86,44 @@ def shared_dir(spark: SparkSession) -> str:
     if not found:
         found = spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = tempfile.mkdtemp(prefix="density-release-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+_SWEPT: set[str] = set()
+
+
+def tables_dir(spark: SparkSession) -> str:
+    """The application's own folder for written tables. It goes when the driver ends: results read from it until then."""
+    path = f"{shared_dir(spark)}/tables/{spark.sparkContext.applicationId}"
+    if path not in _SWEPT:
+        _SWEPT.add(path)
+        jvm, conf = spark._jvm, spark._jsparkSession.sessionState().newHadoopConf()
+
+        def sweep() -> None:
+            p = jvm.org.apache.hadoop.fs.Path(path)
+            with contextlib.suppress(Exception):  # the JVM may have ended before
+                p.getFileSystem(conf).delete(p, True)
+
+        atexit.register(sweep)
+    return path
+
+
+def long_ids(df: DataFrame, *names: str) -> None:
+    """Ids must be of a whole-number type: refuse others here and not in the middle of a job."""
+    kinds = dict(df.dtypes)
+    for n in names:
+        if kinds[n] not in ("bigint", "int", "smallint", "tinyint"):
+            raise TypeError(f"{n} must be of a whole-number type, not {kinds[n]}")
+
+
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: lineage ends there, and lost executors cost nothing."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/tables/{label}-{uuid.uuid4().hex}"
+    path = f"{tables_dir(spark)}/{label}-{uuid.uuid4().hex}"
     with small_batches(spark):
         df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
@@ -148,9 +178,9 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     Alternating large-star and small-star contraction. Each half round is a grouped minimum (combined before the shuffle)
     and an equi-join that AQE may split at a hot node, so no node's neighbours are ever gathered in one row. Every round is
     written to the shared folder, so lost executors and long lineage do not matter. Loops and repeated edges are harmless;
-    nodes without an edge do not appear.
+    nodes without an edge do not appear, nor do edges with a null end.
     """
-    current = materialize(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "edges")
+    current = materialize(edges.where("a IS NOT NULL AND b IS NOT NULL AND a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     mark = None
     for _ in range(max_rounds):
         both = current.select("u", "v").unionByName(current.select(F.col("v").alias("u"), F.col("u").alias("v")))

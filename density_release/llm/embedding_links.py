@@ -3,7 +3,7 @@
 Every tree splits the unit vectors by random directions at the median; rows near a split go to both sides. Split points are
 fitted on a bounded sample; directions come from a seed, so a tree is only its array of split points. Every row is then
 routed through every tree and compared within its leaves, for its own label only. Leaves that outgrow a task's matrix are
-compared whole as well, two blocks of rows a task. Pairs are verified by cosine in double precision. A pair that shares several leaves is counted in the smallest of them, known from the leaf lists that the rows carry, so neither pairs
+compared whole as well, two blocks of rows a task. Vectors of different widths never meet. Pairs are verified by cosine in double precision. A pair that shares several leaves is counted in the smallest of them, known from the leaf lists that the rows carry, so neither pairs
 nor their counts are ever gathered across trees.
 """
 
@@ -13,10 +13,13 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from density_release.llm.common import columns_of, components, group_batches, map_batches, materialize, table
+from density_release.llm.common import columns_of, components, group_batches, long_ids, map_batches, materialize, table
 from density_release.llm.simhash import Forest
 
-SAMPLE_ROWS = 20_000
+#: Rows that trees are fitted on: a few for each leaf, within these bounds.
+SAMPLE_ROWS, MOST_SAMPLED, SAMPLED_PER_LEAF = 20_000, 100_000, 32
+#: So many of the commonest widths have trees; vectors of others are compared whole, label by label.
+WIDTHS = 16
 TREES, LEAF_ROWS, SPILL, SEED = 12, 512, 0.02, 20240229
 GROUP_ROWS = 8_192
 
@@ -73,22 +76,24 @@ def leaves(x: np.ndarray, cuts: np.ndarray, depth: int, spill: float = SPILL, se
 def _compare(threshold: float):
     def step(t):
         weight, lists = t["copies"].to_numpy(), t["leaves"].to_pylist()
-        vec, label, leaf, low, high, block = (t[k].to_numpy() for k in ("rep", "label", "leaf", "low", "high", "block"))
-        x = np.array([np.frombuffer(v, np.float64) for v in t["v"].to_pylist()])
+        vec, label, leaf, low, high, block, width = (t[k].to_numpy() for k in ("rep", "label", "leaf", "low", "high", "block", "width"))
+        stored = t["v"].to_pylist()
         n, forest, links = len(vec), Forest(len(vec)), np.zeros(len(vec), np.int64)
         wide = max(map(len, lists))
         own = np.full((n, wide), -1, np.int64)
         for i, v in enumerate(lists):
             own[i, : len(v)] = v
-        order = np.lexsort((vec, high, low, label, leaf))
-        cuts = np.flatnonzero(np.any([np.diff(v[order]) != 0 for v in (leaf, label, low, high)], axis=0)) + 1
+        order = np.lexsort((vec, high, low, label, leaf, width))
+        cuts = np.flatnonzero(np.any([np.diff(v[order]) != 0 for v in (leaf, label, low, high, width)], axis=0)) + 1
         for group in np.split(order, cuts):
             here, whole = int(leaf[group[0]]), low[group[0]] == high[group[0]]
             left = group[block[group] == low[group]]
             right = left if whole else group[block[group] == high[group]]
+            xl = np.array([np.frombuffer(stored[k], np.float64) for k in left])
+            xr = xl if whole else np.array([np.frombuffer(stored[k], np.float64) for k in right])
             for i in range(0, len(left), 512):
                 others = right[i:] if whole else right
-                p, q = np.nonzero(x[left[i : i + 512]] @ x[others].T >= threshold)
+                p, q = np.nonzero(xl[i : i + 512] @ (xr[i:] if whole else xr).T >= threshold)
                 if whole:
                     p, q = p[p < q], q[p < q]
                 a, b = left[i + p], others[q]
@@ -121,11 +126,14 @@ def _compare(threshold: float):
 def link_embeddings(vectors: DataFrame, threshold: float = 0.93, trees: int = TREES, leaf_rows: int = LEAF_ROWS, spill: float = SPILL, sample_rows: int = SAMPLE_ROWS) -> DataFrame:
     """One row for each row of ``vectors(vec_id, embedding, label)``: ``vec_id, n_links, component_id, kept``.
 
-    Pairs of equal label (not null) with cosine of at least ``threshold`` are linked. Null, zero or non-finite vectors, null
-    labels and vectors of another width than most link with nothing. Equal vectors of a label are one class with their number
-    as weight, so copies cost one row. Trees are fitted on ``sample_rows`` rows at most, chosen by hash; every row is indexed.
+    Pairs of equal label (not null) and width with cosine of at least ``threshold`` are linked. Null, empty, zero or non-finite
+    vectors and null labels link with nothing. Equal vectors of a label are one class with their number as weight, so copies cost
+    one row; rows that repeat a ``vec_id`` are vectors of their own that share its name. ``vec_id`` must be a whole number; other
+    columns are left out. Trees of the ``WIDTHS`` commonest widths are fitted on ``sample_rows`` rows, or ``SAMPLED_PER_LEAF`` for
+    each leaf, ``MOST_SAMPLED`` at most, chosen by hash; every row is indexed, and rarer widths are compared whole.
     """
     spark = vectors.sparkSession
+    long_ids(vectors, "vec_id")
     raw = vectors.select("vec_id", "label", "embedding")
 
     def to_unit(batch):
@@ -138,32 +146,33 @@ def link_embeddings(vectors: DataFrame, threshold: float = 0.93, trees: int = TR
     kinds = dict(raw.dtypes)
     units = materialize(map_batches(raw, lambda: to_unit, f"vec_id {kinds['vec_id']}, label {kinds['label']}, v binary, width int"), "units")
     good = units.where("v IS NOT NULL")
-    widths = good.groupBy("width").count().orderBy(F.desc("count"), "width").limit(1).collect()
-    width = widths[0]["width"] if widths else 0
-    classes = materialize(good.where(F.col("width") == width).groupBy("label", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies")), "vector-classes")
-    n = classes.count()
-    sample = classes.select("v").orderBy(F.xxhash64("v"), "v").limit(sample_rows).collect()
-    depth = max(0, int(np.ceil(np.log2(max(1, n / leaf_rows)))))
-    depth = min(depth, max(0, int(np.log2(max(1, len(sample) / 8)))))
-    x = np.array([np.frombuffer(r["v"], np.float64) for r in sample]) if sample else np.zeros((0, max(1, width)))
-    shared = spark.sparkContext.broadcast(fit_trees(x, depth, trees))  # at most trees x sample_rows / 8 numbers
+    classes = materialize(good.groupBy("label", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("copies"), F.min("width").alias("width")), "vector-classes")
+    n, fitted = classes.count(), {}
+    for r in classes.groupBy("width").count().where(F.col("count") > leaf_rows).orderBy(F.desc("count"), "width").limit(WIDTHS).collect():
+        rows = max(sample_rows, min(MOST_SAMPLED, SAMPLED_PER_LEAF * r["count"] // leaf_rows))
+        sample = classes.where(F.col("width") == r["width"]).select("v").orderBy(F.xxhash64("v"), "v").limit(rows).collect()
+        depth = min(int(np.ceil(np.log2(r["count"] / leaf_rows))), max(0, int(np.log2(max(1, len(sample) / 8)))))
+        fitted[r["width"]] = depth, fit_trees(np.array([np.frombuffer(x["v"], np.float64) for x in sample]), depth, trees)
+    shared = spark.sparkContext.broadcast(fitted)  # at most widths x trees x sampled rows / 8 numbers
 
     def route(batch):
-        if not batch["v"]:
-            return {k: [] for k in ("rep", "label", "copies", "v", "leaves")}
-        found = leaves(np.array([np.frombuffer(v, np.float64) for v in batch["v"]]), shared.value, depth, spill)
-        return {**{k: batch[k] for k in ("rep", "label", "copies", "v")}, "leaves": [f.tolist() for f in found]}
-
-    routed = materialize(map_batches(classes, lambda: route, f"rep {kinds['vec_id']}, label {kinds['label']}, copies long, v binary, leaves array<long>"), "routed-vectors")
+        found: list = [[0]] * len(batch["v"])  # a width without trees is one leaf
+        for w in set(batch["width"]) & set(shared.value):
+            at, (depth, cuts) = [k for k, own in enumerate(batch["width"]) if own == w], shared.value[w]
+            for k, own in zip(at, leaves(np.array([np.frombuffer(batch["v"][k], np.float64) for k in at]), cuts, depth, spill)):
+                found[k] = own.tolist()
+        return {**{k: batch[k] for k in ("rep", "label", "copies", "width", "v")}, "leaves": found}
+
+    routed = materialize(map_batches(classes, lambda: route, f"rep {kinds['vec_id']}, label {kinds['label']}, copies long, width int, v binary, leaves array<long>"), "routed-vectors")
     placed = routed.withColumn("leaf", F.explode("leaves"))
     # a group of more rows than a task's matrix takes is dealt in blocks: a task for each two blocks, and for each block by itself
-    sizes = placed.groupBy("leaf", "label").count().where(F.col("count") > GROUP_ROWS)
-    large = materialize(sizes.select("leaf", "label", "count", F.ceil(F.col("count") / GROUP_ROWS).cast("int").alias("blocks")), "large-groups")
+    sizes = placed.groupBy("leaf", "label", "width").count().where(F.col("count") > GROUP_ROWS)
+    large = materialize(sizes.select("leaf", "label", "width", "count", F.ceil(F.col("count") / GROUP_ROWS).cast("int").alias("blocks")), "large-groups")
     dealt = trees * n + (large.agg(F.sum(F.col("count") * F.col("blocks"))).first()[0] or 0)
-    placed = placed.join(large.drop("count"), ["leaf", "label"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    placed = placed.join(large.drop("count"), ["leaf", "label", "width"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
     placed = placed.withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     placed = placed.withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other")).drop("blocks", "other")
-    placed = placed.withColumn("shard", F.pmod(F.xxhash64("leaf", "label", "low", "high"), F.lit(max(1, dealt // 20_000))))
+    placed = placed.withColumn("shard", F.pmod(F.xxhash64("leaf", "label", "width", "low", "high"), F.lit(max(1, dealt // 20_000))))
     found = materialize(group_batches(placed, "shard", _compare(threshold), "rep long, n long, a long, b long"), "embedding-links")
     counts = found.where("rep IS NOT NULL").groupBy("rep").agg(F.sum("n").alias("n"))
     parts = components(found.where("a IS NOT NULL").select("a", "b"))

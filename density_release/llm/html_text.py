@@ -20,14 +20,20 @@ from density_release.llm.common import map_batches, table
 BLOCK_TAGS = frozenset("address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html iframe legend li main menu nav ol optgroup option p pre search section select summary table tbody td textarea tfoot th thead title tr ul".split())
 SCOPE_TAGS = frozenset("address article aside blockquote body button center details dialog div dl fieldset figure footer form header main menu nav ol search section select table ul".split())
 PART_TAGS = frozenset("aside button dialog footer form header menu nav search select".split())
-RAW_TAGS = frozenset("script style noscript template title textarea iframe svg math object canvas xmp".split())
+RAW_TAGS = frozenset("script style noscript template title textarea iframe svg xmp".split())
+CODE_TAGS = frozenset("script style".split())
 FURNITURE = frozenset(
     "ad ads adv advert adverts advertisement advertising adsense alert banner breadcrumb breadcrumbs bottombar byline comment comments complementary consent contentinfo cookie cookies copyright disclaimer disqus dialog footer form gdpr header legal links login masthead menu menubar modal nav navbar navigation navlinks newsletter notice notices notification overlay pager pagination paywall popup privacy promo promoted promotion recommended recommendations related replies reply respond search share sharing sidebar signup skip social sponsor sponsored subscribe subscription tagcloud tags toolbar topbar trending widget widgets".split()
 )
+#: Of these, words that also name plain things: on a paragraph or an item they only hint.
+WEAK = frozenset("alert byline dialog footer form header legal links login menu notice notices overlay pager popup privacy promoted related replies reply respond search signup skip social tags".split())
+#: Words of a name that only say where or what kind of box: the word before them names the thing.
+PLACES = frozenset("area bar block body bottom box column container content group holder inner item items left list panel part place region right row section slot top unit wrap wrapper zone".split())
 _TOKEN = re.compile(r"<(?:!--(?:.*?-->|.*\Z)|[!?][^>]*>|(/?)([a-zA-Z][^\s/>]*)((?>[^>\"']*(?:\"[^\"]*\"[^>\"']*|'[^']*'[^>\"']*)*)|[^>]*)>)", re.S)
-_NAMES = re.compile(r"\b(class|id|role|data-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
+_NAMES = re.compile(r"(?<![\w-])(class|id|role|data-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _WORDS = re.compile(r"[A-Za-z]+")
 _CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
+_ENDS = {name: re.compile(rf"</{name}(?=[\s/>])[^>]*>", re.I) for name in RAW_TAGS}
 FEATURES = ("words", "link_density", "words_before", "links_before", "words_after", "links_after", "in_article", "in_part", "furniture", "heading", "item", "page_has_article")
 
 
@@ -40,13 +46,35 @@ class Block:
         self.article, self.part, self.furniture, self.heading, self.item, self.label = article, part, furniture, heading, item, label
 
 
-def blocks(page: str | None) -> list[Block]:
-    """Flat text blocks of a page in order; null and empty pages have none. Unclosed and stray tags are tolerated."""
+@lru_cache(maxsize=4096)
+def furniture_of(names: str, paragraph: bool) -> float:
+    """How surely a class, id or role value marks furniture: 1 if the thing that one of its names names does, 1/2 if a word only hints.
+
+    The thing is the last word of a name that is not a place: a ``site-footer`` or ``ad-box`` is furniture, a ``login-guide`` a guide.
+    """
+    out = 0.0
+    for name in names.split():
+        words = [w.lower() for w in _WORDS.findall(_CAMEL.sub(" ", name))]
+        while len(words) > 1 and words[-1] in PLACES:
+            words.pop()
+        if words and words[-1] in FURNITURE:
+            out = max(out, 0.5 if paragraph and words[-1] in WEAK else 1.0)
+        elif any(w in FURNITURE for w in words):
+            out = max(out, 0.5)
+    return out
+
+
+def blocks(page: str | None, labelled: bool = False) -> list[Block]:
+    """Flat text blocks of a page in order; null and empty pages have none.
+
+    Unclosed and stray tags are tolerated; only an unclosed script or style runs to the page's end, as in a browser. Labels are
+    read from the pages of the labelled table alone.
+    """
     out: list[Block] = []
     page = page or ""
-    scopes: list[tuple[str, bool, int | None]] = []  # tag, furniture, label
+    scopes: list[tuple[str, float, int | None]] = []  # tag, furniture, label
     parts: list[str] = []
-    state = {"links": 0, "tag": "", "furniture": False, "label": None}
+    state = {"links": 0, "tag": "", "furniture": 0.0, "label": None}
     anchor, at, end = False, 0, len(page)
 
     def flush():
@@ -61,7 +89,7 @@ def blocks(page: str | None) -> list[Block]:
         part = any(n in PART_TAGS for n in inner) or (article and any(n in PART_TAGS - {"form"} for n in names[: len(names) - len(inner)]))
         if part and article and state["tag"] in ("h1", "h2") and set(inner) & PART_TAGS == {"header"}:
             part = False
-        furniture = state["furniture"] or any(s[1] for s in scopes)
+        furniture = max([state["furniture"], *(s[1] for s in scopes)])
         label = state["label"] if state["label"] is not None else next((s[2] for s in reversed(scopes) if s[2] is not None), None)
         tag = state["tag"]
         out.append(Block(text, linked, article, part, furniture, len(tag) == 2 and tag[0] == "h" and tag[1].isdigit(), tag in ("li", "dd", "dt", "td", "th", "option"), label))
@@ -85,11 +113,11 @@ def blocks(page: str | None) -> list[Block]:
             continue
         name, closing = name.lower(), bool(m[1])
         if name in RAW_TAGS:
-            if not closing:
+            if not closing and not (name == "svg" and (m[3] or "").rstrip().endswith("/")):
                 if name in ("title", "textarea", "iframe"):
                     flush()
-                stop = re.compile(rf"</{name}\b[^>]*>", re.I).search(page, at)
-                at = stop.end() if stop else end
+                stop = _ENDS[name].search(page, at)
+                at = stop.end() if stop else end if name in CODE_TAGS else at
             continue
         if name == "a":
             anchor = not closing
@@ -102,21 +130,21 @@ def blocks(page: str | None) -> list[Block]:
                 parts.append("" if name == "wbr" else " ")
             continue
         flush()
-        state["tag"], state["furniture"], state["label"] = "", False, None
+        state["tag"], state["furniture"], state["label"] = "", 0.0, None
         if closing:
             if name in SCOPE_TAGS and any(s[0] == name for s in scopes):
                 while scopes.pop()[0] != name:
                     pass
             anchor = False
             continue
-        furniture, label = False, None
+        furniture, label = 0.0, None
         if m[3]:
             for kind, x, y, z in _NAMES.findall(m[3]):
                 value = x or y or z
                 if kind.lower() == "data-label":
-                    label = int(value)
+                    label = int(value) if labelled else None
                 elif name not in ("html", "body", "article", "main"):
-                    furniture = furniture or any(w.lower() in FURNITURE for w in _WORDS.findall(_CAMEL.sub(" ", value)))
+                    furniture = max(furniture, furniture_of(value, name not in SCOPE_TAGS))
         if name in SCOPE_TAGS:
             scopes.append((name, furniture, label))
         else:
@@ -148,6 +176,9 @@ LABELLED_PAGES = (
     "<div data-label=0><a>Home</a></div><div data-label=0>Page not found</div>",
     f"<article data-label=1><p>A <a>linked word</a> stands here.</p><p>See <a>this long link of many words</a> too.</p><p>{_MORE} <a>and more</a></p><p>By <a>one</a>, <a>two</a> and <a>three</a>.</p><p>{_LONG}</p><p><a>A whole line that is a link</a></p></article>",
     f"<main><p data-label=1>The <a>old mill</a> burnt.</p><ul data-label=0><li><a>One more page</a></li><li><a>Other pages of ours</a></li></ul><p data-label=1>{_LONG}</p><ul data-label=1><li>Bring <a>water</a></li><li>Bring food and warm clothes</li></ul></main>",
+    f"<article><div class=login-guide data-label=1><p>{_LONG}</p><p>{_MORE}</p></div><p class=legal data-label=1>{_MORE}</p><ul class=menu-notes data-label=0><li><a>First of ours</a></li><li><a>Second of ours</a></li></ul><p data-label=1>{_LONG}</p><p class=share-price data-label=1>It rose.</p></article>",
+    f"<div class=header-links data-label=0><a>Home</a> <a>Sport</a></div><div><h1 data-label=1>Banner year</h1><p class=banner-year data-label=1>{_LONG}</p><p data-label=1>{_MORE} {_LONG}</p></div><div class=search-tips data-label=0><a>All tips</a></div>",
+    f"<article><p data-label=1>{_LONG}</p><div class=ad-box data-label=0><p>{_MORE}</p></div><section class=reader-comments data-label=0><p>{_LONG}</p><p>Well said.</p></section><p data-label=1>{_MORE}</p><p class=ad data-label=0>Buy two and pay for one today</p></article>",
     f"<div data-label=1><p>{_LONG}</p><p>The <a>old mill</a> burnt down in the same night and was never built again.</p></div><p data-label=0><a>Older</a> <a>Newer</a></p>",
 )
 
@@ -183,7 +214,7 @@ def trained():
     """The tree grown on the labelled pages."""
     rows, labels = [], []
     for page in LABELLED_PAGES:
-        found = blocks(page)
+        found = blocks(page, labelled=True)
         rows += features(found)
         labels += [b.label for b in found]
     return grow(rows, labels)
@@ -203,7 +234,10 @@ def main_text(page: str | None, tree=None) -> str:
 
 
 def extract(pages: DataFrame) -> DataFrame:
-    """``page_id, url, text, n_chars`` of every row of ``pages(page_id, url, html)``; null html counts as empty."""
+    """``page_id, url, text, n_chars`` of every row of ``pages(page_id, url, html)``; null html counts as empty.
+
+    Repeated rows give repeated rows, other columns are left out, an empty table gives an empty one.
+    """
     tree = trained()
 
     def step(batch):

@@ -151,7 +151,8 @@ def interleave(pages: DataFrame, id_col: str, html_col: str) -> DataFrame:
 def store_payloads(payloads: DataFrame) -> DataFrame:
     """Media store of ``payloads(digest, payload)``, written to the shared folder: ``digest, media``.
 
-    Each task writes a digest once; copies in different tasks may be stored again and are joined as one by readers.
+    Each task writes a digest once; copies in different tasks may be stored again and are joined as one by readers. A null payload
+    counts as empty; an empty table makes an empty store.
     """
 
     def make():
@@ -162,7 +163,7 @@ def store_payloads(payloads: DataFrame) -> DataFrame:
             for digest, payload in zip(batch["digest"], batch["payload"]):
                 if digest not in seen:
                     seen.add(digest)
-                    out.append((digest, encode_png(pad(payload))))
+                    out.append((digest, encode_png(pad(payload or b""))))
             if len(seen) > 2_000_000:
                 seen.clear()
             return columns_of(out, ("digest", "media"))
@@ -173,7 +174,7 @@ def store_payloads(payloads: DataFrame) -> DataFrame:
 
 
 def read_features(store: DataFrame) -> DataFrame:
-    """One row for each digest of the store, computed from the stored bytes as read back."""
+    """One row for each digest of the store, however often it is stored, computed from the stored bytes as read back."""
 
     def decode(batch):
         out = []
@@ -188,7 +189,10 @@ def read_features(store: DataFrame) -> DataFrame:
 
 
 def resolve(sequences: DataFrame, resolved: DataFrame) -> DataFrame:
-    """Media items of ``sequences(id, items)`` joined with ``resolved`` on the digest; a missing payload leaves nulls."""
+    """Media items of ``sequences(id, items)`` joined with ``resolved`` on the digest; a missing payload leaves nulls.
+
+    Repeated rows give repeated rows. A digest that many items name is split by AQE's skew join.
+    """
     flat = sequences.select("id", F.explode("items").alias("i")).where("i.kind = 'media'").select("id", "i.pos", "i.caption", "i.digest")
     return flat.join(resolved, "digest", "left")
 

@@ -12,10 +12,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from density_release.llm.common import table
+from density_release.llm.common import discard, materialize, table
 
 SEED, BLOCK_TOKENS, REPEAT_LIMIT = 7, 1_000_000, 2.0
 STEPS, MAX_SOURCES, KEY_BITS, BUCKET_BITS = 40, 200_000, 52, 14
+STEEPEST = 16.0
 WORD_REGEX = r"[^\x20\x09-\x0D]+"
 
 
@@ -30,9 +31,14 @@ def place_key(doc_id: Column, epoch: Column, seed: int = SEED) -> Column:
     return F.conv(F.substring(F.md5(name), 1, 13), 16, 10).cast("long")
 
 
-def _exponent(shares: Column, wanted) -> Column:
-    """Bisection for the exponent in [0, 1]; ``wanted(exponent, shares)`` says whether the exponent may be lowered."""
-    start = F.struct(F.lit(0.0).alias("lo"), F.lit(1.0).alias("hi"))
+def source_key(source: Column) -> Column:
+    """A source's name that is never null: a null source is one of its own, apart from the empty name."""
+    return F.coalesce(F.concat(F.lit("="), source.cast("string")), F.lit(""))
+
+
+def _exponent(shares: Column, wanted, most: float = 1.0) -> Column:
+    """Bisection for the exponent in [0, most]; ``wanted(exponent, shares)`` says whether the exponent may be lowered."""
+    start = F.struct(F.lit(0.0).alias("lo"), F.lit(float(most)).alias("hi"))
 
     def half(acc, _):
         mid = (acc["lo"] + acc["hi"]) / 2
@@ -46,8 +52,9 @@ def _exponent(shares: Column, wanted) -> Column:
 def source_plan(sizes: DataFrame, repeat_limit: float | None = REPEAT_LIMIT, entropy: float | None = None, budget: int | None = None) -> DataFrame:
     """One row for each source of ``sizes(source, tokens)``: ``source, tokens, share, exponent, weight, epochs, quota``.
 
-    ``entropy`` (in nats) sets the exponent where it is given, else ``repeat_limit``. ``budget`` is the mixture's tokens; None
-    takes the least that gives every source one whole epoch. A source without tokens has weight zero and one epoch.
+    ``entropy`` (in nats) sets the exponent where it is given, else ``repeat_limit``. An entropy below that of the shares
+    themselves is met by an exponent over one, up to ``STEEPEST``. ``budget`` is the mixture's tokens; None takes the least that
+    gives every source one whole epoch. A source without tokens has weight zero and one epoch.
     """
     shares = sizes.where("tokens > 0").agg(F.array_sort(F.collect_list("tokens")).alias("t")).select("t", F.aggregate("t", F.lit(0).cast("long"), lambda a, x: a + x).alias("total"))
     shares = shares.select("total", F.transform("t", lambda x: x / F.col("total")).alias("s"))
@@ -59,7 +66,8 @@ def source_plan(sizes: DataFrame, repeat_limit: float | None = REPEAT_LIMIT, ent
 
         def wanted(e, s):
             n = norm(e, s)
-            return -F.aggregate(s, F.lit(0.0), lambda a, x: a + F.pow(x, e) / n * F.log(F.pow(x, e) / n)) < F.lit(float(entropy))
+            one = lambda x: F.pow(x, e) / n
+            return -F.aggregate(s, F.lit(0.0), lambda a, x: a + F.when(one(x) > 0, one(x) * F.log(one(x))).otherwise(0.0)) < F.lit(float(entropy))
     else:
 
         def wanted(e, s):
@@ -67,7 +75,7 @@ def source_plan(sizes: DataFrame, repeat_limit: float | None = REPEAT_LIMIT, ent
             most = F.array_max(ratio) / F.array_min(ratio) if budget is None else F.array_max(ratio) / norm(e, s) * F.lit(float(budget)) / F.col("total")
             return most <= F.lit(float(repeat_limit))
 
-    fitted = shares.where(F.size("s") > 0).withColumn("exponent", _exponent(F.col("s"), wanted))
+    fitted = shares.where(F.size("s") > 0).withColumn("exponent", _exponent(F.col("s"), wanted, 1.0 if entropy is None else STEEPEST))
     fitted = fitted.select("total", "exponent", norm(F.col("exponent"), F.col("s")).alias("norm"), F.array_min(F.transform("s", lambda x: F.pow(x, F.col("exponent") - 1.0))).alias("least"))
     share = F.when(F.col("tokens") > 0, F.col("tokens") / F.col("total"))
     ratio = F.pow(F.col("share"), F.col("exponent") - 1.0)
@@ -84,11 +92,13 @@ def decisions(docs: DataFrame, seed: int = SEED, **options) -> DataFrame:
     The place is found among bucket totals, which a source's hot bucket cannot skew, and then inside the one bucket where the
     quota is met.
     """
-    flat = docs.select(F.coalesce("source", F.lit("")).alias("source"), "doc_id", token_count(F.col("text")).alias("tokens"))
-    plan = source_plan(flat.groupBy("source").agg(F.sum("tokens").alias("tokens")), **options)
-    plan = plan.withColumn("full", F.floor("epochs").cast("int")).withColumn("rest", F.col("quota") - F.col("full") * F.col("tokens"))
-    if plan.count() > MAX_SOURCES:
+    # texts are read once: what follows reads ids and counts
+    flat = materialize(docs.select(source_key(F.col("source")).alias("source"), "doc_id", token_count(F.col("text")).alias("tokens")), "token-counts")
+    sizes = materialize(flat.groupBy("source").agg(F.sum("tokens").alias("tokens")), "source-sizes")
+    if sizes.count() > MAX_SOURCES:
         raise ValueError(f"over {MAX_SOURCES} sources; mix groups of sources first")
+    plan = source_plan(sizes, **options)
+    plan = plan.withColumn("full", F.floor("epochs").cast("int")).withColumn("rest", F.col("quota") - F.col("full") * F.col("tokens"))
     parts = flat.join(F.broadcast(plan.where("rest > 0").select("source", "full", "rest")), "source").withColumn("key", place_key(F.col("doc_id"), F.col("full") + 1, seed))
     bucket = F.shiftright("key", KEY_BITS - BUCKET_BITS)
     totals = parts.groupBy("source", "rest", bucket.alias("bucket")).agg(F.sum("tokens").alias("n"))
@@ -98,26 +108,29 @@ def decisions(docs: DataFrame, seed: int = SEED, **options) -> DataFrame:
     inside = parts.withColumn("bucket", bucket).join(F.broadcast(crossing), ["source", "bucket"]).groupBy("source", "rest", "before", "key").agg(F.sum("tokens").alias("n"))
     run = Window.partitionBy("source").orderBy("key").rowsBetween(Window.unboundedPreceding, -1)
     last = inside.where("n > 0").withColumn("at", F.col("before") + F.coalesce(F.sum("n").over(run), F.lit(0))).where("at < rest").groupBy("source").agg(F.max("key").alias("last_key"))
-    return plan.join(last, "source", "left")
+    out = materialize(plan.join(last, "source", "left"), "source-decisions")  # a row for each source
+    for done in (flat, sizes):
+        discard(done)
+    return out
 
 
 def mix(docs: DataFrame, seed: int = SEED, block_tokens: int = BLOCK_TOKENS, **options) -> DataFrame:
     """``docs`` with ``epoch``, ``place`` and ``block``: a row for each time that a document is taken.
 
-    All columns of ``docs`` are carried; ``doc_id``, ``text`` and ``source`` are read. Null sources are one source of their
-    own, null texts have no tokens. Rows that repeat a ``doc_id`` stand at the same place and are taken alike. An empty table
+    All columns of ``docs`` are carried, but those named like a result give way to it; ``doc_id``, ``text`` and ``source`` are
+    read. Null sources are one source of their own, null texts have no tokens. Rows that repeat a ``doc_id`` stand at the same place and are taken alike. An empty table
     gives an empty one. The plan has a row for each source; their number is checked before it is broadcast.
     """
     chosen = decisions(docs, seed, **options)
     budget = chosen.agg(F.sum("quota")).first()[0] or 0
     blocks = max(1, -(-int(budget) // block_tokens))
     p = chosen.select(F.col("source").alias("_mix_source"), F.col("full").alias("_full"), F.col("epochs").alias("_epochs"), F.col("last_key").alias("_last"))
-    out = docs.join(F.broadcast(p), F.coalesce(docs["source"], F.lit("")) == p["_mix_source"])
+    out = docs.join(F.broadcast(p), source_key(docs["source"]) == p["_mix_source"])
     more = (place_key(docs["doc_id"], F.col("_full") + 1, seed) <= F.col("_last")).cast("int")
     out = out.withColumn("_copies", F.col("_full") + F.coalesce(more, F.lit(0))).where("_copies > 0").withColumn("_epoch", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
     place = (F.col("_epoch") - 1 + place_key(docs["doc_id"], F.col("_epoch"), seed) / F.lit(float(1 << KEY_BITS))) / F.col("_epochs")
     out = out.withColumn("_place", F.round(place, 9)).withColumn("_block", F.least(F.floor(F.col("_place") * F.lit(blocks)), F.lit(blocks - 1)).cast("long"))
-    return out.select(*(docs[c] for c in docs.columns), F.col("_epoch").alias("epoch"), F.col("_place").alias("place"), F.col("_block").alias("block"))
+    return out.select(*(docs[c] for c in docs.columns if c not in ("epoch", "place", "block")), F.col("_epoch").alias("epoch"), F.col("_place").alias("place"), F.col("_block").alias("block"))
 
 
 def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -133,7 +146,7 @@ _KEY = "CAST('0x' || substr(md5('7:' || CAST({epoch} AS VARCHAR) || ':' || coale
 def oracle(documents: str = "documents", columns: str = "doc_id, source") -> str:
     """DuckDB SQL for ``mix`` with the default limits over the table or query ``documents``."""
     return f"""
-WITH RECURSIVE d AS (SELECT *, coalesce(source, '') AS src, CAST(coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0) AS BIGINT) AS tokens FROM {documents}),
+WITH RECURSIVE d AS (SELECT *, coalesce('=' || source, '') AS src, CAST(coalesce(len(regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+')), 0) AS BIGINT) AS tokens FROM {documents}),
 t AS (SELECT src, CAST(sum(tokens) AS BIGINT) AS tokens FROM d GROUP BY src),
 s AS (SELECT src, tokens / (SELECT sum(tokens) FROM t) AS s FROM t WHERE tokens > 0),
 ends AS (SELECT min(s) AS lo_s, max(s) AS hi_s FROM s),

@@ -9,6 +9,8 @@ rank among the pieces of its length, which is a count within a salt bucket plus
 
 from __future__ import annotations
 
+import hashlib
+import json
 import struct
 import zlib
 from collections import defaultdict
@@ -21,7 +23,9 @@ from pyspark.sql import functions as F
 from density_release.llm.common import columns_of, map_batches, materialize, table
 
 CAPACITY = 2048
-MAX_PLAN_ROWS = 4_000_000
+MAX_PLAN_ROWS, SALT_ROWS = 4_000_000, 1_000_000
+#: Digest of the normaliser, splitter and merge settings that the word cache is made for.
+KNOWN_SPLITTER = "b4e94907922ace7bbe30e0d3ec092dee4da38bbd5a67fae9ede282dcd197f57a"
 
 
 class CapacityTree:
@@ -89,6 +93,25 @@ def plan_best_fit(histogram: dict[int, int], capacity: int = CAPACITY) -> list[t
     return out
 
 
+def splits_words(vocabulary: str) -> bool:
+    """Whether the vocabulary's normaliser and splitter are those that ``WordCache`` knows: composed lower-case text, cut at white
+    space, letters apart from digits and signs, byte-level merges."""
+    with open(vocabulary, encoding="utf-8") as f:
+        found = json.load(f)
+    return hashlib.sha256(json.dumps([found.get(k) for k in ("normalizer", "pre_tokenizer")] + [{k: v for k, v in found["model"].items() if k not in ("vocab", "merges")}], sort_keys=True).encode()).hexdigest() == KNOWN_SPLITTER and all(t["content"].startswith("<|") for t in found.get("added_tokens", []))
+
+
+class WholeTexts:
+    """Ids of whole texts, for vocabularies of any other kind."""
+
+    def __init__(self, tokenizer):
+        self.tokenizer = tokenizer
+
+    def ids(self, text: str | None) -> bytes:
+        found = self.tokenizer.encode(text or "", add_special_tokens=False).ids
+        return struct.pack(f"<{len(found)}I", *found)
+
+
 class WordCache(dict):
     """Packed ids of each white-space separated word, from the real tokenizer.
 
@@ -138,12 +161,12 @@ def tokenize_pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY,
 
     Null text counts as empty and becomes one piece that holds the separator alone. Repeated rows give repeated pieces.
     """
-    end = struct.pack("<I", separator)
+    end, known = struct.pack("<I", separator), splits_words(vocabulary)
 
     def make():
         from tokenizers import Tokenizer
 
-        cache = WordCache(Tokenizer.from_file(vocabulary))
+        cache = (WordCache if known else WholeTexts)(Tokenizer.from_file(vocabulary))
 
         def cut(batch):
             rows = []
@@ -163,14 +186,15 @@ def tokenize_pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY,
     return map_batches(docs.select("doc_id", "text"), make, shape)
 
 
-def pack(pieces: DataFrame, capacity: int = CAPACITY, salts: int = 256) -> DataFrame:
+def pack(pieces: DataFrame, capacity: int = CAPACITY, salts: int | None = None) -> DataFrame:
     """``pieces`` with ``sequence_id`` and ``offset``, in as few sequences as best-fit decreasing finds.
 
     ``pieces`` must be a stable table (see ``materialize``). An empty table packs into no sequence. Pieces of one length may
-    be any share of all: they are ranked within salt buckets of the digest of ``doc_id`` and ``piece``. The plan is
-    broadcast; its rows are bounded by the capacity and checked.
+    be any share of all: they are ranked within salt buckets of the digest of ``doc_id`` and ``piece``, as many as keep a bucket
+    within ``SALT_ROWS`` rows. The plan is broadcast; its rows are bounded by the capacity and checked.
     """
     spark = pieces.sparkSession
+    salts = salts or max(256, -(-pieces.count() // SALT_ROWS))
     salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(salts)).cast("int"))
     counts = salted.groupBy("length", "salt").count()
     histogram = {int(r["length"]): int(r["n"]) for r in counts.groupBy("length").agg(F.sum("count").alias("n")).collect()}

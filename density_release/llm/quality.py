@@ -27,16 +27,21 @@ KEEP_PROBABILITY = 0.5
 _EDGE = re.compile(r"^([^\w]*)(.*?)([^\w]*)$", re.S)
 
 
+def shape_of(signs: str) -> str:
+    """A run of punctuation as its distinct signs and its length to a power of two."""
+    return "".join(dict.fromkeys(signs)) + str(len(signs).bit_length())
+
+
 def word_features(word: str) -> list[int]:
     """Hashed features of a word: the bare word, and the shape of the punctuation around it."""
     head, core, tail = _EDGE.match(word).groups()
     names = [core.lower()] if core else []
     if len(head) > 1:
-        names.append("\x00head" + head[:8])
+        names.append("\x00head" + shape_of(head))
     if len(tail) > 1 or (tail and not core):
-        names.append("\x00tail" + tail[:8])
+        names.append("\x00tail" + shape_of(tail))
     if head and not core:
-        names.append("\x00bare" + head[:8])
+        names.append("\x00bare" + shape_of(head))
     if len(core) > 2 and core.isupper():
         names.append("\x00upper")
     return [xxhash.xxh32_intdigest(n.encode("utf-8", "surrogatepass"), 17) >> (32 - HASH_BITS) for n in names]
@@ -184,7 +189,8 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS)
 def scored(docs: DataFrame, model: OrdinalModel, columns: list[str] | None = None) -> DataFrame:
     """``docs`` with ``expected_grade``, ``good_probability`` and ``kept``, scored over whole texts.
 
-    Null and empty texts have no features and get the model's base rate. Repeated rows get equal scores.
+    Null and empty texts have no features and get the model's base rate. Repeated rows get equal scores. A column of ``docs`` that
+    is named like a result gives way to it.
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)  # at most a weight for each feature of the bounded sample
 
@@ -204,7 +210,8 @@ def scored(docs: DataFrame, model: OrdinalModel, columns: list[str] | None = Non
         del features
         tidy()
 
-    base = docs.select(*(docs.columns if columns is None else columns), score(docs["text"]).alias("_score"))
+    carried = [c for c in (docs.columns if columns is None else columns) if c not in ("expected_grade", "good_probability", "kept")]
+    base = docs.select(*(docs[c] for c in carried), score(docs["text"]).alias("_score"))
     keep = [base[c] for c in base.columns if c != "_score"]
     return base.select(*keep, base["_score.expected_grade"].alias("expected_grade"), base["_score.good_probability"].alias("good_probability"), (base["_score.good_probability"] >= KEEP_PROBABILITY).alias("kept"))
 

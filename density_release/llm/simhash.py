@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from density_release.llm.common import columns_of, components, discard, group_batches, map_batches, materialize, maybe_in, table
+from density_release.llm.common import columns_of, components, discard, group_batches, long_ids, map_batches, materialize, maybe_in, table
 
 BITS, BYTES, SEED = 64, 8, 42
 #: Lists over this size get keys of more positions; rows that one grouped task takes.
@@ -110,12 +110,19 @@ class Forest:
 def _verified(a: np.ndarray, b: np.ndarray, most: int) -> np.ndarray:
     """Which pairs of fingerprints reach the guaranteed tally of shared bytes and differ in at most ``most`` bits."""
     x = a ^ b
-    tally = (np.ascontiguousarray(x).view(np.uint8).reshape(-1, BYTES) == 0).sum(axis=1)
-    keep = tally >= BYTES - most
+    keep = shared_bytes(x) >= BYTES - most
     keep[keep] = np.bitwise_count(x[keep]) <= most
     return keep
 
 
+def shared_bytes(x: np.ndarray) -> np.ndarray:
+    """How many positional bytes two fingerprints share, from their differing bits."""
+    x = x | (x >> np.uint64(4))
+    x |= x >> np.uint64(2)
+    x |= x >> np.uint64(1)
+    return BYTES - np.bitwise_count(x & np.uint64(0x0101010101010101))
+
+
 def _flips(bits: list[int], most: int) -> np.ndarray:
     return np.array([sum(1 << i for i in c) for n in range(1, most + 1) for c in combinations(bits, n)], np.uint64)
 
@@ -130,11 +137,10 @@ def link_list(fp: np.ndarray, at: np.ndarray, forest: Forest, most: int, fixed:
         x = fp[at]
         for i in range(0, len(at), 512):
             own = x[i : i + 512]
-            d = np.bitwise_count(own[:, None] ^ x[None, i:])
-            p, q = np.nonzero(d <= most)
+            p, q = np.nonzero(shared_bytes(own[:, None] ^ x[None, i:]) >= BYTES - most)  # pairs under the tally end here
             keep = p < q
             p, q = p[keep], q[keep]
-            keep = _verified(own[p], x[i + q], most)
+            keep = np.bitwise_count(own[p] ^ x[i + q]) <= most
             for a, b in zip(p[keep].tolist(), q[keep].tolist()):
                 forest.join(int(at[i + a]), int(at[i + b]))
         return
@@ -209,9 +215,10 @@ def near_duplicates(docs: DataFrame, words: int = 3, most: int = 3) -> DataFrame
     """``doc_id, fp, component_id`` of every row of ``docs(doc_id, text)``.
 
     Documents whose fingerprints differ in at most ``most`` bits are linked; ``component_id`` is the smallest ``doc_id``
-    reachable. Null and empty texts have fingerprint zero. A null ``doc_id`` never names a component but is placed in one by
+    reachable; it must be a whole number. Null and empty texts have fingerprint zero. A null ``doc_id`` never names a component but is placed in one by
     its fingerprint. Repeated rows stay repeated; equal fingerprints are one class and cost one row of the index.
     """
+    long_ids(docs, "doc_id")
     prints = materialize(fingerprints(docs, words), "fingerprints")
     classes = materialize(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")), "classes")
     found = components(links(classes.where("rep IS NOT NULL"), most))
@@ -332,6 +339,7 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
     ``SKETCH_BITS``; about 20 differ at a similarity of 0.8. Null and empty texts are one class; a null ``doc_id`` names no
     component.
     """
+    long_ids(docs, "doc_id")
     shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, words))
 
     def step(batch):

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from density_release.llm.common import ROWS_AT_ONCE, discard, group_batches, materialize, shared_dir, small_batches, table, tidy
+from density_release.llm.common import ROWS_AT_ONCE, discard, group_batches, long_ids, materialize, small_batches, table, tables_dir, tidy
 
 SHARD_BYTES, BUCKET_WINDOWS, GROUP_SUFFIXES = 3 << 20, 800_000, 800_000
 DEPTHS = 4
@@ -382,13 +382,17 @@ def dedup_words(docs: DataFrame, window: int, rewrite, shape: str) -> DataFrame:
 
     ``words`` are the text's words as bytes, ``removed`` says which lie in a window of ``window`` words that also starts in a
     document with a smaller id. Windows are judged on the input. Null text has no words; a text of fewer than ``window`` words
-    keeps all. Rows that repeat a ``doc_id`` are judged as one document's. A null ``doc_id`` is taken as larger than all others.
+    keeps all. Rows that repeat a ``doc_id`` are judged as one document's. A null ``doc_id`` is taken as the largest; ids must be
+    whole numbers. An empty table gives an empty one; other columns but ``tag`` are not read.
     """
     spark = docs.sparkSession
-    flat = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)).alias("doc_id"), "text", F.col("tag") if "tag" in docs.columns else F.lit("").alias("tag"))
+    long_ids(docs, "doc_id")
+    mark = F.when(F.col("doc_id").isNull(), "0").otherwise("1")  # a null id stays apart from the largest one in the tag
+    tag = F.coalesce(F.col("tag"), F.lit("")) if "tag" in docs.columns else F.lit("")
+    flat = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)).alias("doc_id"), "text", F.concat(mark, tag).alias("tag"))
     total = flat.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     plan = _Plan(int(total), window)
-    path = f"{shared_dir(spark)}/tables/suffixes-{uuid.uuid4().hex}"
+    path = f"{tables_dir(spark)}/suffixes-{uuid.uuid4().hex}"
     with small_batches(spark):
         flat.mapInArrow(_read(plan, window), _ROWS).write.partitionBy("kind").parquet(path)
 
@@ -421,7 +425,7 @@ def dedup_words(docs: DataFrame, window: int, rewrite, shape: str) -> DataFrame:
 
     def finish(shard, ids, texts, tags, told):
         w, gone = removed_words(ids, texts, told, shared.value)
-        out = [rewrite(None if i == (1 << 63) - 1 else i, t.split(), gone[s : s + n], t, g) for i, t, g, s, n in zip(ids, texts, tags, w.starts.tolist(), w.lengths.tolist())]
+        out = [rewrite(i if g[:1] == b"1" else None, t.split(), gone[s : s + n], t, g[1:]) for i, t, g, s, n in zip(ids, texts, tags, w.starts.tolist(), w.lengths.tolist())]
         return dict(zip(names, map(list, zip(*out)))) if out else {k: [] for k in names}
 
     return _cogroup(stored, twins.unionByName(beaten), finish, shape)
@@ -455,13 +459,14 @@ def repeated_spans(docs: DataFrame, window: int = 50) -> DataFrame:
 def rewritten(docs: DataFrame, window: int = 50) -> DataFrame:
     """``docs`` with repeated passages cut out of ``text``, and ``changed``; the other columns ride along, so texts move once.
 
-    A null text becomes empty. Columns besides ``doc_id`` and ``text`` must be of types that JSON can carry.
+    A null text becomes empty. Columns besides ``doc_id`` and ``text`` must be of types that JSON can carry; one named ``changed``
+    gives way to the result.
     """
-    rest = [c for c in docs.columns if c not in ("doc_id", "text", "tag")]
-    tagged = docs.select("doc_id", "text", F.to_json(F.struct(*rest)).alias("tag"))
+    rest = [c for c in docs.columns if c not in ("doc_id", "text", "changed")]
+    tagged = docs.select("doc_id", "text", (F.to_json(F.struct(*rest)) if rest else F.lit("")).alias("tag"))
     out = dedup_words(tagged, window, text_row, "doc_id long, text string, changed boolean, tag string")
-    kept = F.from_json("tag", T.StructType([docs.schema[c] for c in rest]))
-    return out.withColumn("tag", kept).select("doc_id", "text", "changed", *(F.col(f"tag.{c}").alias(c) for c in rest))
+    kept = F.from_json("tag", T.StructType([docs.schema[c] for c in rest])) if rest else F.lit(None)
+    return out.select("doc_id", "text", "changed", kept.alias("_rest")).select("doc_id", "text", "changed", *(F.col(f"_rest.`{c}`").alias(c) for c in rest))
 
 
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

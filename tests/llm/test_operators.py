@@ -256,16 +256,18 @@ def test_mixing_meets_limit_and_quota(spark):
     rows = [(k, "w " * (5 + k % 7), "big" if k % 10 else ("small" if k % 20 else None)) for k in range(2000)] + [(9000, None, "empty"), (9001, "", "empty")]
     docs = spark.createDataFrame(rows, "doc_id long, text string, source string").withColumn("epoch", F.lit("clash"))
     plan = {r["source"]: r for r in mixing.decisions(docs).collect()}
-    assert max(r["epochs"] for r in plan.values()) <= 2.0 + 1e-6 and plan["big"]["epochs"] == 1.0
-    assert plan["small"]["epochs"] > 1.5 and plan["empty"]["weight"] == 0 and abs(sum(r["weight"] for r in plan.values()) - 1) < 1e-6
-    out = mixing.mix(docs.drop("epoch")).collect()
+    assert max(r["epochs"] for r in plan.values()) <= 2.0 + 1e-6 and plan["=big"]["epochs"] == 1.0
+    assert plan["=small"]["epochs"] > 1.5 and plan["=empty"]["weight"] == 0 and abs(sum(r["weight"] for r in plan.values()) - 1) < 1e-6
+    mixed = mixing.mix(docs)
+    assert mixed.columns == ["doc_id", "text", "source", "epoch", "place", "block"]
+    out = mixed.collect()
     taken = {}
     for r in out:
         taken[r["doc_id"]] = taken.get(r["doc_id"], 0) + 1
     assert set(taken) == {r[0] for r in rows}
-    for s in ("big", "small", ""):
-        n = sum(len((r["text"] or "").split()) for r in out if (r["source"] or "") == s)
-        assert 0 <= n - plan[s]["quota"] <= 12
+    for s in ("big", "small", None):
+        n = sum(len((r["text"] or "").split()) for r in out if r["source"] == s)
+        assert 0 <= n - plan["" if s is None else "=" + s]["quota"] <= 12
     entropy = {r["source"]: r["weight"] for r in mixing.source_plan(docs.groupBy("source").agg(F.sum(mixing.token_count(F.col("text"))).alias("tokens")), entropy=0.9).collect()}
     assert abs(-sum(w * np.log(w) for w in entropy.values() if w) - 0.9) < 1e-3
     assert mixing.mix(docs.drop("epoch").limit(0)).count() == 0
