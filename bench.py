@@ -19,9 +19,11 @@ def main() -> None:
     from density_release.operators.histogram import cells_of, from_frames
     from density_release.operators.selection import BandRule
     from density_release.plans.pipeline import reconstruct, release_spectrum, written
+    from pyspark.sql import functions as F
+
     from density_release.session import local_session
     from density_release.sources.views import domain_of, events_mobility, ship_months
-    from density_release.tasks.measures import evaluate
+    from density_release.tasks.measures import evaluate_many
 
     spark = local_session(CPUS)
     spark.sparkContext.setLogLevel("ERROR")
@@ -34,7 +36,8 @@ def main() -> None:
     truth = written(cells_of(records, domain), "truth")
     stage = release_spectrum(records, domain, privacy, BandRule(), ledger=ledger, cells=truth)
     fit = train(stage.frames, stage.band, TrainSpec(epochs=60), domain.T)
-    released = written(reconstruct(stage), "released")
+    released = written(reconstruct(stage).withColumn("release", F.lit("stage A")), "released")
+    wide = release_spectrum(events_mobility(spark, SF_DIR), domain_of("w2", 384), privacy, BandRule(), ledger=ledger)
     runs = {
         "count_w2_h128": lambda: drain(cells_of(events_mobility(spark, SF_DIR), domain)),
         "count_w3_h50": lambda: drain(cells_of(ship_months(spark, SF_DIR), domain_of("w3", 50))),
@@ -43,7 +46,8 @@ def main() -> None:
         "reconstruct": lambda: drain(reconstruct(stage)),
         "train_full_60_epochs": lambda: train(stage.frames, stage.band, TrainSpec(epochs=60), domain.T),
         "publish_full": lambda: drain(from_frames(denoise(stage.frames, fit), domain)),
-        "evaluate_three_tasks": lambda: evaluate(truth, released, domain).collect(),
+        "evaluate_three_tasks": lambda: evaluate_many(truth, released, domain, "release").collect(),
+        "train_convolution_one_epoch_h384": lambda: train(wide.frames, wide.band, TrainSpec(model="conv", epochs=1), 24),
         **{f"publish_{n}": lambda n=n: drain(release_baseline(n, truth, domain, privacy, ledger=ledger)) for n in NAMES},
     }
     found = {}

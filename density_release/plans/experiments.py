@@ -23,9 +23,9 @@ from density_release.operators.selection import BandRule
 from density_release.operators.spectrum import slice_corr, spatial_autocorr
 from density_release.plans import oracles
 from density_release.plans.oracles import PRIVACY, Q_BH, r6, rounded, with_ctes
-from density_release.plans.pipeline import band_frames, prepare_cells, reconstruct, release_full, release_spectrum, written
+from density_release.plans.pipeline import band_frames, erase, prepare_cells, reconstruct, release_full, release_spectrum, written
 from density_release.sources.views import VIEWS, domain_of
-from density_release.tasks.measures import evaluate, field_error, relative_error, sample_queries
+from density_release.tasks.measures import evaluate_many, field_error, relative_error, sample_queries
 
 EPSILONS, BOUNDS = (0.5, 1.0, 2.0, 3.0), (3, 9, 15, 21)
 FULL, FULL_GAIN = "full method", "full method, gain"
@@ -65,11 +65,13 @@ def compare(spark: SparkSession, sf_dir: str, view: str, H: int, privacies: list
     for p in privacies:
         cells = truth if p.adjacency == "event" else written(prepare_cells(records, domain, p), "bounded")
         for m in methods:
-            y = written(release_by(m, records, cells, domain, p, rule, spec), "release")
-            label = {"method": NAMES.get(m, m), "dataset": view}
-            rows = evaluate(truth, y, domain, n_queries)
-            out.append(rows.select(*(F.lit(v).alias(n) for n, v in label.items()), F.lit(float(p.eps)).alias("eps"), F.lit(p.k or 0).alias("k"), F.lit(H).alias("H"), "task", "measure", "value"))
-    return union(out)
+            y = release_by(m, records, cells, domain, p, rule, spec)
+            out.append(y.select(F.lit(f"{NAMES.get(m, m)}|{float(p.eps)}|{p.k or 0}").alias("release"), "t", "i", "j", "y"))
+    released = written(union(out), "releases")
+    at = lambda k: F.split("release", "[|]")[k]
+    rows = written(evaluate_many(truth, released, domain, "release", n_queries), "evaluated")
+    erase(released)
+    return rows.select(at(0).alias("method"), F.lit(view).alias("dataset"), at(1).cast("double").alias("eps"), at(2).cast("int").alias("k"), F.lit(H).alias("H"), "task", "measure", "value")
 
 
 METHODS = [*NAMES, "stage A", FULL_GAIN, FULL]

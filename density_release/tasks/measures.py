@@ -37,11 +37,12 @@ def relative_error(truth: DataFrame, released: DataFrame, queries: DataFrame, ps
     return rows.agg(F.avg(F.abs(y - n) / F.greatest(n, F.lit(float(psi)))).alias("re"), F.count("*").alias("n_queries"))
 
 
-def hotspot(cells: DataFrame, queries: DataFrame, value: str = "n") -> DataFrame:
+def hotspot(cells: DataFrame, queries: DataFrame, value: str = "n", by: tuple[str, ...] = ()) -> DataFrame:
     """Answer of each query ``qid, t, qi, qj, nu, radius``: the nearest cell in its square with density over nu, else the densest.
 
     Cells and queries meet on tiles of the side of the radius, an equi-join with a remaining range filter; a query reaches nine
-    tiles at most. Ties go to the smaller distance, row and column. ``cells`` must hold all cells of the domain.
+    tiles at most. Ties go to the smaller distance, row and column. ``cells`` must hold all cells of the domain;
+    columns ``by`` tell several releases apart, each answered for itself.
     """
     side = F.greatest(F.col("radius"), F.lit(1))
     near = queries.withColumn("side", side).withColumn("ti", F.explode(F.sequence(F.floor((F.col("qi") - F.col("radius")) / F.col("side")).cast("int"), F.floor((F.col("qi") + F.col("radius")) / F.col("side")).cast("int"))))
@@ -51,12 +52,12 @@ def hotspot(cells: DataFrame, queries: DataFrame, value: str = "n") -> DataFrame
     rows = near.join(tiled, ["t", "side", "ti", "tj"]).where((F.abs(F.col("i") - F.col("qi")) <= F.col("radius")) & (F.abs(F.col("j") - F.col("qj")) <= F.col("radius")))
     d = F.sqrt(((F.col("i") - F.col("qi")) * (F.col("i") - F.col("qi")) + (F.col("j") - F.col("qj")) * (F.col("j") - F.col("qj"))).cast("double"))
     rows = rows.withColumn("d", d).withColumn("x", F.col(value).cast("double"))
-    best = rows.groupBy("qid").agg(
+    best = rows.groupBy(*by, "qid").agg(
         F.min(F.when(F.col("x") > F.col("nu"), F.struct("d", "i", "j"))).alias("over"),
         F.min(F.struct((-F.col("x")).alias("x"), "d", "i", "j")).alias("top"),
     )
     pick = lambda c: F.coalesce(F.col(f"over.{c}"), F.col(f"top.{c}")).alias(c)
-    return best.select("qid", pick("d"), pick("i"), pick("j"), F.col("over").isNotNull().alias("found"))
+    return best.select(*by, "qid", pick("d"), pick("i"), pick("j"), F.col("over").isNotNull().alias("found"))
 
 
 def hotspot_queries(spark: SparkSession, domain: DensityDomain, n: int, nu: float, radius: int, seed: int = 3) -> DataFrame:
@@ -75,10 +76,10 @@ def hotspot_mae(truth: DataFrame, released: DataFrame, queries: DataFrame) -> Da
     return a.join(b, "qid").agg(F.avg(F.abs(F.col("da") - F.col("db"))).alias("mae"), F.count("*").alias("n_queries"))
 
 
-def array_series(cells: DataFrame, value: str = "n") -> DataFrame:
-    """``i, j, s``: each cell's values in slice order. Needs all cells of the domain."""
+def array_series(cells: DataFrame, value: str = "n", by: tuple[str, ...] = ()) -> DataFrame:
+    """``i, j, s``: each cell's values in slice order, for each of ``by``. Needs all cells of the domain."""
     rows = F.array_sort(F.collect_list(F.struct("t", F.col(value).cast("double").alias("x"))))
-    return cells.groupBy("i", "j").agg(rows.alias("r")).select("i", "j", F.col("r.x").alias("s"))
+    return cells.groupBy(*by, "i", "j").agg(rows.alias("r")).select(*by, "i", "j", F.col("r.x").alias("s"))
 
 
 def autocorrelation(s: str, lag: int) -> Column:
@@ -101,7 +102,7 @@ def seasonal_series(series: DataFrame, sp: int = 3, z: float = 1.645) -> DataFra
     return out.where(F.abs(F.col(f"a{sp}")) > bound).select("i", "j", "s")
 
 
-def forecast(series: DataFrame, model: str = "seasonal_naive", h: int = 3, sp: int = 3) -> DataFrame:
+def forecast(series: DataFrame, model: str = "seasonal_naive", h: int = 3, sp: int = 3, by: tuple[str, ...] = ()) -> DataFrame:
     """``i, j, f``: the last h values predicted from those before. Models: seasonal_naive, mean, drift, holt_winters."""
     past = F.slice("s", F.lit(1), F.size("s") - F.lit(h))
     n = F.size("s") - F.lit(h)
@@ -114,7 +115,7 @@ def forecast(series: DataFrame, model: str = "seasonal_naive", h: int = 3, sp: i
         f = F.transform(F.sequence(F.lit(1), F.lit(h)), lambda k: last + k * (last - first) / (n - 1))
     else:
         f = F.transform(F.sequence(F.lit(0), F.lit(h - 1)), lambda k: F.element_at("s", (n - F.lit(sp) + 1 + F.pmod(k, F.lit(sp))).cast("int")))
-    return series.select("i", "j", f.alias("f"))
+    return series.select(*by, "i", "j", f.alias("f"))
 
 
 def holt_winters_fit(s: np.ndarray, h: int, sp: int) -> np.ndarray:
@@ -194,6 +195,36 @@ def evaluate(truth: DataFrame, released: DataFrame, domain: DensityDomain, n_que
     return out
 
 
+def evaluate_many(truth: DataFrame, released: DataFrame, domain: DensityDomain, by: str, n_queries: int = 1000, psi: float = 1.0, seed: int = 1, model: str = "seasonal_naive") -> DataFrame:
+    """``evaluate`` for many releases at once, told apart by the column ``by``: ``by, task, measure, value``.
+
+    Each release must hold all cells. Truth is densified and its own answers found once, and each task is one pass over all releases.
+    """
+    from density_release.plans.pipeline import written
+
+    spark, dense = truth.sparkSession, written(densify(truth, domain), "dense-truth")
+    row = lambda task, measure, value: (F.lit(task).alias("task"), F.lit(measure).alias("measure"), value.cast("double").alias("value"))
+    asked = sample_queries(spark, domain, n_queries, seed).withColumn("task", F.lit("cell_count")).unionByName(sample_occupied(truth, n_queries, seed).select("qid", "t", "i", "j").withColumn("task", F.lit("cell_count_occupied")))
+    cells = released.join(F.broadcast(asked.join(dense, ["t", "i", "j"])), ["t", "i", "j"])
+    counts = cells.groupBy(by, "task").agg(F.avg(F.abs(F.col("y") - F.col("n")) / F.greatest(F.col("n").cast("double"), F.lit(float(psi)))).alias("e"))
+    queries = hotspot_queries(spark, domain, n_queries, density_threshold(truth), max(1, domain.H // 8), seed + 2)
+    spots = hotspot(released, queries, "y", (by,)).withColumnRenamed("d", "db").join(hotspot(dense, queries).select("qid", "d"), "qid")
+    true = seasonal_series(array_series(dense))
+    last = true.select("i", "j", F.slice("s", F.size("s") - F.lit(2), F.lit(3)).alias("a"))
+    made = forecast(array_series(released.join(F.broadcast(true.select("i", "j")), ["i", "j"], "left_semi"), "y", (by,)), model, by=(by,)).join(F.broadcast(last), ["i", "j"])
+    e = F.col("y") - F.col("n")
+    parts = [
+        counts.select(by, "task", F.lit("re").alias("measure"), F.col("e").alias("value")),
+        spots.groupBy(by).agg(F.avg(F.abs(F.col("d") - F.col("db"))).alias("e")).select(by, *row("hotspot", "mae", F.col("e"))),
+        made.groupBy(by).agg(F.avg(smape(F.col("a"), F.col("f"))).alias("e")).select(by, *row("forecast", "smape", F.col("e"))),
+        released.join(dense, ["t", "i", "j"]).groupBy(by).agg(F.sqrt(F.avg(e * e)).alias("e")).select(by, *row("field", "rmse", F.col("e"))),
+    ]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
 def improvement_ratio(results: DataFrame, reference: str) -> DataFrame:
     """Each method's error over the reference method's, by setting: least, mean and largest."""
     keys = [c for c in ("dataset", "eps", "k", "task", "measure") if c in results.columns]
