@@ -469,6 +469,15 @@ def training_step(s, d):
     return rounded(out, *out.columns)
 
 
+def _under_test_draws(spec: TrainSpec):
+    return lambda s, d: rounded(pipeline.release_full(views.events_mobility(s, d), DOM, PRIVACY, selection.BandRule("hull", Q_BH), spec, ledger=Ledger.for_evaluation()).cells, "y")
+
+
+_SHRUNK = f"tr2 AS (SELECT t, u, v, theta * greatest(0.0, 1 - CAST({SIGMA**2!r} AS DOUBLE) / avg(theta * theta) OVER (PARTITION BY u, v)) AS theta FROM tr), ot2 AS ({o.idct2('tr2', 'b16')}) SELECT t, i, j, {r6('y')} AS y FROM ot2"
+for _n, _s, _sql in (("trained_identity", TrainSpec(model="identity", objective="plain"), o.release(o.CELLS)), ("trained_score", TrainSpec(objective="score"), o.release(f", {_SHRUNK}"))):
+    QUERIES[_n], ORACLES[_n] = _under_test_draws(_s), with_ctes(_sql)
+
+
 @query(o.first_step(o.CELLS))
 def trained_one_step(s, d):
     """Cells denoised by the gains after one step."""
@@ -480,7 +489,7 @@ def _trained(model: str, objective: str = "cv_weighted", **k):
     return lambda s, d: pipeline.release_full(views.events_mobility(s, d), views.domain_of("w2", 32), Privacy(EPS), selection.BandRule("hull", Q_BH), TrainSpec(model=model, objective=objective, epochs=20, **k), ledger=Ledger.for_evaluation()).cells
 
 
-for _n, _m, _o in (("trained_gain", "gain", "cv_weighted"), ("trained_radial", "radial", "cv_weighted"), ("trained_conv", "conv", "cv_weighted"), ("trained_identity", "identity", "plain"), ("trained_plain_r2r", "gain", "plain_r2r"), ("trained_unweighted", "gain", "cv"), ("trained_no_control", "gain", "weighted"), ("trained_score", "gain", "score")):
+for _n, _m, _o in (("trained_gain", "gain", "cv_weighted"), ("trained_radial", "radial", "cv_weighted"), ("trained_conv", "conv", "cv_weighted"), ("trained_plain_r2r", "gain", "plain_r2r"), ("trained_unweighted", "gain", "cv"), ("trained_no_control", "gain", "weighted")):
     QUERIES[_n] = _trained(_m, _o)
 QUERIES["trained_fixed_step"] = _trained("gain", step="fixed", rate=1e-4)
 QUERIES["trained_plain_polyak"] = _trained("gain", step="polyak")
