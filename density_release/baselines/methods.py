@@ -233,39 +233,48 @@ def unpatch(rows: np.ndarray, H: int, Q: int, side: int) -> np.ndarray:
     return rows.reshape(h, q, side, side).transpose(0, 2, 1, 3).reshape(h * side, q * side)[:H, :Q]
 
 
-def kmeans_frames(frames, H: int, Q: int, side: int, k: int, rounds: int = 8) -> tuple[np.ndarray, float]:
-    """Codes of the patches of all frames, and the mean squared residual of a patch's cells. One job a round.
+def kmeans_frames(frames, H: int, Q: int, sides: tuple[int, ...], k: int, rounds: int = 8) -> list[tuple[np.ndarray, float]]:
+    """For each patch size the codes of the patches of all frames, and the mean squared residual of a cell. One job a round.
 
     Starts from spread quantiles of the patch means; each frame sends one row of sums, so rounds cost frames x codes numbers.
     """
+    from density_release.operators.histogram import map_frames
 
-    def spread(t, body):
-        points = patches(body.reshape(H, Q), side)
+    def start(points):
         order = np.argsort(points.mean(axis=1), kind="stable")
         return points[order[np.linspace(0, len(points) - 1, min(k, len(points))).astype(int)]]
 
-    def sums(centres):
-        def step(t, body):
-            points = patches(body.reshape(H, Q), side)
-            label = ((centres**2).sum(axis=1)[None] - 2 * points @ centres.T).argmin(axis=1)
-            n = np.bincount(label, minlength=len(centres))
-            total = np.stack([np.bincount(label, weights=points[:, d], minlength=len(centres)) for d in range(side * side)], axis=1)
-            return np.concatenate((n, total.ravel(), [((points - centres[label]) ** 2).sum(), points.size]))
-
-        return step
-
-    from density_release.operators.histogram import map_frames
-
-    rows = lambda step: np.concatenate([np.array(r["body"])[None] for r in sorted(map_frames(frames, step).collect(), key=lambda r: r["t"])])
-    points = rows(spread).reshape(-1, side * side)
-    order = np.argsort(points.mean(axis=1), kind="stable")
-    centres = points[order[np.linspace(0, len(points) - 1, min(k, len(points))).astype(int)]].copy()
-    for _ in range(rounds):
-        found = rows(sums(centres)).sum(axis=0)
-        n, total = found[: len(centres)], found[len(centres) : -2].reshape(len(centres), -1)
-        centres = np.where(n[:, None] > 0, total / np.maximum(n, 1)[:, None], centres)
-    found = rows(sums(centres))[:, -2:].sum(axis=0)
-    return centres, float(found[0] / max(1.0, found[1]))
+    def sums(body, side, centres):
+        points = patches(body.reshape(H, Q), side)
+        label = ((centres**2).sum(axis=1)[None] - 2 * points @ centres.T).argmin(axis=1)
+        n = np.bincount(label, minlength=len(centres))
+        total = np.stack([np.bincount(label, weights=points[:, d], minlength=len(centres)) for d in range(side * side)], axis=1)
+        return np.concatenate((n, total.ravel(), [((points - centres[label]) ** 2).sum(), points.size]))
+
+    def job(step):
+        rows = sorted(map_frames(frames, lambda t, body: np.concatenate([step(body, *x).ravel() for x in parts])).collect(), key=lambda r: r["t"])
+        return np.array([r["body"] for r in rows])
+
+    parts = [(side,) for side in sides]
+    found, books = job(lambda body, side: start(patches(body.reshape(H, Q), side))), []
+    at = 0
+    for side in sides:
+        own = min(k, -(-H // side) * -(-Q // side)) * side * side
+        books.append(start(found[:, at : at + own].reshape(-1, side * side)).copy())
+        at += own
+    residuals = [0.0] * len(sides)
+    for last in [False] * rounds + [True]:
+        parts = list(zip(sides, books))
+        found, at = job(sums).sum(axis=0), 0
+        for n, (side, centres) in enumerate(parts):
+            own = len(centres) * (side * side + 1) + 2
+            count, total, tail = found[at : at + len(centres)], found[at + len(centres) : at + own - 2].reshape(len(centres), -1), found[at + own - 2 : at + own]
+            if last:
+                residuals[n] = float(tail[0] / max(1.0, tail[1]))
+            else:
+                books[n] = np.where(count[:, None] > 0, total / np.maximum(count, 1)[:, None], centres)
+            at += own
+    return list(zip(books, residuals))
 
 
 PER_SLICE = {"cellwise": cellwise, "uniform_grid": uniform_grid, "adaptive_grid": adaptive_grid, "striped_hierarchy": striped_hierarchy, "sorted_clusters": sorted_clusters, "multiplicative_weights": multiplicative_weights}

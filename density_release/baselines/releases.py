@@ -43,7 +43,7 @@ def release_codebook(cells: DataFrame, domain: DensityDomain, privacy: Privacy,
     """
     noisy = written(by_slice(cells, domain, _cell_noise(privacy, release_id)), "noisy-cells")
     H, Q = domain.H, domain.Q
-    books = [kmeans_frames(noisy, H, Q, side, codes, rounds) for side in sides]
+    books = kmeans_frames(noisy, H, Q, tuple(sides), codes, rounds)
 
     def clean(t, body):
         x, total = body.reshape(H, Q), 0.0
