@@ -36,7 +36,7 @@ from density_release.llm.common import ROWS_AT_ONCE, discard, group_batches, lon
 
 SHARD_BYTES, BUCKET_WINDOWS, GROUP_SUFFIXES = 3 << 20, 800_000, 800_000
 DEPTHS = 4
-FREQUENT_IN_SHARD, MAX_FREQUENT = 256, 4_000_000
+SAMPLED, MAX_FREQUENT = 1024, 4_000_000
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 _ROWS = "kind string, shard long, part int, n long, body binary"
 
@@ -139,22 +139,25 @@ def _keep_shard(ids: list, texts: list[bytes], tags: list[bytes]) -> bytes:
     return zstandard.ZstdCompressor(level=3).compress(head + b"".join(texts) + b"".join(tags))
 
 
-def _frequent(w: Windows, window: int) -> np.ndarray:
-    """Rows ``(depth, prefix hash, windows)`` of prefixes that many windows of the shard begin with."""
-    out = []
-    for depth in range(1, min(DEPTHS, window - 1) + 1):
-        p = np.sort(rolling(w.words, depth)[w.at])
-        if not len(p):
-            continue
-        first = np.flatnonzero(np.concatenate(([True], p[1:] != p[:-1])))
-        n = np.diff(np.append(first, len(p)))
-        many = n >= FREQUENT_IN_SHARD
-        out.append(np.stack((np.full(many.sum(), depth, np.uint64), p[first[many]], n[many].astype(np.uint64)), axis=1))
-    return np.concatenate(out) if out else np.zeros((0, 3), np.uint64)
+def _prefixes(w: Windows, plan, shard: int) -> np.ndarray:
+    """Rows ``(depth, prefix hash, windows)`` of the prefixes of the shard's distinct windows, one window in ``plan.sampled`` counted.
+
+    The draw depends on window and shard, so a window of many shards is counted as often as it should be. It serves only to
+    size groups: results do not depend on it.
+    """
+    with np.errstate(over="ignore"):
+        drawn = (w.prints ^ np.uint64((shard * 0xD6E8FEB86659FD93 + 1) % (1 << 64))) * _MULTIPLIER
+    chosen = np.flatnonzero((drawn >> np.uint64(32)) % np.uint64(plan.sampled) == 0)
+    at = w.at[chosen[np.unique(w.prints[chosen], return_index=True)[1]]]
+    out = [np.zeros((0, 3), np.uint64)]
+    for depth in range(1, min(DEPTHS, plan.window - 1) + 1):
+        p, n = np.unique(rolling(w.words, depth)[at], return_counts=True) if len(at) else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+        out.append(np.stack((np.full(len(p), depth, np.uint64), p, n.astype(np.uint64)), axis=1))
+    return np.concatenate(out)
 
 
 def _read(plan, window: int):
-    """Scan batches to rows of shards, window fingerprints by bucket, and frequent prefixes."""
+    """Scan batches to rows of shards, window fingerprints by bucket, and a sample of their prefixes."""
     schema = to_arrow_schema(T.StructType.fromDDL(_ROWS))
 
     def run(batches):
@@ -172,7 +175,7 @@ def _read(plan, window: int):
             for b, part in enumerate(np.split(short, cuts)):
                 if len(part):
                     out.append(("prints", shard, b, len(part), _pack(np.diff(part, prepend=np.uint64(0)))))
-            for depth, p, n in _frequent(w, window).tolist():
+            for depth, p, n in _prefixes(w, plan, shard).tolist():
                 out.append(("prefix", shard, depth, n, int(p).to_bytes(8, "little")))
             return pa.RecordBatch.from_pydict(dict(zip(schema.names, map(list, zip(*out)))), schema=schema)
 
@@ -226,14 +229,13 @@ def _bits(rows: list[tuple], n: int) -> np.ndarray:
 def suffix_groups(w: Windows, rows: np.ndarray, plan) -> tuple[np.ndarray, np.ndarray]:
     """Group of each suffix ``rows`` (places in the word array) by its variable-length prefix, and its first word codes."""
     depth = len(plan.frequent)
-    prefixes = [rolling(w.words, d + 1)[rows] for d in range(depth)] if len(rows) else [np.zeros(0, np.uint64)] * depth
-    key, open_ = prefixes[plan.least_depth - 1].copy(), np.ones(len(rows), bool)
+    key = full = plan.window_print(w, rows)
+    open_ = np.ones(len(rows), bool)
     for d in range(plan.least_depth - 1, depth):
-        key[open_] = prefixes[d][open_]
-        known = plan.frequent[d]
-        open_ &= np.isin(prefixes[d], known) if len(known) else False
-    full = plan.window_print(w, rows)
-    key[open_] = full[open_]
+        prefix = rolling(w.words, d + 1)[rows] if len(rows) else full
+        key = np.where(open_, prefix, key)
+        open_ = open_ & np.isin(prefix, plan.frequent[d])
+    key = np.where(open_, full, key)
     with np.errstate(over="ignore"):
         mixed = (key ^ (key >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
     codes = np.stack([(w.words[rows + d] >> np.uint64(32)).astype(np.uint32) for d in range(depth)], axis=1) if len(rows) else np.zeros((0, depth), np.uint32)
@@ -327,7 +329,7 @@ class _Plan:
 
     def __init__(self, total_bytes: int, window: int):
         n = max(1, total_bytes // 5)
-        self.window, self.buckets = window, max(1, math.ceil(n / BUCKET_WINDOWS))
+        self.window, self.sampled, self.buckets = window, SAMPLED, max(1, math.ceil(n / BUCKET_WINDOWS))
         self.bits = min(60, max(24, math.ceil(math.log2(n)) + 9))
         self.groups = max(1, math.ceil(n / 4 / GROUP_SUFFIXES))
         depths = min(DEPTHS, window - 1) if window > 1 else 1
@@ -335,13 +337,18 @@ class _Plan:
         self.frequent = [np.zeros(0, np.uint64)] * depths
 
     def learn(self, prefixes: DataFrame) -> None:
-        """Prefixes over a quarter of a group's size are split by one more word. Their number is bounded by the depths times
-        the windows over that size, and checked."""
-        big = prefixes.groupBy("part", "body").agg(F.sum("n").alias("n")).where(F.col("n") > GROUP_SUFFIXES // 4).limit(MAX_FREQUENT + 1).collect()
-        if len(big) > MAX_FREQUENT:
-            raise ValueError("too many frequent prefixes for one plan; raise GROUP_SUFFIXES")
+        """Prefixes over a quarter of a group's size are split by one more word.
+
+        The driver holds ``MAX_FREQUENT`` of them at most. If there are more, every group begins at the first depth from which
+        on they are few enough, or at the whole window, which needs no list: groups differ then, results do not.
+        """
+        big = prefixes.groupBy("part", "body").agg(F.sum("n").alias("n")).where(F.col("n") * self.sampled > GROUP_SUFFIXES // 4)
+        found = {r["part"]: r["count"] for r in big.groupBy("part").count().collect()}  # a row a depth
+        while sum(n for depth, n in found.items() if depth >= self.least_depth) > MAX_FREQUENT:
+            self.least_depth += 1
+        rows = big.where(F.col("part") >= self.least_depth).select("part", "body").collect() if any(d >= self.least_depth for d in found) else []
         for d in range(len(self.frequent)):
-            self.frequent[d] = np.array([int.from_bytes(r["body"], "little") for r in big if r["part"] == d + 1], np.uint64)
+            self.frequent[d] = np.array([int.from_bytes(r["body"], "little") for r in rows if r["part"] == d + 1], np.uint64)
 
     def window_print(self, w: Windows, rows: np.ndarray) -> np.ndarray:
         return rolling(w.words, self.window)[rows] if len(rows) else np.zeros(0, np.uint64)

@@ -158,12 +158,19 @@ def test_substrings_odd_tables(spark):
     assert got == {(2, "f", "x"), (None, "g", None), (1, "q a b c d e", "y")}
 
 
-def test_frequent_prefixes_are_split(spark, monkeypatch):
+@pytest.mark.parametrize("most", [0, 3, 1000])
+def test_frequent_prefixes_are_split(spark, monkeypatch, most):
+    plans = []
     monkeypatch.setattr(substring_dedup, "GROUP_SUFFIXES", 40)
-    monkeypatch.setattr(substring_dedup, "FREQUENT_IN_SHARD", 2)
+    monkeypatch.setattr(substring_dedup, "SAMPLED", 1)
+    monkeypatch.setattr(substring_dedup, "MAX_FREQUENT", most)
+    learn = substring_dedup._Plan.learn
+    monkeypatch.setattr(substring_dedup._Plan, "learn", lambda plan, prefixes: (learn(plan, prefixes), plans.append(plan)))
     monkeypatch.setattr(substring_dedup, "SHARD_BYTES", 3000)
     docs = [(k, "the same start of it all " + " ".join(f"x{(k * 7 + i) % 50}" for i in range(30))) for k in range(40)]
     out = substring_dedup.repeated_spans(frame(spark, docs).repartition(4), 8).collect()
+    held = [len(x) for x in plans[0].frequent]
+    assert sum(held) <= most and (most == 0) == (plans[0].least_depth > substring_dedup.DEPTHS) and (most < 1000 or min(held) > 0)
     first = {}
     for k, t in docs:
         w = t.split()
