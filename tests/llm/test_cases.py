@@ -1,5 +1,6 @@
 """Odd tables, odd pages, lost links and clashing columns: a defined result for each."""
 
+import math
 import hashlib
 import random
 import re
@@ -363,3 +364,20 @@ def test_stages_on_an_empty_table(spark, sf):
     for _, stage in p.STAGES:
         assert stage(spark, docs, sf).count() == 0
     assert shared_dir(spark) and hashlib and re
+
+
+@pytest.mark.parametrize("union, subset", [(75, False), (82, True), (400, False)])
+def test_sketches_of_similar_sets_stay_close(union, subset):
+    """At a similarity of 0.8 sketch bits differ as a binomial's do, so that the bound parts under one pair in 10**9."""
+    rng = np.random.default_rng(union)
+    both = math.ceil(0.8 * union)
+    half = both + (union - both) // 2
+    differ = []
+    for _ in range(1500):
+        h = rng.integers(0, 2**64, union, dtype=np.uint64)
+        a, b = (h, h[:both]) if subset else (h[:half], np.concatenate((h[:both], h[half:])))
+        differ.append(sum((simhash.fingerprint(simhash.mix64(a, k)) ^ simhash.fingerprint(simhash.mix64(b, k))).bit_count() for k in range(simhash.SKETCH_WORDS)))
+    bits = 64 * simhash.SKETCH_WORDS
+    p = np.mean(differ) / bits
+    assert np.std(differ) < 1.15 * math.sqrt(bits * p * (1 - p)) and max(differ) <= simhash.SKETCH_BITS
+    assert sum(math.comb(bits, k) * p**k * (1 - p) ** (bits - k) for k in range(simhash.SKETCH_BITS + 1, bits + 1)) < 1e-9
