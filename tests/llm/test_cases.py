@@ -1,7 +1,7 @@
 """Odd tables, odd pages, lost links and clashing columns: a defined result for each."""
 
-import math
 import hashlib
+import math
 import random
 import re
 from itertools import combinations
