@@ -188,3 +188,20 @@ def op4_embedding_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op4_embedding_links": op4_embedding_links}
+ORACLES = {
+    "op4_embedding_links": """
+WITH RECURSIVE every AS (
+  SELECT row_number() OVER () AS row_id, vec_id, label, CAST(embedding AS DOUBLE[]) AS v FROM embeddings),
+good AS (
+  SELECT row_id, vec_id, label, CASE WHEN len(v) > 0 AND len(list_filter(v, lambda x: x IS NULL OR NOT isfinite(x))) = 0
+    AND len(list_filter(v, lambda x: x <> 0)) > 0 THEN list_transform(v, lambda x: coalesce(x, 0.0)) ELSE [] END AS v FROM every),
+pairs AS (
+  SELECT a.row_id AS row_id, a.vec_id AS a, b.vec_id AS b FROM good a JOIN good b ON a.label = b.label AND a.row_id <> b.row_id
+  WHERE CASE WHEN len(a.v) = len(b.v) AND len(a.v) > 0 THEN list_cosine_similarity(a.v, b.v) >= 0.93 END),
+reached AS (SELECT a AS vec_id, a AS other FROM pairs UNION SELECT r.vec_id, p.b FROM reached r JOIN pairs p ON r.other = p.a),
+smallest AS (SELECT vec_id, min(other) AS smallest FROM reached GROUP BY vec_id),
+linked AS (SELECT row_id, count(*) AS n FROM pairs GROUP BY row_id)
+SELECT e.vec_id, coalesce(n, 0) AS n_links, coalesce(smallest, e.vec_id) AS component_id, coalesce(smallest, e.vec_id) = e.vec_id AS kept
+FROM every e LEFT JOIN linked USING (row_id) LEFT JOIN smallest s ON e.vec_id = s.vec_id
+"""
+}

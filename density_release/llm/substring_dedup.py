@@ -481,3 +481,20 @@ def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op2_substring_dedup": op2_substring_dedup}
+ORACLES = {
+    "op2_substring_dedup": r"""
+WITH d AS (
+  SELECT row_number() OVER () AS row_id, doc_id, coalesce(doc_id, 9223372036854775807) AS id,
+         regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents),
+starts AS (SELECT row_id, id, words, unnest(range(1, len(words) - 11)) AS start FROM d WHERE len(words) >= 13),
+w AS (SELECT row_id, id, start, array_to_string(words[start : start + 12], ' ') AS seq FROM starts),
+shared AS (SELECT seq, min(id) AS first_id FROM w GROUP BY seq HAVING min(id) < max(id)),
+beaten AS (SELECT row_id, start, unnest(range(0, 13)) AS k FROM w JOIN shared USING (seq) WHERE first_id < id),
+covered AS (SELECT DISTINCT row_id, start + k AS pos FROM beaten),
+each_word AS (SELECT row_id, unnest(words) AS word, unnest(range(1, len(words) + 1)) AS pos FROM d),
+left_over AS (
+  SELECT row_id, count(*) AS n, string_agg(word, ' ' ORDER BY pos) AS kept FROM each_word ANTI JOIN covered USING (row_id, pos) GROUP BY row_id)
+SELECT doc_id, len(words) AS n_words, len(words) - coalesce(n, 0) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM d LEFT JOIN left_over USING (row_id)
+"""
+}

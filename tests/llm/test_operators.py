@@ -537,7 +537,7 @@ def test_oracles_of_queries(spark, sf):
     from density_release.llm.queries import oracle_sql, queries
 
     db = duckdb.connect()
-    for t in ("documents", "pages"):
+    for t in ("documents", "embeddings", "pages"):
         db.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     for name, sql in oracle_sql().items():
         out = queries()[name](spark, sf)
@@ -545,3 +545,39 @@ def test_oracles_of_queries(spark, sf):
         names = [c[0] for c in want.description]
         assert sorted(names) == sorted(out.columns)
         assert sorted(map(repr, (tuple(r[c] for c in names) for r in out.collect()))) == sorted(map(repr, want.fetchall()))
+
+
+def planted_documents():
+    rng = np.random.default_rng(3)
+    words = [f"w{i}" for i in range(40)]
+    passages = [" ".join(rng.choice(words, 30)) for _ in range(4)]
+    rows = [(i, " ".join([*rng.choice(words, 8), passages[i % 4] if i % 3 else "", *rng.choice(words, 8)]) + "\t\u00a0x \n") for i in range(40)]
+    return [*rows, (40, None), (41, ""), (42, "too short"), rows[7], (43, rows[7][1]), (44, " ".join(["same"] * 60)), (45, " ".join(["same"] * 20)), (None, passages[1])]
+
+
+def planted_embeddings():
+    rng = np.random.default_rng(4)
+    centres = rng.standard_normal((12, 16))
+    rows = [(i, (centres[i % 12] + 0.12 * rng.standard_normal(16)).astype(np.float32).tolist(), i % 5 if i % 7 else None) for i in range(300)]
+    odd = [(300, None, 1), (301, [0.0] * 16, 1), (302, [float("nan"), *[1.0] * 15], 1), (303, [None, *[1.0] * 15], 1), (304, [], 1), (305, [float("inf"), *[1.0] * 15], 1)]
+    copies = [(306, rows[1][1], 1), (307, rows[1][1], 2), (308, [1.0, 2.0], 1), (309, [2.0, 4.0], 1)]
+    return [*rows, *odd, *copies]
+
+
+@pytest.mark.parametrize("name", ["op2_substring_dedup", "op4_embedding_links"])
+def test_oracles_on_planted_rows(spark, tmp_path, name):
+    import duckdb
+
+    from density_release.llm.queries import oracle_sql, queries
+
+    db = duckdb.connect()
+    shapes = {"documents": (planted_documents(), "doc_id long, text string"), "embeddings": (planted_embeddings(), "vec_id long, embedding array<float>, label int")}
+    for table, (rows, shape) in shapes.items():
+        frame(spark, rows, shape).write.parquet(f"{tmp_path}/{table}.parquet")
+        db.execute(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet/*.parquet'")
+    want = db.execute(oracle_sql()[name])
+    names = [c[0] for c in want.description]
+    got = sorted(map(repr, (tuple(r[c] for c in names) for r in queries()[name](spark, str(tmp_path)).collect())))
+    expected = want.fetchall()
+    assert got == sorted(map(repr, expected))
+    assert sum(r[names.index("n_removed" if name[2] == "2" else "n_links")] > 0 for r in expected) > 20
