@@ -23,6 +23,8 @@ from pyspark.sql import functions as F
 from density_release.llm.common import columns_of, map_batches, materialize, table
 
 CAPACITY = 2048
+#: Words whose ids a worker remembers.
+REMEMBERED = 450_000
 MAX_PLAN_ROWS, SALT_ROWS = 4_000_000, 1_000_000
 #: Digest of the normaliser, splitter and merge settings that the word cache is made for.
 KNOWN_SPLITTER = "b4e94907922ace7bbe30e0d3ec092dee4da38bbd5a67fae9ede282dcd197f57a"
@@ -122,7 +124,7 @@ class WordCache(dict):
 
     TAIL = b".,;:!?|%&$#*"
 
-    def __init__(self, tokenizer, most: int = 450_000):
+    def __init__(self, tokenizer, most: int = REMEMBERED):
         super().__init__()
         self.tokenizer, self.most = tokenizer, most
         self.model = tokenizer.model
@@ -156,17 +158,19 @@ class WordCache(dict):
         return b"".join([self[w] for w in (text or "").encode("utf-8").split()])
 
 
-def tokenize_pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, separator: int = 0, with_ids: bool = False) -> DataFrame:
+def tokenize_pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, separator: int = 0, with_ids: bool = False, remembered: int = REMEMBERED) -> DataFrame:
     """Pieces of ``docs(doc_id, text)``: ``doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids``.
 
     Null text counts as empty and becomes one piece that holds the separator alone. Repeated rows give repeated pieces.
+    ``remembered`` words' ids are kept by a worker, which trades its memory for time and changes no result.
     """
     end, known = struct.pack("<I", separator), splits_words(vocabulary)
 
     def make():
         from tokenizers import Tokenizer
 
-        cache = (WordCache if known else WholeTexts)(Tokenizer.from_file(vocabulary))
+        tokenizer = Tokenizer.from_file(vocabulary)
+        cache = WordCache(tokenizer, remembered) if known else WholeTexts(tokenizer)
 
         def cut(batch):
             rows = []
@@ -225,8 +229,8 @@ def vocabulary_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def pack_documents(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACITY) -> DataFrame:
-    return pack(materialize(tokenize_pieces(docs, vocabulary or vocabulary_path(), capacity), "pieces"), capacity)
+def pack_documents(docs: DataFrame, vocabulary: str | None = None, capacity: int = CAPACITY, remembered: int = REMEMBERED) -> DataFrame:
+    return pack(materialize(tokenize_pieces(docs, vocabulary or vocabulary_path(), capacity, remembered=remembered), "pieces"), capacity)
 
 
 def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
