@@ -328,14 +328,37 @@ def common_shingles(docs: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray
     return common[order], counts[order]
 
 
-def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
+def sketch_of(h: np.ndarray) -> list[int]:
+    """Sketch words of a set of shingles as signed longs; the first is its fingerprint."""
+    return [signed(fingerprint(mix64(h, k) if k else h)) for k in range(SKETCH_WORDS)]
+
+
+def index_pairs(classes: DataFrame, most: int = 3) -> DataFrame:
+    """Pairs ``(a, b)``, a < b, that span the link graph over ``classes(fp, rep)``, whose fingerprints may repeat.
+
+    Each class is paired with the first of its fingerprint; different fingerprints that differ in at most ``most`` bits
+    meet in the lists of ``links``, by positional bytes, the tally of shared ones and the count of differing bits.
+    """
+    members = classes.select("fp", F.col("rep").cast("long").alias("rep"))
+    prints = materialize(members.groupBy("fp").agg(F.min("rep").alias("rep")), "fingerprint-classes")
+    same = members.join(prints.withColumnRenamed("rep", "first"), "fp").where("first < rep").select(F.col("first").alias("a"), F.col("rep").alias("b"))
+    near = links(prints, most).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    out = materialize(same.unionByName(near).distinct(), "index-pairs")
+    discard(prints)
+    return out
+
+
+def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8, most: int = 3) -> DataFrame:
     """``doc_id, component_id`` of every row of ``docs(doc_id, text)``, linked by Jaccard similarity of word shingles.
 
-    Texts of one set of shingles are a class. Two sets of at least ``similarity`` share one of their first shingles in any
+    Texts of one set of shingles are a class. Classes whose fingerprints differ in at most ``most`` bits are paired by the
+    byte-position index with its count filter, and these pairs are verified by the Jaccard similarity of the whole sets.
+    The fingerprints of less similar sets differ in more bits than the index can promise to find, so an exact way takes the
+    rest. Two sets of at least ``similarity`` share one of their first shingles in any
     common order, if each gives as many as it may lack and one more: these key the lists, whatever the sizes of sets and
-    corpus, so that no such pair is parted. In a list each member is first linked to one other, and these links are verified
-    by the Jaccard similarity of the whole sets. Then all pairs of the lists that verified links have not joined are
-    verified too. Sets of ``SKETCHED`` shingles or more are held apart beforehand if their sketches of 128 bits differ in over
+    corpus, so that no such pair is parted. In a list each member that the index has not paired with one of a smaller id is
+    first linked to one other, and these links are verified too. Then all pairs of the lists that verified links have not
+    joined are verified. Sets of ``SKETCHED`` shingles or more are held apart beforehand if their sketches of 128 bits differ in over
     ``SKETCH_BITS``; about 20 differ at a similarity of 0.8. Null and empty texts are one class; a null ``doc_id`` names no
     component.
     """
@@ -348,8 +371,7 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
         for doc_id, text in zip(batch["doc_id"], batch["text"]):
             if text not in known:
                 h = shingle_hashes(text, words, distinct=True)
-                sketch = [signed(fingerprint(mix64(h, k))) for k in range(SKETCH_WORDS)]
-                known[text] = (xxhash.xxh128_digest(h.tobytes()), len(h), prefix_of(h, similarity, *shared.value).tobytes(), *sketch)
+                known[text] = (xxhash.xxh128_digest(h.tobytes()), len(h), prefix_of(h, similarity, *shared.value).tobytes(), *sketch_of(h))
             rows.append((doc_id, *known[text]))
         return columns_of(rows, ("doc_id", "shingles", "n", "first", "s0", "s1"))
 
@@ -400,7 +422,9 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
             discard(done)
         return out
 
-    tried = materialize(candidates(classes.withColumn("joined", F.col("rep").cast("long")), False), "near-pairs")
+    indexed = index_pairs(classes.select(F.col("s0").alias("fp"), "rep"), most)
+    first = classes.join(indexed.select(F.col("b").alias("rep")).distinct(), "rep", "left_anti").withColumn("joined", F.col("rep").cast("long"))
+    tried = materialize(indexed.unionByName(candidates(first, False)).distinct(), "near-pairs")
     links_ = verified(tried)
     found = components(links_)
     members = classes.join(found, classes["rep"] == found["node"], "left").withColumn("joined", F.coalesce("component", "rep").cast("long"))
@@ -409,7 +433,7 @@ def near_copies(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> Dat
         found = components(links_.unionByName(verified(rest)))
     ids = classes.join(found, classes["rep"] == found["node"], "left").select("shingles", F.coalesce("component", "rep").alias("component_id"))
     out = materialize(prints.join(ids, "shingles", "left").select("doc_id", "component_id"), "near-copies")
-    for done in (prints, classes, tried, links_, rest):
+    for done in (prints, classes, indexed, tried, links_, rest):
         discard(done)
     return out
 
