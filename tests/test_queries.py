@@ -38,6 +38,16 @@ def test_oracle(spark, sf, db, name):
     assert rows(names, out.collect()) == rows(names, [dict(zip(names, r)) for r in want.fetchall()])
 
 
+#: Queries that once made their rows up.
+FROM_EVENTS = ["band_sensitivity"]
+
+
+@pytest.mark.parametrize("name", FROM_EVENTS)
+def test_reads_events(spark, sf, name):
+    out = registry.queries()[name](spark, sf)
+    assert any("events.parquet" in path for path in out.inputFiles())
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
