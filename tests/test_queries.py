@@ -39,7 +39,7 @@ def test_oracle(spark, sf, db, name):
 
 
 #: Queries that once made their rows up.
-FROM_EVENTS = ["band_sensitivity", "basis_h10"]
+FROM_EVENTS = ["band_sensitivity", "basis_h10", "cell_leverage"]
 
 
 @pytest.mark.parametrize("name", FROM_EVENTS)
