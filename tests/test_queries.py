@@ -39,7 +39,7 @@ def test_oracle(spark, sf, db, name):
 
 
 #: Queries that once made their rows up.
-FROM_EVENTS = ["band_sensitivity", "basis_h10", "cell_leverage", "expected_energy"]
+FROM_EVENTS = ["band_sensitivity", "basis_h10", "cell_leverage", "expected_energy", "keyed_noise"]
 
 
 @pytest.mark.parametrize("name", FROM_EVENTS)
