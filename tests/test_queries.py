@@ -39,7 +39,7 @@ def test_oracle(spark, sf, db, name):
 
 
 #: Queries that once made their rows up.
-FROM_EVENTS = ["band_sensitivity", "basis_h10", "cell_leverage", "expected_energy", "keyed_noise", "leverage_u5", "map_params", "sigma_grid", "sql_chi2", "sql_cosine_terms"]
+FROM_EVENTS = ["band_sensitivity", "basis_h10", "cell_leverage", "expected_energy", "keyed_noise", "leverage_u5", "map_params", "sigma_grid", "sql_chi2", "sql_cosine_terms", "sql_region_cells"]
 
 
 @pytest.mark.parametrize("name", FROM_EVENTS)
