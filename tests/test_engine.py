@@ -481,3 +481,14 @@ def test_sources_and_sinks(spark, tmp_path):
     catalog.write_release(cells, str(tmp_path / "csv"), "csv")
     assert spark.read.option("header", True).csv(str(tmp_path / "csv")).count() == cells.count()
     assert len(MODELS) == 4 and ResidualConv(Band(4, 4, 2, 2, 1.0)).size == 149
+
+
+def test_the_row_at_the_cut_is_kept_when_p_is_computed_anew(spark):
+    """Two computations of p differ in their last bits, as sums in another order do."""
+    shaken = F.udf(lambda x: x * (1 + 1e-9 * random.SystemRandom().random()), "double").asNondeterministic()
+    rows = spark.createDataFrame([(u, 0, 1e-3 * (u + 1) if u < 6 else 0.9) for u in range(20)], "u int, v int, p double")
+    for _ in range(8):
+        for select in (selection.bh_select, selection.holm_select):
+            picked = select(rows.withColumn("p", shaken("p")), 0.1, 20)
+            assert sorted(r["u"] for r in picked.collect()) == list(range(6)) and picked.columns == rows.columns
+    assert selection.bh_select(rows.where("u >= 6"), 0.1, 20).count() == 0
